@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .decontaminate import find_matches
+from .near_duplicates import near_duplicates
 from .substrings import remove_repeated_passages
 from .suffixes import remove_repeated_bytes
 
@@ -20,6 +21,10 @@ def _removed_total() -> F.Column:
     return F.aggregate(F.zip_with("starts", "ends", lambda s, e: (e - s).cast("long")), F.lit(0).cast("long"), lambda a, x: a + x)
 
 
+def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(table(spark, sf_dir, "documents"), shingle=3, percent=85)
+
+
 def op3_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = remove_repeated_passages(table(spark, sf_dir, "documents"))
     return found.select("doc_id", "n_words", _removed_total().alias("n_removed"), F.sha2(F.col("kept").cast("binary"), 256).alias("kept_sha256"))
@@ -39,6 +44,7 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_near_duplicates": op2_near_duplicates,
     "op3_substrings": op3_substrings,
     "op9_suffixes": op9_suffixes,
     "op10_decontaminate": op10_decontaminate,
