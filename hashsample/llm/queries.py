@@ -8,6 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .decontaminate import find_matches
+from .embeddings import embedding_duplicates
+from .mixing import ORACLE as MIXING_ORACLE
+from .mixing import schedule, taken_words
 from .near_duplicates import near_duplicates
 from .substrings import remove_repeated_passages
 from .suffixes import remove_repeated_bytes
@@ -30,6 +33,16 @@ def op3_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", _removed_total().alias("n_removed"), F.sha2(F.col("kept").cast("binary"), 256).alias("kept_sha256"))
 
 
+def op6_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_duplicates(table(spark, sf_dir, "embeddings"))
+
+
+def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    mixed = schedule(table(spark, sf_dir, "documents"))
+    finish = F.coalesce(F.get("turns", F.lit(0))["finish"], F.lit(2.0))
+    return mixed.withColumn("first_finish", finish).orderBy("first_finish", "doc_id").select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), taken_words().alias("taken"))
+
+
 def op9_suffixes(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = remove_repeated_bytes(table(spark, sf_dir, "documents"))
     return found.select("doc_id", "n_bytes", _removed_total().alias("n_removed"), F.size("starts").cast("long").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
@@ -46,7 +59,11 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_near_duplicates": op2_near_duplicates,
     "op3_substrings": op3_substrings,
+    "op6_embeddings": op6_embeddings,
+    "op8_mixing": op8_mixing,
     "op9_suffixes": op9_suffixes,
     "op10_decontaminate": op10_decontaminate,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op8_mixing": MIXING_ORACLE,
+}
