@@ -9,11 +9,14 @@ from pyspark.sql import functions as F
 
 from .decontaminate import find_matches
 from .embeddings import embedding_duplicates
+from .language_model import score_held_out
 from .mixing import ORACLE as MIXING_ORACLE
 from .mixing import schedule, taken_words
 from .near_duplicates import near_duplicates
+from .quality import accepted, fit
 from .substrings import remove_repeated_passages
 from .suffixes import remove_repeated_bytes
+from .warc import deduplicated_archives
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,6 +27,10 @@ def _removed_total() -> F.Column:
     return F.aggregate(F.zip_with("starts", "ends", lambda s, e: (e - s).cast("long")), F.lit(0).cast("long"), lambda a, x: a + x)
 
 
+def op1_language_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return score_held_out(table(spark, sf_dir, "documents"))
+
+
 def op2_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), shingle=3, percent=85)
 
@@ -33,6 +40,16 @@ def op3_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", _removed_total().alias("n_removed"), F.sha2(F.col("kept").cast("binary"), 256).alias("kept_sha256"))
 
 
+def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = deduplicated_archives(table(spark, sf_dir, "pages"))
+    return found.select("page_id", "payload_bytes", "payload_digest", F.col("kind").alias("record_type"), "refers_to")
+
+
+def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return accepted(docs, fit(docs, table(spark, sf_dir, "labels")))
+
+
 def op6_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embedding_duplicates(table(spark, sf_dir, "embeddings"))
 
@@ -57,8 +74,11 @@ def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_language_model": op1_language_model,
     "op2_near_duplicates": op2_near_duplicates,
     "op3_substrings": op3_substrings,
+    "op4_warc": op4_warc,
+    "op5_quality": op5_quality,
     "op6_embeddings": op6_embeddings,
     "op8_mixing": op8_mixing,
     "op9_suffixes": op9_suffixes,
