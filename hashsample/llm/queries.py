@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from .decontaminate import find_matches
 from .embeddings import embedding_duplicates
+from .html_text import extract_main_text
 from .language_model import score_held_out
 from .mixing import ORACLE as MIXING_ORACLE
 from .mixing import schedule, taken_words
@@ -54,6 +55,10 @@ def op6_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embedding_duplicates(table(spark, sf_dir, "embeddings"))
 
 
+def op7_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return extract_main_text(table(spark, sf_dir, "pages"))
+
+
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = schedule(table(spark, sf_dir, "documents"))
     finish = F.coalesce(F.get("turns", F.lit(0))["finish"], F.lit(2.0))
@@ -80,6 +85,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_warc": op4_warc,
     "op5_quality": op5_quality,
     "op6_embeddings": op6_embeddings,
+    "op7_html_text": op7_html_text,
     "op8_mixing": op8_mixing,
     "op9_suffixes": op9_suffixes,
     "op10_decontaminate": op10_decontaminate,
