@@ -13,7 +13,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-BLOCK_BYTES = 2 << 20
+BLOCK_BYTES = 1 << 20
 U64 = np.uint64
 NONE = np.uint64(0xFFFFFFFFFFFFFFFF)
 
@@ -59,7 +59,8 @@ class PrefixHash:
         up, _ = _powers(len(codes) + 1)
         self.prefix = np.empty(len(codes) + 1, U64)
         self.prefix[0] = 0
-        np.cumsum(codes * up[: len(codes)], out=self.prefix[1:])
+        np.multiply(codes, up[: len(codes)], out=self.prefix[1:])
+        np.cumsum(self.prefix[1:], out=self.prefix[1:])
 
     def raw(self, start: np.ndarray, end: np.ndarray) -> np.ndarray:
         """Equal for equal code sequences [start, end)."""

@@ -6,10 +6,12 @@ bottom-up mergesort orders them, and neighbours that look equal are verified
 byte by byte.
 
 To sort only suffixes that can match, every string of 50 bytes is stood for by
-one of its 16-byte grams, that of least hash. Grams in one document only are
-dropped. About each other gram, the bytes of all strings that it stands for
-travel once; the suffixes in them, in classes of equal gram and equal distance
-to it, are sorted in the task that holds the gram.
+one of its 16-byte grams, that of least hash. A gram travels with a hash of its
+context, which is the union of the strings that it stands for. Grams in one
+document only are dropped; equal contexts in several documents are settled
+among themselves. Where contexts of one gram differ, that of the least document
+of each kind travels as bytes, and the suffixes in them, in classes of equal
+gram and equal distance to it, are sorted in the task that holds the gram.
 
 Results are defined for every input: null text is empty; a null doc_id has no
 smaller one and loses nothing; repeated rows get equal results (an id is taken
@@ -25,8 +27,8 @@ from pyspark.sql import functions as F
 
 from hashsample.session import shuffle_width
 
-from .blocks import BYTE_CODE, U64, PrefixHash, blocks, chosen_positions, merged, segments, utf8
-from .postings import PLACED, PLACED_ARROW, SHARDED, SHARDED_ARROW, Sharder, places_of, resolve, split_shared
+from .blocks import BYTE_CODE, U64, PrefixHash, blocks, chosen_positions, merged, mix64, segments, utf8
+from .postings import SHARDED, Sharder, as_bytes, batch_of, gathered, one_row_a_document, pack, places_of, unpack, split_smaller, to_documents
 
 GRAM = 16
 
@@ -112,10 +114,11 @@ def equal_suffixes(buf: np.ndarray, at: np.ndarray, kind: np.ndarray, depth: int
 def _windows(buf: np.ndarray, off: np.ndarray, length: int):
     """Chosen places with their first and last string, and gram hashes."""
     n = len(buf)
-    gram = PrefixHash(BYTE_CODE[buf]).fixed(GRAM)
+    prefix = PrefixHash(BYTE_CODE[buf])
+    gram = prefix.fixed(GRAM)
     doc_end = np.repeat(off[1:], np.diff(off))
     valid = np.arange(n) + length <= doc_end
-    return gram, chosen_positions(gram, length - GRAM + 1, valid)
+    return gram, prefix, chosen_positions(gram, length - GRAM + 1, valid)
 
 
 def _document(off: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -124,16 +127,44 @@ def _document(off: np.ndarray, at: np.ndarray) -> np.ndarray:
 
 def _anchors(shards: int, length: int):
     def run(batches):
-        out = Sharder(shards, split_shared)
+        out = Sharder(shards, split_smaller)
         for buf, off, (ids,) in blocks(batches, ["doc_id"]):
-            gram, (at, _, _) = _windows(buf, off, length)
+            gram, prefix, (at, lo, hi) = _windows(buf, off, length)
             d = _document(off, at)
-            yield from out.add(ids.to_numpy(zero_copy_only=False)[d], at - off[d], gram[at])
+            mark = prefix.of(lo, hi + length) ^ mix64((at - lo).astype(U64))
+            yield from out.add(ids.to_numpy(zero_copy_only=False)[d], at - off[d], gram[at], mark & U64(0xFFFFFFFF))
         yield from out.flush()
 
     return run
 
 
+SETTLED, OPEN = 0, 1
+
+
+def _by_context(shards: int):
+    """Reducer: places whose whole context stands in a smaller document (settled), and the least document of each context where a gram has several (open)."""
+
+    def reduce(batches):
+        (doc, place, key, mark), (done_doc, done_place) = gathered(batches)
+        gone = open_ = np.zeros(0, np.int64)
+        if len(doc):
+            o = np.lexsort((mark, key))
+            k, d = key[o], doc[o]
+            cuts = segments(k)
+            sizes = np.diff(cuts)
+            several = np.repeat(np.maximum.reduceat(d, cuts[:-1]) > np.minimum.reduceat(d, cuts[:-1]), sizes)
+            differ = np.repeat(np.maximum.reduceat(mark[o], cuts[:-1]) > np.minimum.reduceat(mark[o], cuts[:-1]), sizes)
+            new = np.concatenate([[True], (k[1:] != k[:-1]) | (mark[o][1:] != mark[o][:-1])])
+            first = np.flatnonzero(new)
+            least = np.repeat(np.minimum.reduceat(d, first), np.diff(np.append(first, len(d))))
+            gone, open_ = o[d > least], o[(d == least) & several & differ]
+        at = np.concatenate([gone, open_])
+        kind = np.concatenate([np.full(len(done_doc) + len(gone), SETTLED, np.uint8), np.full(len(open_), OPEN, np.uint8)])
+        yield from to_documents(np.concatenate([done_doc, doc[at]]), np.concatenate([done_place, place[at]]), kind[:, None], shards)
+
+    return reduce
+
+
 def _spread(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     """All of [start, start + size) in turn."""
     return np.repeat(starts - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes) + np.arange(sizes.sum()) if len(sizes) else np.zeros(0, np.int64)
@@ -158,15 +189,18 @@ class Contexts:
         return Contexts([np.concatenate(x) for x in zip(*(p.fields for p in parts))], np.concatenate([p.data for p in parts]), parts[0].length)
 
     def dump(self) -> bytes:
-        return b"".join([np.array([len(self.doc)], np.int64).tobytes(), *(np.ascontiguousarray(f.astype(t)).tobytes() for f, (_, t) in zip(self.fields, self.FIELDS)), self.data.tobytes()])
+        data = self.data.tobytes()
+        head = np.array([len(self.doc), len(data)], np.int64).tobytes()
+        return b"".join([head, *(np.ascontiguousarray(f.astype(t)).tobytes() for f, (_, t) in zip(self.fields, self.FIELDS)), pa.compress(data, codec="zstd", asbytes=True)])
 
     @staticmethod
     def load(block: bytes, length: int) -> Contexts:
-        n, at, fields = int(np.frombuffer(block, np.int64, 1)[0]), 8, []
+        (n, size), at, fields = (int(x) for x in np.frombuffer(block, np.int64, 2)), 16, []
         for _, t in Contexts.FIELDS:
             fields.append(np.frombuffer(block, t, n, at))
             at += n * np.dtype(t).itemsize
-        return Contexts(fields, np.frombuffer(block, np.uint8, offset=at), length)
+        data = pa.decompress(memoryview(block)[at:], decompressed_size=size, codec="zstd", asbytes=True) if size else b""
+        return Contexts(fields, np.frombuffer(data, np.uint8), length)
 
     def copies(self) -> tuple[np.ndarray, np.ndarray]:
         """(rows whose bytes, verified, also stand in a smaller document here; the other rows)."""
@@ -189,102 +223,106 @@ class Contexts:
         return np.flatnonzero(gone), np.flatnonzero(~gone)
 
 
-def _ranges(doc: np.ndarray, start: np.ndarray, count: np.ndarray) -> bytes:
-    return doc.astype(np.int64).tobytes() + start.astype(np.uint32).tobytes() + count.astype(np.uint8).tobytes()
-
+def _context_blocks(shards: int, length: int, enough: int = 6 << 20):
+    """Contexts of open places by gram, and ranges of settled ones by document, below zero."""
 
-def _context_blocks(shards: int, length: int, enough: int = 24 << 20):
-    def given(held):
-        all_ = Contexts.joined(held)
-        gone, left = all_.copies()
+    def given(held, ranges):
         rows = []
-        for a in range(0, len(gone), 1 << 18):
-            g = gone[a : a + (1 << 18)]
-            rows.append((-1 - int(all_.doc[g[0]] % shards), _ranges(all_.doc[g], all_.start[g], all_.count[g])))
-        shard = ((all_.key[left] >> U64(48)) % U64(shards)).astype(np.int64)
-        o = np.argsort(shard, kind="stable")
-        cuts = segments(shard[o])
-        for a, b in zip(cuts[:-1], cuts[1:]):
-            if b > a:
-                rows.append((int(shard[o[a]]), all_.take(left[o[a:b]]).dump()))
-        return pa.record_batch([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] for r in rows], pa.binary())], schema=SHARDED_ARROW)
+        if held:
+            all_ = Contexts.joined(held)
+            gone, left = all_.copies()
+            ranges = [*ranges, (all_.doc[gone], all_.start[gone].astype(np.int64), all_.count[gone])]
+            shard = ((all_.key[left] >> U64(48)) % U64(shards)).astype(np.int64)
+            o = np.argsort(shard, kind="stable")
+            cuts = segments(shard[o])
+            rows = [(int(shard[o[a]]), all_.take(left[o[a:b]]).dump()) for a, b in zip(cuts[:-1], cuts[1:]) if b > a]
+        doc, start, count = (np.concatenate(x) for x in zip(*ranges))
+        o = np.lexsort((start, doc))
+        if len(o):
+            rows.append((-1 - int(doc[o[0]] % shards), pack(doc[o], start[o], as_bytes(count[o], 1))))
+        return batch_of(rows)
 
     def run(batches):
-        held, n = [], 0
-        for buf, off, (ids, places) in blocks(batches, ["doc_id", "places"]):
-            gram, (at, lo, hi) = _windows(buf, off, length)
-            wanted = np.zeros(len(buf), bool)
-            for k, value in enumerate(places.to_pylist()):
+        held, ranges, n = [], [], 0
+        for buf, off, (ids, places, kinds) in blocks(batches, ["doc_id", "places", "extra"]):
+            gram, _, (at, lo, hi) = _windows(buf, off, length)
+            wanted = np.full(len(buf), 255, np.uint8)
+            for k, (value, kind) in enumerate(zip(places.to_pylist(), kinds.to_pylist())):
                 p = places_of(value) + off[k]
-                wanted[p[p < off[k + 1]]] = True
-            of = wanted[at]
-            at, lo, hi = at[of], lo[of], hi[of]
-            if not len(at):
-                continue
-            d = _document(off, at)
-            held.append(Contexts([gram[at], ids.to_numpy(zero_copy_only=False)[d], lo - off[d], (hi - lo + 1).astype(np.uint8), (at - lo).astype(np.uint8)], buf[_spread(lo, hi - lo + length)], length))
-            n += len(held[-1].data)
+                ok = p < off[k + 1]
+                wanted[p[ok]] = np.frombuffer(kind, np.uint8)[ok]
+            ids = ids.to_numpy(zero_copy_only=False)
+            for kind in (SETTLED, OPEN):
+                of = wanted[at] == kind
+                a, x, y = at[of], lo[of], hi[of]
+                if not len(a):
+                    continue
+                d = _document(off, a)
+                if kind == SETTLED:
+                    ranges.append((ids[d], x - off[d], (y - x + 1).astype(np.uint8)))
+                    n += 20 * len(a)
+                else:
+                    held.append(Contexts([gram[a], ids[d], x - off[d], (y - x + 1).astype(np.uint8), (a - x).astype(np.uint8)], buf[_spread(x, y - x + length)], length))
+                    n += len(held[-1].data)
             if n >= enough:
-                yield given(held)
-                held, n = [], 0
-        if held:
-            yield given(held)
+                yield given(held, ranges)
+                held, ranges, n = [], [], 0
+        if n:
+            yield given(held, ranges)
 
     return run
 
 
-def _by_document(doc, start, count, length, rows=20_000):
-    """One row a document: start and end of each range as uint32 pairs."""
-    o = np.lexsort((start, doc))
-    doc, pairs = doc[o], np.stack([start[o].astype(np.uint32), (start[o].astype(np.int64) + count[o] + length - 1).astype(np.uint32)], 1)
-    cuts = segments(doc)
-    for i in range(0, len(cuts) - 1, rows):
-        some = cuts[i : i + rows + 1]
-        yield pa.record_batch([pa.array(doc[some[:-1]], pa.int64()), pa.array([pairs[a:b].tobytes() for a, b in zip(some[:-1], some[1:])], pa.binary())], schema=PLACED_ARROW)
-
-
-def _sorted_suffixes(length: int, suffixes: int = 2_000_000):
+def _compared(part: Contexts):
+    """(document, start, count) of strings that also start in a smaller document, for whole groups of one gram."""
+    gone, left = part.copies()
+    yield part.doc[gone], part.start[gone], part.count[gone]
+    left = left[np.argsort(part.key[left], kind="stable")]
+    if not len(left):
+        return
+    cuts = segments(part.key[left])
+    several = np.maximum.reduceat(part.doc[left], cuts[:-1]) > np.minimum.reduceat(part.doc[left], cuts[:-1])
+    part = part.take(left[np.repeat(several, np.diff(cuts))])
+    n = part.count.astype(np.int64)
+    if not len(n):
+        return
+    row = np.repeat(np.arange(len(n)), n)
+    step = _spread(np.zeros(len(n), np.int64), n)
+    group = np.cumsum(np.concatenate([[0], part.key[1:] != part.key[:-1]]))
+    # a class: one gram at one distance
+    kind = group[row] * 256 + (part.shift[row].astype(np.int64) - step)
+    order, same = equal_suffixes(part.data, part.off[row] + step, kind, part.length)
+    d = part.doc[row[order]]
+    cut = segments(same)
+    of = order[d > np.repeat(np.minimum.reduceat(d, cut[:-1]), np.diff(cut))]
+    yield part.doc[row[of]], part.start[row[of]].astype(np.int64) + step[of], np.ones(len(of), np.uint8)
+
+
+def _sorted_suffixes(length: int, shards: int, some: int = 2 << 20):
     def run(batches):
         held, done = [], []
         for batch in batches:
             for shard, block in zip(batch.column(0).to_pylist(), batch.column(1)):
                 raw = block.as_buffer()
                 if shard < 0:
-                    n = len(raw) // 13
-                    done.append((np.frombuffer(raw, np.int64, n), np.frombuffer(raw, np.uint32, n, 8 * n), np.frombuffer(raw, np.uint8, n, 12 * n)))
+                    d, p, x = unpack(raw)
+                    done.append((d, p, x[:, 0]))
                 else:
                     held.append(Contexts.load(raw, length))
         if held:
             all_ = Contexts.joined(held)
             held.clear()
-            gone, left = all_.copies()
-            done.append((all_.doc[gone], all_.start[gone], all_.count[gone]))
-            left = left[np.argsort(all_.key[left], kind="stable")]
-            cuts = segments(all_.key[left])
-            several = np.repeat(np.maximum.reduceat(all_.doc[left], cuts[:-1]) > np.minimum.reduceat(all_.doc[left], cuts[:-1]), np.diff(cuts)) if len(left) else np.zeros(0, bool)
-            left = left[several]
-            # whole groups of one gram at a time, as many as make some suffixes
-            cuts = segments(all_.key[left])
-            total = np.concatenate([[0], np.cumsum(all_.count[left].astype(np.int64))])
+            by_gram = np.argsort(all_.key, kind="stable")
+            cuts = segments(all_.key[by_gram])
+            total = np.concatenate([[0], np.cumsum(all_.size[by_gram])])[cuts]
             i = 0
-            while i < len(cuts) - 1:
-                j = max(i + 1, int(np.searchsorted(total[cuts], total[cuts[i]] + suffixes, "right")) - 1)
-                part = all_.take(left[cuts[i] : cuts[j]])
+            while i < len(cuts) - 1:  # whole groups of one gram, as many as make some bytes
+                j = max(i + 1, int(np.searchsorted(total, total[i] + some, "right")) - 1)
+                done += _compared(all_.take(by_gram[cuts[i] : cuts[j]]))
                 i = j
-                n = part.count.astype(np.int64)
-                row = np.repeat(np.arange(len(n)), n)
-                step = _spread(np.zeros(len(n), np.int64), n)
-                group = np.cumsum(np.concatenate([[0], part.key[1:] != part.key[:-1]]))
-                kind = group[row] * 256 + (part.shift[row].astype(np.int64) - step)
-                # all rows of a class are about one gram at one distance
-                order, same = equal_suffixes(part.data, part.off[row] + step, kind, length)
-                d = part.doc[row[order]]
-                cut = segments(same)
-                least = np.repeat(np.minimum.reduceat(d, cut[:-1]), np.diff(cut))
-                of = order[d > least]
-                done.append((part.doc[row[of]], part.start[row[of]].astype(np.int64) + step[of], np.ones(len(of), np.uint8)))
         if done:
-            yield from _by_document(*(np.concatenate(x) for x in zip(*done)), length)
+            doc, start, count = (np.concatenate(x) for x in zip(*done))
+            yield from to_documents(doc, start.astype(np.int64), as_bytes(count, 1), shards)
 
     return run
 
@@ -293,23 +331,23 @@ OUT = "doc_id long, n_bytes long, kept binary, starts array<int>, ends array<int
 _OUT = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("kept", pa.binary()), ("starts", pa.list_(pa.int32())), ("ends", pa.list_(pa.int32()))])
 
 
-def _removed(batches):
-    for batch in batches:
-        buf, off = utf8(batch.column(1))
-        kept, starts, ends = [], [], []
-        for k, value in enumerate(batch.column(2).to_pylist()):
-            text = buf[off[k] : off[k + 1]]
-            if value:
-                pairs = np.frombuffer(b"".join(value), np.uint32).reshape(-1, 2).astype(np.int64)
-                s, e = merged(pairs[:, 0], pairs[:, 1])
-                left = np.ones(len(text), bool)
-                for x, y in zip(s, e):
-                    left[x:y] = False
-                text = text[left]
-            else:
-                s = e = np.zeros(0, np.int64)
-            kept.append(text.tobytes()), starts.append(s.astype(np.int32)), ends.append(e.astype(np.int32))
-        yield pa.record_batch([batch.column(0), pa.array(np.diff(off), pa.int64()), pa.array(kept, pa.binary()), pa.array(starts, pa.list_(pa.int32())), pa.array(ends, pa.list_(pa.int32()))], schema=_OUT)
+def _removed(length: int):
+    def run(batches):
+        for batch in batches:
+            buf, off = utf8(batch.column(1))
+            kept, starts, ends = [], [], []
+            for k, (value, count) in enumerate(zip(batch.column(2).to_pylist(), batch.column(3).to_pylist())):
+                text, p = buf[off[k] : off[k + 1]], places_of(value)
+                s, e = merged(p, p + np.frombuffer(count or b"", np.uint8) + length - 1)
+                if len(s):
+                    left = np.ones(len(text), bool)
+                    for x, y in zip(s, e):
+                        left[x:y] = False
+                    text = text[left]
+                kept.append(text.tobytes()), starts.append(s.astype(np.int32)), ends.append(e.astype(np.int32))
+            yield pa.record_batch([batch.column(0), pa.array(np.diff(off), pa.int64()), pa.array(kept, pa.binary()), pa.array(starts, pa.list_(pa.int32())), pa.array(ends, pa.list_(pa.int32()))], schema=_OUT)
+
+    return run
 
 
 def remove_repeated_bytes(docs: DataFrame, length: int = 50) -> DataFrame:
@@ -325,12 +363,12 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 50) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     known = texts.where(F.col("doc_id").isNotNull())
     dealt = known.repartition(width, "doc_id")
-    shared = known.mapInArrow(_anchors(shards, length), SHARDED).repartition(width, "shard").mapInArrow(resolve(split_shared, 0), PLACED)
-    asked = shared.groupBy("doc_id").agg(F.collect_list("places").alias("places"))
-    repeats = dealt.join(asked, "doc_id").mapInArrow(_context_blocks(shards, length), SHARDED).repartition(width, "shard").mapInArrow(_sorted_suffixes(length), PLACED)
-    found = repeats.groupBy("doc_id").agg(F.collect_list("places").alias("places"))
-    rest = texts.where(F.col("doc_id").isNull()).withColumn("places", F.lit(None).cast("array<binary>"))
-    return dealt.join(found, "doc_id", "left").select("doc_id", "text", "places").unionByName(rest).mapInArrow(_removed, OUT)
+    shared = known.mapInArrow(_anchors(shards, length), SHARDED).repartition(width, "shard").mapInArrow(_by_context(shards), SHARDED)
+    repeats = dealt.join(one_row_a_document(shared, width), "doc_id").mapInArrow(_context_blocks(shards, length), SHARDED).repartition(width, "shard").mapInArrow(_sorted_suffixes(length, shards), SHARDED)
+    found = one_row_a_document(repeats, width)
+    rest = texts.where(F.col("doc_id").isNull()).select("*", F.lit(None).cast("binary").alias("places"), F.lit(None).cast("binary").alias("extra"))
+    # each side is mapped by itself: a union of the inputs would rename columns, and the text would be dealt out twice
+    return dealt.join(found, "doc_id", "left").mapInArrow(_removed(length), OUT).unionByName(rest.mapInArrow(_removed(length), OUT))
 
 
 def valid_text(kept_of: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> bytes:
