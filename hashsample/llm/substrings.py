@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from hashsample.session import shuffle_width
 
 from .blocks import U64, NONE, PrefixHash, Words, blocks, chosen_positions, merged, mix64, utf8
-from .postings import PLACED, SHARDED, Sharder, places_of, resolve, split_shared, split_smaller
+from .postings import SHARDED, Sharder, one_row_a_document, places_of, resolve, split_shared, split_smaller
 
 MARGIN, SPREAD = 12, 19  # of a window of 50: words whose parse may differ at an end, and starts among which one is chosen
 RUN_CAPS, PAIR_CAPS = (2, 4), (4, 8)
@@ -167,9 +167,10 @@ def remove_repeated_passages(docs: DataFrame, window: int = 50) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     known = texts.where(F.col("doc_id").isNotNull())
     dealt = known.repartition(width, "doc_id")
-    shared = known.mapInArrow(_anchors(shards, window), SHARDED).repartition(width, "shard").mapInArrow(resolve(split_shared, 0), PLACED)
-    asked = shared.groupBy("doc_id").agg(F.collect_list("places").alias("places"))
-    repeats = dealt.join(asked, "doc_id").mapInArrow(_compared(shards, window), SHARDED).repartition(width, "shard").mapInArrow(resolve(split_smaller, 0), PLACED)
-    found = repeats.groupBy("doc_id").agg(F.collect_list("places").alias("places"))
-    rest = texts.where(F.col("doc_id").isNull()).withColumn("places", F.lit(None).cast("array<binary>"))
-    return dealt.join(found, "doc_id", "left").select("doc_id", "text", "places").unionByName(rest).mapInArrow(_removed(window), OUT)
+    shared = known.mapInArrow(_anchors(shards, window), SHARDED).repartition(width, "shard").mapInArrow(resolve(split_shared, shards), SHARDED)
+    asked = one_row_a_document(shared, width).select("doc_id", "places")
+    repeats = dealt.join(asked, "doc_id").mapInArrow(_compared(shards, window), SHARDED).repartition(width, "shard").mapInArrow(resolve(split_smaller, shards), SHARDED)
+    found = one_row_a_document(repeats, width).select("doc_id", "places")
+    rest = texts.where(F.col("doc_id").isNull()).withColumn("places", F.lit(None).cast("binary"))
+    # each side is mapped by itself: a union of the inputs would rename columns, and the text would be dealt out twice
+    return dealt.join(found, "doc_id", "left").select("doc_id", "text", "places").mapInArrow(_removed(window), OUT).unionByName(rest.mapInArrow(_removed(window), OUT))
