@@ -531,7 +531,7 @@ def net_predict(spark, sf):
 
 def trace(spark, sf, strategy, steps=10):
     x = w.training_table(spark, sf)
-    cfg = network.TrainConfig([64, 32, 4], strategy=strategy, steps=steps, batch=256, beta=16, rate=1.0)
+    cfg = network.TrainConfig([64, 32, 4], strategy=strategy, steps=steps, batch=256, beta=16, rate=1.0, K=1)  # four classes: one-bit codes, so that rivals are sampled
     m = network.train(x, cfg)
     return spark.createDataFrame([(strategy, i, float(a), float(b), float(c)) for i, (a, b, c) in enumerate(zip(m.losses, m.accuracy, m.active_share))], "strategy string, step int, loss double, accuracy double, active_share double")
 

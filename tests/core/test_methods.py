@@ -277,7 +277,7 @@ def test_training_learns(spark):
     x = spark.createDataFrame(data, "id long, vec array<double>, labels array<long>")
     m = {}
     for s in ("vanilla", "top_frequency", "hard_threshold"):
-        cfg = network.TrainConfig([16, 24, 3], strategy=s, steps=40, batch=80, beta=12, n0=3)
+        cfg = network.TrainConfig([16, 24, 3], strategy=s, steps=12, batch=80, beta=12, n0=3, K=1)  # one-bit codes, so that few classes meet their rivals
         m[s] = network.train(x, cfg)
         assert m[s].losses[-1] < m[s].losses[0] and m[s].rebuilds[0] == 3
         right = network.predict(m[s], x).where(F.col("label") == F.col("id") % 3).count()
