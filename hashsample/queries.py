@@ -859,7 +859,9 @@ def fn_tokens(spark, sf):
 
 @query
 def fn_shingles(spark, sf):
-    d = read_table(spark, sf, "documents", ["doc_id", "text"]).select("doc_id", F.explode(text.shingles(text.tokens(F.col("text")), 3)).alias("s"))
+    # words are a column of their own: inside the lambda they would be found anew for each shingle
+    t = read_table(spark, sf, "documents", ["doc_id", "text"]).select("doc_id", text.tokens(F.col("text")).alias("t"))
+    d = t.select("doc_id", F.explode(text.shingles(F.col("t"), 3)).alias("s"))
     return d.groupBy("doc_id").agg(F.countDistinct("s").alias("kinds"), F.min("s").alias("first_shingle"))
 
 
