@@ -6,12 +6,21 @@ several independent trees then branches: at a node, hashing the path selects a
 few of the token positions, about 1/threshold of them and one at least, and a
 document goes to the child named by its token there. Similar sets agree on a
 token as often as they are similar, so some tree soon has them in one small
-node. Small nodes compare all their full sets. A node that stays large on the
-last level is compared in chunks that share its leaders, the members of least
-hash, so that copies by the thousand link through them.
-
-Verified links are forests inside nodes, never all pairs, and their components
-are found over all trees.
+node. A node that stays large on the last level is taken in chunks that share
+its leaders, the members of least hash.
+
+Small nodes compare all their token vectors, and pairs that agree in nearly as
+many as the threshold asks (by ``MARGIN``, over four standard errors) gather
+documents into clusters. So a document's full set travels once, to its cluster,
+and not to each of its nodes. In a cluster, all full sets are compared. One of
+more than 64 is compared in chunks that share leaders, and again by equal
+minwise tokens and pairs of them, so that copies by the thousand link through leaders and lesser
+groups inside it still meet. Last, where members of a node agree in enough
+tokens and are still in different components, their full sets are compared in
+that node, so no candidate pair of the trees is left out.
+
+Links are forests inside groups, never all pairs, and their components are
+found over all groups.
 
 Results are defined for every input: null or empty text has no set and links
 with nothing; a null doc_id links with nothing and stays; repeated rows get
@@ -32,6 +41,7 @@ from .components import components
 
 TOKENS = 64
 NODE, LEADERS, LEVELS = 64, 24, 3
+MARGIN, REGROUPINGS = 0.2, ((0,), (1,), (2, 3), (4, 5))
 _SALTS = mix64(np.arange(1, TOKENS + 1, dtype=U64) * U64(0x9E3779B97F4A7C15)) | U64(1)
 
 
@@ -149,8 +159,13 @@ def linked(sets: list[np.ndarray], percent: int) -> np.ndarray:
     both = (has * counts[:, None]).T @ has
     size = np.diag(both)
     link = 100 * both >= percent * (size[:, None] + size[None, :] - both)
+    return least_labels(link)
+
+
+def least_labels(link: np.ndarray) -> np.ndarray:
+    m = len(link)
     root = np.arange(m)
-    while True:  # least label over links
+    while True:
         low = np.where(link, root[None, :], m).min(1)
         low = np.minimum(low, low[low])
         if (low == root).all():
@@ -162,16 +177,15 @@ EDGES = "a long, b long"
 _EDGES = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
 
-def _compared(percent: int):
-    """Rows come sorted by node; a node has 64 members at most."""
+def _by_group(roots):
+    """Rows (group, rep, bytes) come sorted by group, 64 at most in each; ``roots`` labels a group's members."""
 
     def edges(rows):
-        seen = {rep: h for rep, h in rows}
+        seen = dict(rows)
         if len(seen) < 2:
             return []
         reps = sorted(seen)
-        root = linked([np.frombuffer(seen[r], U64) for r in reps], percent)
-        return [(reps[k], reps[x]) for k, x in enumerate(root.tolist()) if k != x]
+        return [(reps[k], reps[x]) for k, x in enumerate(roots([seen[r] for r in reps]).tolist()) if k != x]
 
     def run(batches):
         node, rows, out = None, [], []
@@ -191,6 +205,58 @@ def _compared(percent: int):
     return run
 
 
+def _exact(percent: int):
+    return lambda members: linked([np.frombuffer(h, U64) for h in members], percent)
+
+
+def _estimated(least: float):
+    def roots(members):
+        t = np.stack([np.frombuffer(h, np.uint32) for h in members])
+        return least_labels((t[:, None, :] == t[None, :, :]).mean(2) >= least)
+
+    return roots
+
+
+def _apart(least: float):
+    """Rows (node, rep, tokens, component) come sorted by node: members that agree in enough tokens with one of another component."""
+
+    def members(rows):
+        if len({c for _, _, c in rows}) < 2:
+            return []
+        t = np.stack([np.frombuffer(h, np.uint32) for _, h, _ in rows])
+        c = np.array([c for _, _, c in rows])
+        meet = ((t[:, None, :] == t[None, :, :]).mean(2) >= least) & (c[:, None] != c[None, :])
+        return [rows[k][0] for k in np.flatnonzero(meet.any(1))]
+
+    def run(batches):
+        node, rows, out = None, [], []
+        for b in batches:
+            for n, *row in zip(*(b.column(k).to_pylist() for k in range(4))):
+                if n != node:
+                    out += [(node, r) for r in members(rows)]
+                    node, rows = n, []
+                rows.append(row)
+            if out:
+                yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], schema=_MEMBERS)
+                out = []
+        out += [(node, r) for r in members(rows)]
+        if out:
+            yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], schema=_MEMBERS)
+
+    return run
+
+
+def _chunked(hot: DataFrame) -> DataFrame:
+    """(node, rep) of chunks of large groups (node, rep, n), which share their members of least hash."""
+    by_hash = Window.partitionBy("node").orderBy(F.xxhash64("rep"), "rep")
+    lead = hot.withColumn("place", F.row_number().over(by_hash)).where(F.col("place") <= LEADERS)
+    chunks = F.ceil(F.col("n") / (NODE - LEADERS) * 1.5).cast("long")
+    chunk = lambda c: F.xxhash64("node", c)
+    parts = hot.join(lead.select("node", "rep"), ["node", "rep"], "left_anti").select(chunk(F.pmod(F.xxhash64("rep", F.lit(7)), chunks)).alias("node"), "rep")
+    shared = lead.select("node", "rep", F.explode(F.sequence(F.lit(0).cast("long"), chunks - 1)).alias("c")).select(chunk(F.col("c")).alias("node"), "rep")
+    return parts.unionByName(shared)
+
+
 def candidate_nodes(reps: DataFrame, threshold: float, trees: int) -> DataFrame:
     """(node, rep): nodes of 2 to 64 members in which to compare sets."""
     level = reps.mapInArrow(_roots(trees, threshold), MEMBERS).checkpoint()
@@ -200,27 +266,61 @@ def candidate_nodes(reps: DataFrame, threshold: float, trees: int) -> DataFrame:
         # trees often make the same node: once is enough
         once = sizes.where(F.col("n").between(2, NODE)).groupBy("n", "who").agg(F.min("node").alias("node")).select("node")
         found.append(level.join(once, "node", "left_semi"))
-        hot = level.join(sizes.where(F.col("n") > NODE).select("node", "n"), "node")
+        large = sizes.where(F.col("n") > NODE).select("node", "n")
         if depth < LEVELS:
-            level = hot.select("node", "rep").join(reps, "rep").select("rep", "tokens", "node").mapInArrow(_branches(threshold), MEMBERS).checkpoint()
-    by_hash = Window.partitionBy("node").orderBy(F.xxhash64("rep"), "rep")
-    lead = hot.withColumn("place", F.row_number().over(by_hash)).where(F.col("place") <= LEADERS)
-    chunks = F.ceil(F.col("n") / (NODE - LEADERS) * 1.5).cast("long")
-    chunk = lambda c: F.xxhash64("node", c)
-    parts = hot.join(lead.select("node", "rep"), ["node", "rep"], "left_anti").select(chunk(F.pmod(F.xxhash64("rep", F.lit(7)), chunks)).alias("node"), "rep")
-    shared = lead.select("node", "rep", F.explode(F.sequence(F.lit(0).cast("long"), chunks - 1)).alias("c")).select(chunk(F.col("c")).alias("node"), "rep")
-    nodes = parts.unionByName(shared)
+            level = level.join(large, "node", "left_semi").join(reps, "rep").select("rep", "tokens", "node").mapInArrow(_branches(threshold), MEMBERS).checkpoint()
+    nodes = _chunked(level.join(large, "node"))
     for f in found:
         nodes = nodes.unionByName(f)
     return nodes
 
 
 def _fitted(sets: DataFrame) -> DataFrame:
-    """Chunks follow a hash, so that some are larger than a node may be: those split by place, which loses no member."""
+    """Chunks follow hashes, so that some are larger than a group may be: those split by place, which loses no member."""
     place = Window.partitionBy("node").orderBy("rep")
     return sets.withColumn("part", F.floor((F.row_number().over(place) - 1) / NODE)).select(F.when(F.col("part") == 0, F.col("node")).otherwise(F.xxhash64("node", "part")).alias("node"), "rep")
 
 
+def _token(k: int):
+    return F.hex(F.substring(F.col("tokens"), 4 * k + 1, 4))
+
+
+def clusters(nodes: DataFrame, reps: DataFrame, least: float, width: int) -> DataFrame:
+    """(node, rep): groups of at most about 64 in which to compare full sets."""
+    held = nodes.join(reps, "rep").select("node", "rep", "tokens")
+    near = components(held.repartition(width, "node").sortWithinPartitions("node").mapInArrow(_by_group(_estimated(least)), EDGES))
+    member = near.select(F.col("component").alias("node"), F.col("id").alias("rep"))
+    sized = member.join(member.groupBy("node").agg(F.count("*").alias("n")), "node").checkpoint()
+    hot = sized.where(F.col("n") > NODE)
+    again = hot.join(reps, "rep").select("node", "rep", F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.concat(*[_token(p) for p in ps]).alias("t")) for k, ps in enumerate(REGROUPINGS)])).alias("x"))
+    regrouped = again.select(F.xxhash64("node", "x.k", "x.t").alias("node"), "rep")
+    return sized.where(F.col("n") <= NODE).select("node", "rep").unionByName(_chunked(hot)).unionByName(regrouped)
+
+
+FILTER_BITS = 1 << 23  # a bitmap of 1 MB whatever the input
+
+
+def _bitmap(batches):
+    bits = np.zeros(FILTER_BITS, bool)
+    for b in batches:
+        bits[b.column(0).to_numpy(zero_copy_only=False)] = True
+    yield pa.record_batch([pa.array([np.packbits(bits).tobytes()], pa.binary())], names=["bits"])
+
+
+def mostly_in(texts: DataFrame, ids: DataFrame) -> DataFrame:
+    """``texts`` without most documents that are not among ``ids``, by a bitmap of fixed size, so that few whole texts are shuffled to be joined."""
+    place = lambda c: F.pmod(F.xxhash64(c), F.lit(FILTER_BITS)).cast("long")
+    parts = ids.select(place(F.col("rep")).alias("p")).repartition(8).mapInArrow(_bitmap, "bits binary").collect()
+    bits = texts.sparkSession.sparkContext.broadcast(np.bitwise_or.reduce([np.frombuffer(r.bits, np.uint8) for r in parts]) if parts else np.zeros(FILTER_BITS // 8, np.uint8))
+
+    def run(batches):
+        for b in batches:
+            p = b.column(2).to_numpy(zero_copy_only=False)
+            yield b.select([0, 1]).filter(pa.array((bits.value[p >> 3] >> (7 - (p & 7)).astype(np.uint8)) & 1 == 1))
+
+    return texts.where("doc_id is not null").select("doc_id", "text", place(F.col("doc_id")).alias("p")).mapInArrow(run, "doc_id long, text string")
+
+
 def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, trees: int = 8) -> DataFrame:
     """Per row of ``docs``: doc_id, n_shingles, component_id (least doc_id reachable over links), kept."""
     spark = docs.sparkSession
@@ -232,10 +332,19 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, trees:
     classes = whole.groupBy("n_shingles", "h1", "h2").agg(F.min("doc_id").alias("rep"))
     reps = whole.join(classes, ["n_shingles", "h1", "h2"]).where("doc_id = rep").dropDuplicates(["rep"]).select("rep", "tokens")
     nodes = _fitted(candidate_nodes(reps, threshold, trees).distinct()).checkpoint()
-    asked = nodes.groupBy("rep").agg(F.collect_list("node").alias("nodes"))
-    sets = texts.join(asked, texts.doc_id == asked.rep).select("doc_id", "text", "nodes").mapInArrow(_sets_by_node(shingle), SETS)
-    edges = sets.repartition(width, "node").sortWithinPartitions("node").mapInArrow(_compared(percent), EDGES)
+
+    def verified(groups: DataFrame) -> DataFrame:
+        asked = groups.groupBy("rep").agg(F.collect_list("node").alias("nodes")).checkpoint()
+        some = mostly_in(texts, asked)
+        sets = some.join(asked, some.doc_id == asked.rep).select("doc_id", "text", "nodes").mapInArrow(_sets_by_node(shingle), SETS)
+        return sets.repartition(width, "node").sortWithinPartitions("node").mapInArrow(_by_group(_exact(percent)), EDGES)
+
+    edges = verified(_fitted(clusters(nodes, reps, threshold - MARGIN, width).distinct())).checkpoint()
     found = components(edges)
+    held = nodes.join(reps, "rep").join(found, F.col("rep") == F.col("id"), "left").select("node", "rep", "tokens", F.coalesce("component", "rep").alias("component"))
+    apart = held.repartition(width, "node").sortWithinPartitions("node").mapInArrow(_apart(threshold - MARGIN), MEMBERS).checkpoint()
+    if not apart.isEmpty():
+        found = components(edges.unionByName(verified(apart)))
     named = classes.join(found, classes.rep == found.id, "left").select("n_shingles", "h1", "h2", F.coalesce("component", "rep").alias("component"))
     out = features.select("doc_id", "n_shingles", "h1", "h2").join(named, ["n_shingles", "h1", "h2"], "left")
     out = out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id")).alias("component_id"))
