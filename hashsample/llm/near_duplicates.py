@@ -6,8 +6,8 @@ several independent trees then branches: at a node, hashing the path selects a
 few of the token positions, about 1/threshold of them and one at least, and a
 document goes to the child named by its token there. Similar sets agree on a
 token as often as they are similar, so some tree soon has them in one small
-node. A node that stays large on the last level is taken in chunks that share
-its leaders, the members of least hash.
+node. A node that stays large on the last level is first taken in chunks that
+share its leaders, the members of least hash, to find most links cheaply.
 
 Small nodes compare all their token vectors, and pairs that agree in nearly as
 many as the threshold asks (by ``MARGIN``, over four standard errors) gather
@@ -16,8 +16,10 @@ and not to each of its nodes. In a cluster, all full sets are compared. One of
 more than 64 is compared in chunks that share leaders, and again by equal
 minwise tokens and pairs of them, so that copies by the thousand link through leaders and lesser
 groups inside it still meet. Last, where members of a node agree in enough
-tokens and are still in different components, their full sets are compared in
-that node, so no candidate pair of the trees is left out.
+tokens and are still in different components, their full sets are compared too.
+For this a large node is whole again: any two members of different components
+meet, as all but its greatest component meet everyone, in salted pairs of
+blocks. So chunks only save work, and no candidate pair of the trees is left out.
 
 Links are forests inside groups, never all pairs, and their components are
 found over all groups.
@@ -41,6 +43,7 @@ from .components import components
 
 TOKENS = 64
 NODE, LEADERS, LEVELS = 64, 24, 3
+BLOCK, BLOCK_SHINGLES = 1024, 1 << 19
 MARGIN, REGROUPINGS = 0.2, ((0,), (1,), (2, 3), (4, 5))
 _SALTS = mix64(np.arange(1, TOKENS + 1, dtype=U64) * U64(0x9E3779B97F4A7C15)) | U64(1)
 
@@ -139,20 +142,30 @@ def _sets_by_node(shingle: int):
     def run(batches):
         for buf, off, (ids, nodes) in blocks(batches, ["doc_id", "nodes"]):
             sets, at = shingle_sets(buf, off, shingle)
-            rows = [(node, rep, sets[at[k] : at[k + 1]].tobytes()) for k, (rep, wanted) in enumerate(zip(ids.to_pylist(), nodes.to_pylist())) for node in wanted]
-            for i in range(0, len(rows), 4096):
-                yield pa.record_batch([pa.array(c, t.type) for c, t in zip(zip(*rows[i : i + 4096]), _SETS)], schema=_SETS)
+            rows, n = [], 0
+            for k, (rep, wanted) in enumerate(zip(ids.to_pylist(), nodes.to_pylist())):
+                hashes = sets[at[k] : at[k + 1]].tobytes()
+                for node in wanted:
+                    rows.append((node, rep, hashes))
+                    n += len(hashes)
+                    if n >= 16 << 20 or len(rows) == 4096:
+                        yield pa.record_batch([pa.array(c, t.type) for c, t in zip(zip(*rows), _SETS)], schema=_SETS)
+                        rows, n = [], 0
+            if rows:
+                yield pa.record_batch([pa.array(c, t.type) for c, t in zip(zip(*rows), _SETS)], schema=_SETS)
 
     return run
 
 
 def linked(sets: list[np.ndarray], percent: int) -> np.ndarray:
-    """Root (least row) of every one of at most 64 sets; sets link with 100 * intersection >= percent * union."""
+    """Root (least row) of every one of some sets; sets link with 100 * intersection >= percent * union."""
     m = len(sets)
     tokens = np.concatenate(sets)
     owner = np.repeat(np.arange(m, dtype=U64), [len(s) for s in sets])
     o = np.argsort(tokens, kind="stable")
     cuts = segments(tokens[o])
+    if m > 64:
+        return least_labels(_links_of_many(owner[o].astype(np.int64), cuts, np.array([len(s) for s in sets], np.float32), percent))
     masks = np.bitwise_or.reduceat(U64(1) << owner[o], cuts[:-1])
     masks, counts = np.unique(masks, return_counts=True)
     has = ((masks[:, None] >> np.arange(m, dtype=U64)) & U64(1)).astype(np.float64)
@@ -162,6 +175,25 @@ def linked(sets: list[np.ndarray], percent: int) -> np.ndarray:
     return least_labels(link)
 
 
+def _links_of_many(owner: np.ndarray, cuts: np.ndarray, size: np.ndarray, percent: int, step: int = 1024) -> np.ndarray:
+    """Links of sets from the owners of each token, tokens apart by ``cuts``; counts under 2**24 are exact in single precision."""
+    m, n = len(size), np.diff(cuts)
+    both = np.zeros((m, m), np.float32)
+    shared = np.flatnonzero(n > 1)
+    for i in range(0, len(shared), step):
+        some = shared[i : i + step]
+        has = np.zeros((len(some), m), np.float32)
+        at = np.repeat(cuts[some] - np.concatenate([[0], np.cumsum(n[some])[:-1]]), n[some]) + np.arange(n[some].sum())
+        has[np.repeat(np.arange(len(some)), n[some]), owner[at]] = 1
+        both += has.T @ has
+    link = np.empty((m, m), bool)
+    for k in range(m):  # by row: whole matrices of doubles would take much memory
+        b = both[k].astype(np.int64)
+        link[k] = 100 * b >= percent * ((size[k] + size).astype(np.int64) - b)
+    link[np.arange(m), np.arange(m)] = True
+    return link
+
+
 def least_labels(link: np.ndarray) -> np.ndarray:
     m = len(link)
     root = np.arange(m)
@@ -178,7 +210,7 @@ _EDGES = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
 
 def _by_group(roots):
-    """Rows (group, rep, bytes) come sorted by group, 64 at most in each; ``roots`` labels a group's members."""
+    """Rows (group, rep, bytes) come sorted by group; ``roots`` labels a group's members."""
 
     def edges(rows):
         seen = dict(rows)
@@ -225,8 +257,13 @@ def _apart(least: float):
             return []
         t = np.stack([np.frombuffer(h, np.uint32) for _, h, _ in rows])
         c = np.array([c for _, _, c in rows])
-        meet = ((t[:, None, :] == t[None, :, :]).mean(2) >= least) & (c[:, None] != c[None, :])
-        return [rows[k][0] for k in np.flatnonzero(meet.any(1))]
+        by_place, meets = np.ascontiguousarray(t.T), np.zeros(len(t), bool)
+        for i in range(0, len(t), 256):
+            agree = np.zeros((len(t[i : i + 256]), len(t)), np.uint8)
+            for own, all_ in zip(by_place[:, i : i + 256], by_place):
+                agree += own[:, None] == all_[None, :]
+            meets[i : i + 256] = ((agree >= least * TOKENS) & (c[i : i + 256, None] != c[None, :])).any(1)
+        return [rows[k][0] for k in np.flatnonzero(meets)]
 
     def run(batches):
         node, rows, out = None, [], []
@@ -257,8 +294,26 @@ def _chunked(hot: DataFrame) -> DataFrame:
     return parts.unionByName(shared)
 
 
-def candidate_nodes(reps: DataFrame, threshold: float, trees: int) -> DataFrame:
-    """(node, rep): nodes of 2 to 64 members in which to compare sets."""
+def _paired(groups: DataFrame) -> DataFrame:
+    """(node, rep, component) of pairs of blocks of groups (node, rep, component, n_shingles): any two members of different components share one.
+
+    All but a group's greatest component are cut into blocks, and so is the
+    whole group; each block of the former meets each of the latter.
+    """
+    kinds = groups.groupBy("node", "component").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("size"))
+    great = kinds.groupBy("node").agg(F.max_by("component", F.struct("n", "component")).alias("great"), F.sum("n").alias("n"), F.sum("size").alias("size"), F.max("n").alias("most"), F.max_by("size", F.struct("n", "component")).alias("most_size"))
+    parts = lambda n, size: F.greatest(F.ceil(n / BLOCK), F.ceil(size / BLOCK_SHINGLES)).cast("long")
+    great = great.where("n > most").select("node", "great", parts(F.col("n"), F.col("size")).alias("whole"), parts(F.col("n") - F.col("most"), F.col("size") - F.col("most_size")).alias("rest"))
+    g = groups.join(great, "node")
+    place = lambda salt, of: F.pmod(F.xxhash64("rep", F.lit(salt)), F.col(of))
+    up_to = lambda of: F.explode(F.sequence(F.lit(0).cast("long"), F.col(of) - 1))
+    of_whole = g.select("node", "rep", "component", up_to("rest").alias("i"), place(11, "whole").alias("j"))
+    of_rest = g.where("component <> great").select("node", "rep", "component", place(12, "rest").alias("i"), up_to("whole").alias("j"))
+    return of_whole.unionByName(of_rest).select(F.xxhash64("node", "i", "j").alias("node"), "rep", "component").distinct()
+
+
+def candidate_nodes(reps: DataFrame, threshold: float, trees: int) -> tuple[DataFrame, DataFrame]:
+    """(node, rep) twice: nodes of 2 to 64 members in which to compare sets, and whole nodes that stay larger."""
     level = reps.mapInArrow(_roots(trees, threshold), MEMBERS).checkpoint()
     found = []
     for depth in range(1, LEVELS + 1):
@@ -269,10 +324,11 @@ def candidate_nodes(reps: DataFrame, threshold: float, trees: int) -> DataFrame:
         large = sizes.where(F.col("n") > NODE).select("node", "n")
         if depth < LEVELS:
             level = level.join(large, "node", "left_semi").join(reps, "rep").select("rep", "tokens", "node").mapInArrow(_branches(threshold), MEMBERS).checkpoint()
-    nodes = _chunked(level.join(large, "node"))
-    for f in found:
-        nodes = nodes.unionByName(f)
-    return nodes
+    small = found[0]
+    for f in found[1:]:
+        small = small.unionByName(f)
+    once = sizes.where(F.col("n") > NODE).groupBy("n", "who").agg(F.min("node").alias("node"))
+    return small, level.join(once.select("node", "n"), "node").select("node", "rep", "n")
 
 
 def _fitted(sets: DataFrame) -> DataFrame:
@@ -330,8 +386,11 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, trees:
     features = texts.mapInArrow(_features(shingle), FEATURES).checkpoint()
     whole = features.where("n_shingles > 0 and doc_id is not null")
     classes = whole.groupBy("n_shingles", "h1", "h2").agg(F.min("doc_id").alias("rep"))
-    reps = whole.join(classes, ["n_shingles", "h1", "h2"]).where("doc_id = rep").dropDuplicates(["rep"]).select("rep", "tokens")
-    nodes = _fitted(candidate_nodes(reps, threshold, trees).distinct()).checkpoint()
+    found_reps = whole.join(classes, ["n_shingles", "h1", "h2"]).where("doc_id = rep").dropDuplicates(["rep"])
+    reps, sizes = found_reps.select("rep", "tokens"), found_reps.select("rep", "n_shingles")
+    small, large = candidate_nodes(reps, threshold, trees)
+    small, large = small.distinct().checkpoint(), large.distinct().checkpoint()
+    nodes = small.unionByName(_fitted(_chunked(large).distinct()))
 
     def verified(groups: DataFrame) -> DataFrame:
         asked = groups.groupBy("rep").agg(F.collect_list("node").alias("nodes")).checkpoint()
@@ -341,10 +400,16 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, trees:
 
     edges = verified(_fitted(clusters(nodes, reps, threshold - MARGIN, width).distinct())).checkpoint()
     found = components(edges)
-    held = nodes.join(reps, "rep").join(found, F.col("rep") == F.col("id"), "left").select("node", "rep", "tokens", F.coalesce("component", "rep").alias("component"))
+    known = lambda groups: groups.join(found, F.col("rep") == F.col("id"), "left").select("node", "rep", F.coalesce("component", "rep").alias("component"))
+    paired = _paired(known(large).withColumn("n_shingles", F.lit(0)))
+    held = known(small).unionByName(paired).join(reps, "rep").select("node", "rep", "tokens", "component")
     apart = held.repartition(width, "node").sortWithinPartitions("node").mapInArrow(_apart(threshold - MARGIN), MEMBERS).checkpoint()
     if not apart.isEmpty():
-        found = components(edges.unionByName(verified(apart)))
+        # nodes overlap much: those with a common member are compared as one
+        group = components(apart.join(apart.groupBy("node").agg(F.min("rep").alias("a")), "node").select("a", F.col("rep").alias("b")))
+        group = group.select(F.col("component").alias("node"), F.col("id").alias("rep"))
+        edges = edges.unionByName(verified(_paired(known(group).join(sizes, "rep")).select("node", "rep")))
+        found = components(edges)
     named = classes.join(found, classes.rep == found.id, "left").select("n_shingles", "h1", "h2", F.coalesce("component", "rep").alias("component"))
     out = features.select("doc_id", "n_shingles", "h1", "h2").join(named, ["n_shingles", "h1", "h2"], "left")
     out = out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id")).alias("component_id"))

@@ -90,3 +90,37 @@ def test_components(spark):
     chain = [(i, i + 1) for i in range(0, 40)] + [(100, 200), (300, 200), (7, 7), (500, 501)]
     got = {r.id: r.component for r in components(spark.createDataFrame(chain, "a long, b long")).collect()}
     assert all(got[i] == 0 for i in range(41)) and got[300] == got[200] == got[100] == 100 and got[501] == 500 == got[500]
+
+
+def test_star(spark):
+    """Copies of one long text that are similar to it alone, and to no leader of their group."""
+    r = random.Random(7)
+    base = [f"w{i}" for i in range(300)]
+    rows = [(900_000, " ".join(base))]
+    for i in range(2500):
+        b = list(base)
+        for k in r.sample(range(1, 299, 3), 10):
+            b[k] = f"n{i}x{k}"
+        rows.append((1000 + i, " ".join(b)))
+    rows += [(10 + i, " ".join(f"q{r.randint(0, 9999)}" for _ in range(50))) for i in range(100)]
+    # of 298 shingles a change takes three: 268 of 328 in common with the text, about 241 of 355 with another copy
+    d = spark.createDataFrame(rows, "doc_id long, text string").repartition(8)
+    got = {x.doc_id: x.component_id for x in near_duplicates(d, 3, 80).collect()}
+    assert {i for i, c in got.items() if c == 1000} == {i for i, _ in rows if i >= 1000}
+    assert all(got[i] == i for i, _ in rows if i < 1000)
+
+
+def test_linked_many():
+    r = np.random.default_rng(3)
+    sets = [np.unique(r.integers(0, 40, 30)).astype(np.uint64) for _ in range(200)]
+    name = list(range(200))
+    of = [set(s.tolist()) for s in sets]
+    for _ in range(200):
+        before = list(name)
+        for i in range(200):
+            for j in range(200):
+                if 100 * len(of[i] & of[j]) >= 70 * len(of[i] | of[j]):
+                    name[i] = name[j] = min(name[i], name[j])
+        if name == before:
+            break
+    assert linked(sets, 70).tolist() == name
