@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame
 from .blocks import U64, segments
 
 KEY_BYTES = 6
+FOLLOWED = 1 << 31
 SHARDED = "shard int, block binary"
 SHARDED_ARROW = pa.schema([("shard", pa.int32()), ("block", pa.binary())])
 PLACED = "doc_id long, places binary, extra binary"
@@ -90,6 +91,18 @@ def split_smaller(doc, key):
     return settled, ~settled
 
 
+def split_followed(doc, key):
+    """(settled, kept, followed): as ``split_smaller``; kept postings are followed where others of their key are settled."""
+    o = np.argsort(key, kind="stable")
+    cuts = segments(key[o])
+    d = doc[o]
+    low, size = np.minimum.reduceat(d, cuts[:-1]), np.diff(cuts)
+    many = np.maximum.reduceat(d, cuts[:-1]) > low
+    settled, followed = np.empty(len(doc), bool), np.empty(len(doc), bool)
+    settled[o], followed[o] = d > np.repeat(low, size), np.repeat(many, size)
+    return settled, ~settled, followed
+
+
 class Sharder:
     """Gathers postings of a task and gives them out by shard once there are enough.
 
@@ -101,7 +114,7 @@ class Sharder:
         self.shards, self.split, self.enough, self.held, self.n = shards, split, enough, [], 0
 
     def add(self, *columns: np.ndarray):
-        """doc, place, key, and perhaps a 32-bit mark."""
+        """doc, place, key, and perhaps a mark: then ``split`` also tells of kept postings whether settled ones follow them, and only that and 31 bits of the key travel."""
         if len(columns[0]):
             self.held.append(columns)
             self.n += len(columns[0])
@@ -113,12 +126,10 @@ class Sharder:
             return
         doc, place, key, *mark = (np.concatenate(x) for x in zip(*self.held))
         self.held, self.n = [], 0
-        settled, kept = self.split(doc, key if not mark else key ^ mark[0].astype(U64) * U64(0x9E3779B97F4A7C15))
+        settled, kept, *followed = self.split(doc, key if not mark else key ^ mark[0].astype(U64) * U64(0x9E3779B97F4A7C15))
         # six bytes are kept of a key: its shard comes from the two others; settled ones need no key and go below zero by document
         shard = ((key >> U64(48)) % U64(self.shards)).astype(np.int32)
-        extra = as_bytes(key, KEY_BYTES)
-        if mark:
-            extra = np.concatenate([extra, as_bytes(mark[0], 4)], 1)
+        extra = as_bytes(key & U64(FOLLOWED - 1) | followed[0].astype(U64) * U64(FOLLOWED), 4) if followed else as_bytes(key, KEY_BYTES)
         at = np.flatnonzero(kept)
         rows = rows_by_shard(doc[at], place[at], extra[at], shard[at])
         at = np.flatnonzero(settled)
@@ -126,7 +137,7 @@ class Sharder:
 
 
 def gathered(batches):
-    """(doc, place, key, mark) of a partition with the shard worked into the key, and (doc, place) of settled ones."""
+    """(doc, place, key) of a partition with the shard worked into the key, and (doc, place) of settled ones."""
     open_, done = [], []
     for batch in batches:
         for shard, block in zip(batch.column(0).to_pylist(), batch.column(1)):
@@ -134,9 +145,9 @@ def gathered(batches):
             if shard < 0:
                 done.append((d, p))
             else:
-                open_.append((d, p, from_bytes(x[:, :KEY_BYTES]) | U64(shard & 0xFFFF) << U64(48), from_bytes(x[:, KEY_BYTES:])))
+                open_.append((d, p, from_bytes(x) | U64(shard & 0xFFFF) << U64(48)))
     z = np.zeros(0, np.int64)
-    one = tuple(np.concatenate(x) for x in zip(*open_)) if open_ else (z, z, z.astype(U64), z.astype(U64))
+    one = tuple(np.concatenate(x) for x in zip(*open_)) if open_ else (z, z, z.astype(U64))
     return one, (tuple(np.concatenate(x) for x in zip(*done)) if done else (z, z))
 
 
@@ -152,7 +163,7 @@ def resolve(split, shards: int):
     """Reducer: settled postings, and those that ``split`` settles over all tasks' postings, dealt by document."""
 
     def reduce(batches):
-        (doc, place, key, _), (done_doc, done_place) = gathered(batches)
+        (doc, place, key), (done_doc, done_place) = gathered(batches)
         if len(doc):
             found = split(doc, key)[0]
             done_doc, done_place = np.concatenate([done_doc, doc[found]]), np.concatenate([done_place, place[found]])

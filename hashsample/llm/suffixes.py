@@ -8,10 +8,10 @@ byte by byte.
 To sort only suffixes that can match, every string of 50 bytes is stood for by
 one of its 16-byte grams, that of least hash. A gram travels with a hash of its
 context, which is the union of the strings that it stands for. Grams in one
-document only are dropped; equal contexts in several documents are settled
-among themselves. Where contexts of one gram differ, that of the least document
-of each kind travels as bytes, and the suffixes in them, in classes of equal
-gram and equal distance to it, are sorted in the task that holds the gram.
+document only are dropped. All contexts of the others travel as bytes: hashes
+only say where to look. Those whose bytes equal a smaller document's are removed,
+in the task that gathers them or in that which holds the gram, and the suffixes
+in the rest, in classes of equal gram and equal distance to it, are sorted there.
 
 Results are defined for every input: null text is empty; a null doc_id has no
 smaller one and loses nothing; repeated rows get equal results (an id is taken
@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from hashsample.session import shuffle_width
 
 from .blocks import BYTE_CODE, U64, PrefixHash, blocks, chosen_positions, merged, mix64, segments, utf8
-from .postings import SHARDED, Sharder, as_bytes, batch_of, gathered, one_row_a_document, pack, places_of, unpack, split_smaller, to_documents
+from .postings import FOLLOWED, SHARDED, Sharder, as_bytes, batch_of, gathered, one_row_a_document, pack, places_of, split_followed, unpack, to_documents
 
 GRAM = 16
 
@@ -127,40 +127,35 @@ def _document(off: np.ndarray, at: np.ndarray) -> np.ndarray:
 
 def _anchors(shards: int, length: int):
     def run(batches):
-        out = Sharder(shards, split_smaller)
+        out = Sharder(shards, split_followed)
         for buf, off, (ids,) in blocks(batches, ["doc_id"]):
             gram, prefix, (at, lo, hi) = _windows(buf, off, length)
             d = _document(off, at)
             mark = prefix.of(lo, hi + length) ^ mix64((at - lo).astype(U64))
-            yield from out.add(ids.to_numpy(zero_copy_only=False)[d], at - off[d], gram[at], mark & U64(0xFFFFFFFF))
+            yield from out.add(ids.to_numpy(zero_copy_only=False)[d], at - off[d], gram[at], mark)
         yield from out.flush()
 
     return run
 
 
-SETTLED, OPEN = 0, 1
-
-
-def _by_context(shards: int):
-    """Reducer: places whose whole context stands in a smaller document (settled), and the least document of each context where a gram has several (open)."""
+def _by_gram(shards: int):
+    """Reducer: places of grams that several documents hold; no place is removed by hashes."""
 
     def reduce(batches):
-        (doc, place, key, mark), (done_doc, done_place) = gathered(batches)
-        gone = open_ = np.zeros(0, np.int64)
+        (doc, place, key), (done_doc, done_place) = gathered(batches)
+        at = np.zeros(0, np.int64)
         if len(doc):
-            o = np.lexsort((mark, key))
-            k, d = key[o], doc[o]
-            cuts = segments(k)
-            sizes = np.diff(cuts)
-            several = np.repeat(np.maximum.reduceat(d, cuts[:-1]) > np.minimum.reduceat(d, cuts[:-1]), sizes)
-            differ = np.repeat(np.maximum.reduceat(mark[o], cuts[:-1]) > np.minimum.reduceat(mark[o], cuts[:-1]), sizes)
-            new = np.concatenate([[True], (k[1:] != k[:-1]) | (mark[o][1:] != mark[o][:-1])])
-            first = np.flatnonzero(new)
-            least = np.repeat(np.minimum.reduceat(d, first), np.diff(np.append(first, len(d))))
-            gone, open_ = o[d > least], o[(d == least) & several & differ]
-        at = np.concatenate([gone, open_])
-        kind = np.concatenate([np.full(len(done_doc) + len(gone), SETTLED, np.uint8), np.full(len(open_), OPEN, np.uint8)])
-        yield from to_documents(np.concatenate([done_doc, doc[at]]), np.concatenate([done_place, place[at]]), kind[:, None], shards)
+            followed = key & U64(FOLLOWED)
+            key ^= followed  # grams that agree in the bits that travel are told apart once their contexts meet
+            o = np.argsort(key, kind="stable")
+            d = doc[o]
+            cuts = segments(key[o])
+            several = np.maximum.reduceat(d, cuts[:-1]) > np.minimum.reduceat(d, cuts[:-1])
+            # the others of a gram may have stayed behind in the task that found them equal
+            several |= np.maximum.reduceat(followed[o], cuts[:-1]) > 0
+            at = o[np.repeat(several, np.diff(cuts))]
+        found = np.concatenate([done_doc, doc[at]])
+        yield from to_documents(found, np.concatenate([done_place, place[at]]), np.zeros((len(found), 0), np.uint8), shards)
 
     return reduce
 
@@ -224,51 +219,42 @@ class Contexts:
 
 
 def _context_blocks(shards: int, length: int, enough: int = 6 << 20):
-    """Contexts of open places by gram, and ranges of settled ones by document, below zero."""
-
-    def given(held, ranges):
-        rows = []
-        if held:
-            all_ = Contexts.joined(held)
-            gone, left = all_.copies()
-            ranges = [*ranges, (all_.doc[gone], all_.start[gone].astype(np.int64), all_.count[gone])]
-            shard = ((all_.key[left] >> U64(48)) % U64(shards)).astype(np.int64)
-            o = np.argsort(shard, kind="stable")
-            cuts = segments(shard[o])
-            rows = [(int(shard[o[a]]), all_.take(left[o[a:b]]).dump()) for a, b in zip(cuts[:-1], cuts[1:]) if b > a]
-        doc, start, count = (np.concatenate(x) for x in zip(*ranges))
+    """Contexts by gram, and ranges of those that a smaller document has among the contexts gathered here, by document, below zero."""
+
+    def given(held):
+        all_ = Contexts.joined(held)
+        gone, left = all_.copies()
+        shard = ((all_.key[left] >> U64(48)) % U64(shards)).astype(np.int64)
+        o = np.argsort(shard, kind="stable")
+        cuts = segments(shard[o])
+        rows = [(int(shard[o[a]]), all_.take(left[o[a:b]]).dump()) for a, b in zip(cuts[:-1], cuts[1:]) if b > a]
+        doc, start, count = all_.doc[gone], all_.start[gone].astype(np.int64), all_.count[gone]
         o = np.lexsort((start, doc))
         if len(o):
             rows.append((-1 - int(doc[o[0]] % shards), pack(doc[o], start[o], as_bytes(count[o], 1))))
         return batch_of(rows)
 
     def run(batches):
-        held, ranges, n = [], [], 0
-        for buf, off, (ids, places, kinds) in blocks(batches, ["doc_id", "places", "extra"]):
+        held, n = [], 0
+        for buf, off, (ids, places) in blocks(batches, ["doc_id", "places"]):
             gram, _, (at, lo, hi) = _windows(buf, off, length)
-            wanted = np.full(len(buf), 255, np.uint8)
-            for k, (value, kind) in enumerate(zip(places.to_pylist(), kinds.to_pylist())):
+            wanted = np.zeros(len(buf), bool)
+            for k, value in enumerate(places.to_pylist()):
                 p = places_of(value) + off[k]
-                ok = p < off[k + 1]
-                wanted[p[ok]] = np.frombuffer(kind, np.uint8)[ok]
+                wanted[p[p < off[k + 1]]] = True
             ids = ids.to_numpy(zero_copy_only=False)
-            for kind in (SETTLED, OPEN):
-                of = wanted[at] == kind
-                a, x, y = at[of], lo[of], hi[of]
-                if not len(a):
-                    continue
-                d = _document(off, a)
-                if kind == SETTLED:
-                    ranges.append((ids[d], x - off[d], (y - x + 1).astype(np.uint8)))
-                    n += 20 * len(a)
-                else:
-                    held.append(Contexts([gram[a], ids[d], x - off[d], (y - x + 1).astype(np.uint8), (a - x).astype(np.uint8)], buf[_spread(x, y - x + length)], length))
-                    n += len(held[-1].data)
+            of = wanted[at]
+            a, x, y = at[of], lo[of], hi[of]
+            if not len(a):
+                continue
+            d = _document(off, a)
+            held.append(Contexts([gram[a], ids[d], x - off[d], (y - x + 1).astype(np.uint8), (a - x).astype(np.uint8)], buf[_spread(x, y - x + length)], length))
+            n += len(held[-1].data)
             if n >= enough:
-                yield given(held, ranges)
-                held, ranges, n = [], [], 0
+                yield given(held)
+                held, n = [], 0
         if n:
-            yield given(held, ranges)
+            yield given(held)
 
     return run
 
@@ -363,7 +349,7 @@ def remove_repeated_bytes(docs: DataFrame, length: int = 50) -> DataFrame:
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     known = texts.where(F.col("doc_id").isNotNull())
     dealt = known.repartition(width, "doc_id")
-    shared = known.mapInArrow(_anchors(shards, length), SHARDED).repartition(width, "shard").mapInArrow(_by_context(shards), SHARDED)
+    shared = known.mapInArrow(_anchors(shards, length), SHARDED).repartition(width, "shard").mapInArrow(_by_gram(shards), SHARDED)
     repeats = dealt.join(one_row_a_document(shared, width), "doc_id").mapInArrow(_context_blocks(shards, length), SHARDED).repartition(width, "shard").mapInArrow(_sorted_suffixes(length, shards), SHARDED)
     found = one_row_a_document(repeats, width)
     rest = texts.where(F.col("doc_id").isNull()).select("*", F.lit(None).cast("binary").alias("places"), F.lit(None).cast("binary").alias("extra"))

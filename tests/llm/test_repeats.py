@@ -7,6 +7,7 @@ import re
 import numpy as np
 import pytest
 
+from hashsample.llm.blocks import BYTE_CODE, PrefixHash, mix64
 from hashsample.llm.substrings import recompress, remove_repeated_passages
 from hashsample.llm.suffixes import equal_suffixes, remove_repeated_bytes, suffix_sort, valid_text
 
@@ -119,3 +120,23 @@ def test_valid_text():
     b = np.frombuffer("aéßz".encode(), np.uint8)
     assert valid_text(b, [2], [4]).decode() == "aéßz"
     assert valid_text(b, [1], [4]).decode() == "aßz"
+
+
+def test_bytes_of_colliding_contexts(spark):
+    """Two documents of 50 bytes around one gram, whose contexts differ but agree in the 32 bits that travel of their hash."""
+    r = np.random.default_rng(12)
+    pool = r.integers(97, 123, (1 << 18, 16)).astype(np.uint8)
+    least = pool[np.argmin(PrefixHash(BYTE_CODE[pool.ravel()]).fixed(16)[::16])]
+    texts = r.integers(97, 123, (1 << 19, 50)).astype(np.uint8)
+    texts[:, 17:33] = least
+    at = np.arange(len(texts)) * 50
+    mark = (PrefixHash(BYTE_CODE[texts.ravel()]).of(at, at + 50) ^ mix64(np.array([17], np.uint64))) & np.uint64(0xFFFFFFFF)
+    o = np.argsort(mark)
+    twins = np.flatnonzero(mark[o][1:] == mark[o][:-1])
+    assert len(twins)
+    rows = [(2 * k + j, texts[o[i + j]].tobytes().decode()) for k, i in enumerate(twins.tolist()) for j in (0, 1)]
+    rows += [(10_000 + i, t) for i, t in rows]
+    d = spark.createDataFrame(rows, "doc_id long, text string")
+    for parts in (1, 5):
+        got = {x.doc_id: bytes(x.kept).decode() for x in remove_repeated_bytes(d.repartition(parts)).collect()}
+        assert got == {i: t if i < 10_000 else "" for i, t in rows}
