@@ -58,6 +58,38 @@ def exact_topk(queries: DataFrame, items: DataFrame, k: int, block_rows: int = 5
     return out.where("not isnan(score)").withColumn("rank", F.row_number().over(w).cast("long")).where(F.col("rank") <= k)
 
 
+def exact_pairs(queries: DataFrame, items: DataFrame, least: float = -1.0, block_rows: int = 50_000, step: int = 1024) -> DataFrame:
+    """(query_id, item_id, score) of all pairs of at least this score, however many a query has."""
+    spark = items.sparkSession
+    blocks = max(1, -(-queries.count() // block_rows))
+    out = None
+    for b in range(blocks):
+        rows = queries.where(F.pmod(F.xxhash64("id"), F.lit(blocks)) == b).select("id", "vec").collect()
+        if not rows:
+            continue
+        shared = spark.sparkContext.broadcast((np.array([r.id for r in rows]), np.array([r.vec for r in rows], np.float64)))
+
+        def run(batches, shared=shared):
+            ids, q = shared.value
+            qn = np.linalg.norm(q, axis=1)
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                item, v = batch.column(0).to_numpy(zero_copy_only=False), batch.column(1).values.to_numpy(zero_copy_only=False).reshape(batch.num_rows, -1).astype(np.float64)
+                vn = np.linalg.norm(v, axis=1)
+                for i in range(0, len(ids), step):
+                    with np.errstate(invalid="ignore", divide="ignore"):
+                        s = np.round(q[i : i + step] @ v.T / (qn[i : i + step, None] * vn), 4) + 0.0
+                    a, x = np.nonzero(s >= least)  # a score that is no number is in no pair
+                    yield pa.record_batch([pa.array(ids[i + a]), pa.array(item[x]), pa.array(s[a, x])], names=["query_id", "item_id", "score"])
+
+        part = items.select("id", "vec").mapInArrow(run, "query_id long, item_id long, score double")
+        out = part if out is None else out.unionByName(part)
+    if out is None:
+        return queries.select(F.col("id").alias("query_id"), F.col("id").alias("item_id"), F.lit(0.0).alias("score")).limit(0)
+    return out
+
+
 def recall_at_k(found: DataFrame, truth: DataFrame) -> DataFrame:
     """One row: pairs in truth, and how many of them were found."""
     return truth.select("query_id", "item_id").join(found.select("query_id", "item_id", F.lit(1).alias("hit")), ["query_id", "item_id"], "left").agg(F.count("*").alias("relevant"), F.count("hit").alias("found"))

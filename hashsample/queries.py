@@ -304,7 +304,7 @@ def pr_mips(spark, sf):
 @query
 def pr_law_deciles(spark, sf):
     """Selected share by decile of exact similarity: the rate follows the law, not a cut."""
-    truth = search.exact_topk(w.planted(spark, sf).where("s = 0"), w.items(spark, sf), 1 << 20).select("query_id", "item_id", "score")
+    truth = search.exact_pairs(w.planted(spark, sf).where("s = 0"), w.items(spark, sf))
     tenth = F.least(F.lit(9), F.floor((F.col("score") + 1) * 5)).cast("long")
     got = QUERIES["pr_union"](spark, sf).withColumn("hit", F.lit(1))
     return truth.join(got, ["query_id", "item_id"], "left").groupBy(tenth.alias("tenth")).agg(F.count("*").alias("pairs"), F.count("hit").alias("selected"))
@@ -347,7 +347,7 @@ def nn_recall_by_tables(spark, sf):
 def nn_exact_pairs(spark, sf):
     """All pairs of like items, by a threshold on the exact scan."""
     i = w.items(spark, sf)
-    return search.exact_topk(i, i, 1 << 20).where("score >= 0.4 and query_id < item_id").select("query_id", "item_id", "score")
+    return search.exact_pairs(i, i, 0.4).where("query_id < item_id")
 
 
 # laws and costs

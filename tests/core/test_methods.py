@@ -282,3 +282,18 @@ def test_training_learns(spark):
         assert m[s].losses[-1] < m[s].losses[0] and m[s].rebuilds[0] == 3
         right = network.predict(m[s], x).where(F.col("label") == F.col("id") % 3).count()
         assert right > 200 and max(m[s].active_share) <= 1
+
+
+def test_pairs_have_no_cap(spark, sf):
+    """Pairs are selected by score: all of the exact scan, and no rank in the plans."""
+    from hashsample import queries as methods
+    from hashsample.operators import search
+
+    rows = [(i, [1.0, i / 100.0]) for i in range(300)] + [(300, [0.0, 0.0])]
+    d = spark.createDataFrame(rows, "id long, vec array<double>")
+    got = {(r.query_id, r.item_id) for r in search.exact_pairs(d, d, 0.9, block_rows=120, step=50).collect()}
+    v = np.array([x for _, x in rows[:-1]])
+    s = np.round(v @ v.T / np.outer(np.linalg.norm(v, axis=1), np.linalg.norm(v, axis=1)), 4)
+    assert got == set(zip(*(k.tolist() for k in np.nonzero(s >= 0.9))))
+    plan = methods.QUERIES["nn_exact_pairs"](spark, sf)._jdf.queryExecution().toString()
+    assert "Window" not in plan and "1048576" not in plan
