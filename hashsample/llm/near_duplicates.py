@@ -6,27 +6,25 @@ several independent trees then branches: at a node, hashing the path selects a
 few of the token positions, about 1/threshold of them and one at least, and a
 document goes to the child named by its token there. Similar sets agree on a
 token as often as they are similar, so some tree soon has them in one small
-node. A node that stays large on the last level is first taken in chunks that
-share its leaders, the members of least hash, to find most links cheaply.
-
-Small nodes compare all their token vectors, and pairs that agree in nearly as
-many as the threshold asks (by ``MARGIN``, over four standard errors) gather
-documents into clusters. So a document's full set travels once, to its cluster,
-and not to each of its nodes. In a cluster, all full sets are compared. One of
-more than 64 is compared in chunks that share leaders, and again by equal
-minwise tokens and pairs of them, so that copies by the thousand link through leaders and lesser
-groups inside it still meet. Last, where members of a node agree in enough
-tokens and are still in different components, their full sets are compared too.
-For this a large node is whole again: any two members of different components
-meet, as all but its greatest component meet everyone, in salted pairs of
-blocks. So chunks only save work, and no candidate pair of the trees is left out.
+node. A node of up to ``BIG`` members branches on inside the task that holds
+it; a larger one branches in Spark, so no task holds a hot node.
+
+Leaves compare token vectors, and pairs that agree in nearly as many as the
+threshold asks (by ``MARGIN``, over four standard errors) gather documents into
+clusters, so a document's text travels once, to its cluster, and not to each of
+its nodes. All full sets of a cluster are compared. A cluster of over ``CHUNK``
+members is first compared in chunks that share its leaders, the members of
+least hash, which links nearly all of a tight group. That only saves work:
+where members of one leaf still agree in enough tokens and are in different
+components, their full sets are compared too, in salted pairs of blocks if they
+are many. So no candidate pair of the trees is left out.
 
 Links are forests inside groups, never all pairs, and their components are
 found over all groups.
 
 Results are defined for every input: null or empty text has no set and links
 with nothing; a null doc_id links with nothing and stays; repeated rows get
-equal results; other columns are not read.
+equal results; other columns are not read; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -38,13 +36,14 @@ from pyspark.sql import functions as F
 
 from hashsample.session import shared_folder, shuffle_width
 
-from .blocks import U64, PrefixHash, Words, blocks, mix64, segments
-from .components import components
+from .blocks import U64, PrefixHash, Words, blocks, mix64, segments, utf8
+from .components import components, forest
 
 TOKENS = 64
-NODE, LEADERS, LEVELS = 64, 24, 3
+NODE, BIG, LEVELS = 64, 4096, 3
+CHUNK, CHUNK_SHINGLES, LEADERS = 256, 1 << 19, 16
 BLOCK, BLOCK_SHINGLES = 1024, 1 << 19
-MARGIN, REGROUPINGS = 0.2, ((0,), (1,), (2, 3), (4, 5))
+MARGIN = 0.2
 _SALTS = mix64(np.arange(1, TOKENS + 1, dtype=U64) * U64(0x9E3779B97F4A7C15)) | U64(1)
 
 
@@ -134,29 +133,6 @@ def _branches(threshold: float):
     return run
 
 
-SETS = "node long, rep long, hashes binary"
-_SETS = pa.schema([("node", pa.int64()), ("rep", pa.int64()), ("hashes", pa.binary())])
-
-
-def _sets_by_node(shingle: int):
-    def run(batches):
-        for buf, off, (ids, nodes) in blocks(batches, ["doc_id", "nodes"]):
-            sets, at = shingle_sets(buf, off, shingle)
-            rows, n = [], 0
-            for k, (rep, wanted) in enumerate(zip(ids.to_pylist(), nodes.to_pylist())):
-                hashes = sets[at[k] : at[k + 1]].tobytes()
-                for node in wanted:
-                    rows.append((node, rep, hashes))
-                    n += len(hashes)
-                    if n >= 16 << 20 or len(rows) == 4096:
-                        yield pa.record_batch([pa.array(c, t.type) for c, t in zip(zip(*rows), _SETS)], schema=_SETS)
-                        rows, n = [], 0
-            if rows:
-                yield pa.record_batch([pa.array(c, t.type) for c, t in zip(zip(*rows), _SETS)], schema=_SETS)
-
-    return run
-
-
 def linked(sets: list[np.ndarray], percent: int) -> np.ndarray:
     """Root (least row) of every one of some sets; sets link with 100 * intersection >= percent * union."""
     m = len(sets)
@@ -209,88 +185,156 @@ EDGES = "a long, b long"
 _EDGES = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
 
-def _by_group(roots):
-    """Rows (group, rep, bytes) come sorted by group; ``roots`` labels a group's members."""
-
-    def edges(rows):
-        seen = dict(rows)
-        if len(seen) < 2:
-            return []
-        reps = sorted(seen)
-        return [(reps[k], reps[x]) for k, x in enumerate(roots([seen[r] for r in reps]).tolist()) if k != x]
+def whole_groups(batches, most: int = 4096):
+    """Tables of whole groups of rows that come sorted by their first column, of about ``most`` rows and of one group at least."""
+    held, n = [], 0
+    for b in batches:
+        while b.num_rows:
+            key = b.column(0).to_numpy(zero_copy_only=False)
+            if held and n >= most:
+                same = int(np.searchsorted(key, held[-1].column(0)[-1].as_py(), "right"))
+                if same < b.num_rows:
+                    yield pa.Table.from_batches([*held, b.slice(0, same)]).combine_chunks()
+                    held, n, b = [], 0, b.slice(same)
+                    continue
+            some = b if n + b.num_rows <= most or n >= most else b.slice(0, most - n)
+            held.append(some)
+            n += some.num_rows
+            b = b.slice(some.num_rows)
+    if held:
+        yield pa.Table.from_batches(held).combine_chunks()
+
+
+def _groups(table: pa.Table):
+    """(column arrays, places where groups start, and the end) without repeated members of a group."""
+    columns = [table.column(k) for k in range(table.num_columns)]
+    key, rep = (c.to_numpy() for c in columns[:2])
+    o = np.lexsort((rep, key))
+    once = np.ones(len(o), bool)
+    once[1:] = (key[o][1:] != key[o][:-1]) | (rep[o][1:] != rep[o][:-1])
+    o = o[once]
+    return key[o], rep[o], [c.take(pa.array(o)) for c in columns[2:]], segments(key[o])
+
+
+def agreeing(tokens: np.ndarray, least: float) -> np.ndarray:
+    """Least row of the component of each row, where rows link that agree in a share of ``least`` tokens at least."""
+    m = len(tokens)
+    if m <= NODE:
+        return least_labels((tokens[:, None, :] == tokens[None, :, :]).mean(2) >= least)
+    root, open_, wanted = np.arange(m), np.arange(m), least * TOKENS
+    while len(open_):
+        first, todo, open_ = open_[0], open_[:1], open_[1:]
+        while len(todo) and len(open_):
+            # few at first: a member of a tight group finds nearly all others
+            step = max(1, min(64, (1 << 22) // (TOKENS * len(open_)))) if len(todo) > 1 else 1
+            now, todo = todo[:step], todo[step:]
+            hit = ((tokens[now][:, None, :] == tokens[open_][None, :, :]).sum(2) >= wanted).any(0)
+            root[open_[hit]] = first
+            todo, open_ = np.concatenate([todo, open_[hit]]), open_[~hit]
+    return root
+
+
+def leaves(node: int, tokens: np.ndarray, threshold: float, depth: int):
+    """Rows of the leaves of two members or more under a node of some depth; equal leaves once."""
+    todo, seen = [(np.array([node], np.int64).view(U64)[0], np.arange(len(tokens)), depth)], set()
+    while todo:
+        at, rows, depth = todo.pop()
+        if len(rows) <= NODE or depth >= LEVELS:
+            if (name := rows.tobytes()) not in seen:
+                seen.add(name)
+                yield rows
+            continue
+        row, child = _children(np.full(len(rows), at, U64), tokens[rows], threshold)
+        o = np.argsort(child, kind="stable")
+        cuts = segments(child[o])
+        todo += [(child[o[a]], np.sort(rows[row[o[a:b]]]), depth + 1) for a, b in zip(cuts[:-1], cuts[1:]) if b - a > 1]
+
+
+def _edges_of(found: list):
+    if found:
+        u, v = forest(*(np.concatenate(x) for x in zip(*found)))
+        yield pa.record_batch([pa.array(u, pa.int64()), pa.array(v, pa.int64())], schema=_EDGES)
+
+
+def _estimated(least: float, threshold: float):
+    """Rows (node, rep, depth, tokens) come sorted by node: links of members that seem similar."""
 
     def run(batches):
-        node, rows, out = None, [], []
-        for b in batches:
-            for n, rep, h in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
-                if n != node:
-                    out += edges(rows)
-                    node, rows = n, []
-                rows.append((rep, h))
-            if out:
-                yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], schema=_EDGES)
-                out = []
-        out += edges(rows)
-        if out:
-            yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], schema=_EDGES)
+        for table in whole_groups(batches):
+            node, rep, (depth, tokens), cuts = _groups(table)
+            depth, t, size, found = depth.to_numpy(), _tokens_of(tokens), np.diff(cuts), []
+            for n in range(2, 9):  # the many least nodes at once
+                at = cuts[:-1][size == n]
+                if len(at):
+                    for i, j in zip(*np.triu_indices(n, 1)):
+                        like = (t[at + i] == t[at + j]).mean(1) >= least
+                        found.append((rep[at[like] + i], rep[at[like] + j]))
+            for a, b in zip(cuts[:-1][size > 8].tolist(), cuts[1:][size > 8].tolist()):
+                for rows in leaves(node[a], t[a:b], threshold, int(depth[a])):
+                    root = agreeing(t[a:b][rows], least)
+                    found.append((rep[a:b][rows], rep[a:b][rows][root]))
+            yield from _edges_of(found)
 
     return run
 
 
-def _exact(percent: int):
-    return lambda members: linked([np.frombuffer(h, U64) for h in members], percent)
+def _exact(shingle: int, percent: int):
+    """Rows (node, rep, text) come sorted by node: links of members whose full sets are similar enough."""
 
+    def run(batches):
+        for table in whole_groups(batches, 1024):
+            _, rep, (text,), cuts = _groups(table)
+            found = []
+            for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+                if b - a > 1:
+                    sets, at = shingle_sets(*utf8(text.slice(a, b - a)), shingle)
+                    root = linked([sets[i:j] for i, j in zip(at[:-1], at[1:])], percent)
+                    found.append((rep[a:b], rep[a:b][root]))
+            yield from _edges_of(found)
 
-def _estimated(least: float):
-    def roots(members):
-        t = np.stack([np.frombuffer(h, np.uint32) for h in members])
-        return least_labels((t[:, None, :] == t[None, :, :]).mean(2) >= least)
-
-    return roots
+    return run
 
 
-def _apart(least: float):
-    """Rows (node, rep, tokens, component) come sorted by node: members that agree in enough tokens with one of another component."""
+def _apart(least: float, threshold: float):
+    """Rows (node, rep, depth, tokens, component) come sorted by node: (leaf, rep) of members that agree in enough tokens with one of another component."""
 
-    def members(rows):
-        if len({c for _, _, c in rows}) < 2:
-            return []
-        t = np.stack([np.frombuffer(h, np.uint32) for _, h, _ in rows])
-        c = np.array([c for _, _, c in rows])
-        by_place, meets = np.ascontiguousarray(t.T), np.zeros(len(t), bool)
+    def meeting(t, c):
+        meets = np.zeros(len(t), bool)
+        if (c == c[0]).all():
+            return meets
+        by_place = np.ascontiguousarray(t.T)
         for i in range(0, len(t), 256):
             agree = np.zeros((len(t[i : i + 256]), len(t)), np.uint8)
             for own, all_ in zip(by_place[:, i : i + 256], by_place):
                 agree += own[:, None] == all_[None, :]
             meets[i : i + 256] = ((agree >= least * TOKENS) & (c[i : i + 256, None] != c[None, :])).any(1)
-        return [rows[k][0] for k in np.flatnonzero(meets)]
+        return meets
 
     def run(batches):
-        node, rows, out = None, [], []
-        for b in batches:
-            for n, *row in zip(*(b.column(k).to_pylist() for k in range(4))):
-                if n != node:
-                    out += [(node, r) for r in members(rows)]
-                    node, rows = n, []
-                rows.append(row)
-            if out:
-                yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], schema=_MEMBERS)
-                out = []
-        out += [(node, r) for r in members(rows)]
-        if out:
-            yield pa.record_batch([pa.array(c, pa.int64()) for c in zip(*out)], schema=_MEMBERS)
+        for table in whole_groups(batches):
+            node, rep, (depth, tokens, component), cuts = _groups(table)
+            depth, t, c = depth.to_numpy(), _tokens_of(tokens), component.to_numpy()
+            for a, b in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+                for rows in leaves(node[a], t[a:b], threshold, int(depth[a])):
+                    met = rows[meeting(t[a:b][rows], c[a:b][rows])]
+                    if len(met):
+                        name = mix64(rep[a:b][rows].view(U64)).sum(dtype=U64)
+                        yield pa.record_batch([pa.array(np.full(len(met), name, U64).view(np.int64)), pa.array(rep[a:b][met])], schema=_MEMBERS)
 
     return run
 
 
-def _chunked(hot: DataFrame) -> DataFrame:
-    """(node, rep) of chunks of large groups (node, rep, n), which share their members of least hash."""
-    by_hash = Window.partitionBy("node").orderBy(F.xxhash64("rep"), "rep")
-    lead = hot.withColumn("place", F.row_number().over(by_hash)).where(F.col("place") <= LEADERS)
-    chunks = F.ceil(F.col("n") / (NODE - LEADERS) * 1.5).cast("long")
-    chunk = lambda c: F.xxhash64("node", c)
-    parts = hot.join(lead.select("node", "rep"), ["node", "rep"], "left_anti").select(chunk(F.pmod(F.xxhash64("rep", F.lit(7)), chunks)).alias("node"), "rep")
-    shared = lead.select("node", "rep", F.explode(F.sequence(F.lit(0).cast("long"), chunks - 1)).alias("c")).select(chunk(F.col("c")).alias("node"), "rep")
+def _in_chunks(groups: DataFrame) -> DataFrame:
+    """(node, rep) of chunks of large groups (node, rep, n, size), which share their members of least hash."""
+    by_hash = F.struct(F.xxhash64("rep").alias("h"), F.col("rep").alias("rep"))
+    # least members without sorting a group: salted, so that no task ranks a hot one
+    salted = Window.partitionBy("node", "salt").orderBy("h")
+    first = groups.select("node", "n", "size", by_hash.alias("h"), F.pmod(F.xxhash64("rep", F.lit(5)), F.ceil(F.col("n") / BIG)).alias("salt"))
+    some = first.withColumn("place", F.row_number().over(salted)).where(F.col("place") <= LEADERS)
+    lead = some.withColumn("place", F.row_number().over(Window.partitionBy("node").orderBy("h"))).where(F.col("place") <= LEADERS).select("node", F.col("h.rep").alias("rep"), "n", "size")
+    chunks = F.least(F.greatest(F.ceil(F.col("n") / (CHUNK - LEADERS)), F.ceil(F.col("size") / CHUNK_SHINGLES)), F.ceil(F.col("n") / LEADERS)).cast("long")
+    parts = groups.select(F.xxhash64("node", F.pmod(F.xxhash64("rep", F.lit(7)), chunks)).alias("node"), "rep")
+    shared = lead.select("node", "rep", F.explode(F.sequence(F.lit(0).cast("long"), chunks - 1)).alias("c")).select(F.xxhash64("node", "c").alias("node"), "rep")
     return parts.unionByName(shared)
 
 
@@ -302,55 +346,33 @@ def _paired(groups: DataFrame) -> DataFrame:
     """
     kinds = groups.groupBy("node", "component").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("size"))
     great = kinds.groupBy("node").agg(F.max_by("component", F.struct("n", "component")).alias("great"), F.sum("n").alias("n"), F.sum("size").alias("size"), F.max("n").alias("most"), F.max_by("size", F.struct("n", "component")).alias("most_size"))
-    parts = lambda n, size: F.greatest(F.ceil(n / BLOCK), F.ceil(size / BLOCK_SHINGLES)).cast("long")
+    parts = lambda n, size: F.least(F.greatest(F.ceil(n / BLOCK), F.ceil(size / BLOCK_SHINGLES), F.lit(1)), n).cast("long")
     great = great.where("n > most").select("node", "great", parts(F.col("n"), F.col("size")).alias("whole"), parts(F.col("n") - F.col("most"), F.col("size") - F.col("most_size")).alias("rest"))
     g = groups.join(great, "node")
     place = lambda salt, of: F.pmod(F.xxhash64("rep", F.lit(salt)), F.col(of))
     up_to = lambda of: F.explode(F.sequence(F.lit(0).cast("long"), F.col(of) - 1))
     of_whole = g.select("node", "rep", "component", up_to("rest").alias("i"), place(11, "whole").alias("j"))
     of_rest = g.where("component <> great").select("node", "rep", "component", place(12, "rest").alias("i"), up_to("whole").alias("j"))
-    return of_whole.unionByName(of_rest).select(F.xxhash64("node", "i", "j").alias("node"), "rep", "component").distinct()
+    return of_whole.unionByName(of_rest).select(F.xxhash64("node", "i", "j").alias("node"), "rep", "component")
 
 
-def candidate_nodes(reps: DataFrame, threshold: float, trees: int) -> tuple[DataFrame, DataFrame]:
-    """(node, rep) twice: nodes of 2 to 64 members in which to compare sets, and whole nodes that stay larger."""
-    level = reps.mapInArrow(_roots(trees, threshold), MEMBERS).checkpoint()
-    found = []
+def candidate_nodes(reps: DataFrame, threshold: float, trees: int) -> tuple[DataFrame, DataFrame | None]:
+    """(node, rep, depth) of nodes of 2 to ``BIG`` members, equal ones once, and of those still larger on the last level (None where there are none)."""
+    level = reps.select("rep", "tokens").mapInArrow(_roots(trees, threshold), MEMBERS).checkpoint()
+    fit, large = None, None
     for depth in range(1, LEVELS + 1):
-        sizes = level.groupBy("node").agg(F.count("*").alias("n"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("who"))
+        sizes = level.groupBy("node").agg(F.count("*").alias("n"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("who")).where("n > 1")
         # trees often make the same node: once is enough
-        once = sizes.where(F.col("n").between(2, NODE)).groupBy("n", "who").agg(F.min("node").alias("node")).select("node")
-        found.append(level.join(once, "node", "left_semi"))
-        large = sizes.where(F.col("n") > NODE).select("node", "n")
+        once = sizes.groupBy("n", "who").agg(F.min("node").alias("node")).select("node", "n")
+        found = level.join(once, "node").withColumn("depth", F.lit(depth)).checkpoint()
+        some = found.where(F.col("n") <= BIG).select("node", "rep", "depth")
+        fit = some if fit is None else fit.unionByName(some)
+        large = found.where(F.col("n") > BIG)
+        if large.isEmpty():
+            return fit, None
         if depth < LEVELS:
-            level = level.join(large, "node", "left_semi").join(reps, "rep").select("rep", "tokens", "node").mapInArrow(_branches(threshold), MEMBERS).checkpoint()
-    small = found[0]
-    for f in found[1:]:
-        small = small.unionByName(f)
-    once = sizes.where(F.col("n") > NODE).groupBy("n", "who").agg(F.min("node").alias("node"))
-    return small, level.join(once.select("node", "n"), "node").select("node", "rep", "n")
-
-
-def _fitted(sets: DataFrame) -> DataFrame:
-    """Chunks follow hashes, so that some are larger than a group may be: those split by place, which loses no member."""
-    place = Window.partitionBy("node").orderBy("rep")
-    return sets.withColumn("part", F.floor((F.row_number().over(place) - 1) / NODE)).select(F.when(F.col("part") == 0, F.col("node")).otherwise(F.xxhash64("node", "part")).alias("node"), "rep")
-
-
-def _token(k: int):
-    return F.hex(F.substring(F.col("tokens"), 4 * k + 1, 4))
-
-
-def clusters(nodes: DataFrame, reps: DataFrame, least: float, width: int) -> DataFrame:
-    """(node, rep): groups of at most about 64 in which to compare full sets."""
-    held = nodes.join(reps, "rep").select("node", "rep", "tokens")
-    near = components(held.repartition(width, "node").sortWithinPartitions("node").mapInArrow(_by_group(_estimated(least)), EDGES))
-    member = near.select(F.col("component").alias("node"), F.col("id").alias("rep"))
-    sized = member.join(member.groupBy("node").agg(F.count("*").alias("n")), "node").checkpoint()
-    hot = sized.where(F.col("n") > NODE)
-    again = hot.join(reps, "rep").select("node", "rep", F.explode(F.array(*[F.struct(F.lit(k).alias("k"), F.concat(*[_token(p) for p in ps]).alias("t")) for k, ps in enumerate(REGROUPINGS)])).alias("x"))
-    regrouped = again.select(F.xxhash64("node", "x.k", "x.t").alias("node"), "rep")
-    return sized.where(F.col("n") <= NODE).select("node", "rep").unionByName(_chunked(hot)).unionByName(regrouped)
+            level = large.select("node", "rep").join(reps, "rep").select("rep", "tokens", "node").mapInArrow(_branches(threshold), MEMBERS).checkpoint()
+    return fit, large.select("node", "rep", "n")
 
 
 FILTER_BITS = 1 << 23  # a bitmap of 1 MB whatever the input
@@ -382,35 +404,51 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, trees:
     spark = docs.sparkSession
     shared_folder(spark)
     width, threshold = shuffle_width(spark), percent / 100
+    least = threshold - MARGIN
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     features = texts.mapInArrow(_features(shingle), FEATURES).checkpoint()
     whole = features.where("n_shingles > 0 and doc_id is not null")
-    classes = whole.groupBy("n_shingles", "h1", "h2").agg(F.min("doc_id").alias("rep"))
-    found_reps = whole.join(classes, ["n_shingles", "h1", "h2"]).where("doc_id = rep").dropDuplicates(["rep"])
-    reps, sizes = found_reps.select("rep", "tokens"), found_reps.select("rep", "n_shingles")
-    small, large = candidate_nodes(reps, threshold, trees)
-    small, large = small.distinct().checkpoint(), large.distinct().checkpoint()
-    nodes = small.unionByName(_fitted(_chunked(large).distinct()))
+    reps = whole.groupBy("n_shingles", "h1", "h2").agg(F.min("doc_id").alias("rep"), F.first("tokens").alias("tokens")).checkpoint()
+    sizes = reps.select("rep", "n_shingles")
+    by_node = lambda rows: rows.repartition(width, "node").sortWithinPartitions("node")
 
     def verified(groups: DataFrame) -> DataFrame:
-        asked = groups.groupBy("rep").agg(F.collect_list("node").alias("nodes")).checkpoint()
-        some = mostly_in(texts, asked)
-        sets = some.join(asked, some.doc_id == asked.rep).select("doc_id", "text", "nodes").mapInArrow(_sets_by_node(shingle), SETS)
-        return sets.repartition(width, "node").sortWithinPartitions("node").mapInArrow(_by_group(_exact(percent)), EDGES)
-
-    edges = verified(_fitted(clusters(nodes, reps, threshold - MARGIN, width).distinct())).checkpoint()
+        groups = groups.distinct().checkpoint()
+        some = mostly_in(texts, groups)
+        held = some.join(groups, some.doc_id == groups.rep).select("node", "rep", "text")
+        return by_node(held).mapInArrow(_exact(shingle, percent), EDGES).checkpoint()
+
+    fit, large = candidate_nodes(reps, threshold, trees)
+    # a node too large for a task is taken in chunks here, and in pairs of blocks below
+    nodes = fit if large is None else fit.unionByName(_in_chunks(large.withColumn("size", F.lit(0))).withColumn("depth", F.lit(LEVELS)))
+    held = nodes.join(reps.select("rep", "tokens"), "rep").select("node", "rep", "depth", "tokens")
+    near = components(by_node(held).mapInArrow(_estimated(least, threshold), EDGES)).select(F.col("component").alias("node"), F.col("id").alias("rep"))
+    member = near.join(sizes, "rep").checkpoint()
+    sized = member.groupBy("node").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("size"))
+    hot = sized.where((F.col("n") > CHUNK) | ((F.col("n") > 2) & (F.col("size") > CHUNK_SHINGLES))).checkpoint()
+    unsettled = large is not None or not hot.isEmpty()
+    groups = member.select("node", "rep")
+    if unsettled:
+        in_hot = member.join(hot, "node").checkpoint()
+        groups = member.join(hot, "node", "left_anti").select("node", "rep").unionByName(_in_chunks(in_hot))
+    edges = verified(groups)
     found = components(edges)
-    known = lambda groups: groups.join(found, F.col("rep") == F.col("id"), "left").select("node", "rep", F.coalesce("component", "rep").alias("component"))
-    paired = _paired(known(large).withColumn("n_shingles", F.lit(0)))
-    held = known(small).unionByName(paired).join(reps, "rep").select("node", "rep", "tokens", "component")
-    apart = held.repartition(width, "node").sortWithinPartitions("node").mapInArrow(_apart(threshold - MARGIN), MEMBERS).checkpoint()
-    if not apart.isEmpty():
-        # nodes overlap much: those with a common member are compared as one
-        group = components(apart.join(apart.groupBy("node").agg(F.min("rep").alias("a")), "node").select("a", F.col("rep").alias("b")))
-        group = group.select(F.col("component").alias("node"), F.col("id").alias("rep"))
-        edges = edges.unionByName(verified(_paired(known(group).join(sizes, "rep")).select("node", "rep")))
-        found = components(edges)
-    named = classes.join(found, classes.rep == found.id, "left").select("n_shingles", "h1", "h2", F.coalesce("component", "rep").alias("component"))
+    if unsettled:
+        known = lambda rows: rows.join(found, F.col("rep") == F.col("id"), "left").withColumn("component", F.coalesce("component", "rep")).drop("id")
+        mixed = lambda rows: rows.groupBy("node").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x < y").select("node")
+        asked = known(fit.join(in_hot.select("rep"), "rep", "left_semi"))
+        asked = asked.join(mixed(asked), "node", "left_semi")
+        if large is not None:
+            # every member of such a node, whatever its cluster
+            asked = asked.unionByName(_paired(known(large.select("node", "rep").withColumn("n_shingles", F.lit(0)))).withColumn("depth", F.lit(LEVELS)).select(*asked.columns))
+        held = asked.join(reps.select("rep", "tokens"), "rep").select("node", "rep", "depth", "tokens", "component")
+        apart = by_node(held).mapInArrow(_apart(least, threshold), MEMBERS).distinct().checkpoint()
+        if not apart.isEmpty():
+            # leaves overlap much: those with a common member are compared as one
+            group = components(apart.join(apart.groupBy("node").agg(F.min("rep").alias("a")), "node").select("a", F.col("rep").alias("b")))
+            group = group.select(F.col("component").alias("node"), F.col("id").alias("rep"))
+            found = components(edges.unionByName(verified(_paired(known(group).join(sizes, "rep")).select("node", "rep"))))
+    named = reps.select("n_shingles", "h1", "h2", "rep").join(found, F.col("rep") == F.col("id"), "left").select("n_shingles", "h1", "h2", F.coalesce("component", "rep").alias("component"))
     out = features.select("doc_id", "n_shingles", "h1", "h2").join(named, ["n_shingles", "h1", "h2"], "left")
     out = out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id")).alias("component_id"))
     return out.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)))

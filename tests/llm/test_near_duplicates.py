@@ -124,3 +124,46 @@ def test_linked_many():
         if name == before:
             break
     assert linked(sets, 70).tolist() == name
+
+
+def boilerplate():
+    """Twins at a similarity of 0.88 among texts that share so much that all others are just under 0.8."""
+    r = random.Random(5)
+    base, rows = [f"b{i}" for i in range(446)], []
+    for i in range(300):
+        own = [f"o{i}x{k}" for k in range(56)]
+        rows.append((2 * i, " ".join(base + own)))
+        for k in r.sample(range(0, 56), 10):
+            own[k] = f"t{i}x{k}"
+        rows.append((2 * i + 1, " ".join(base + own)))
+    return rows
+
+
+def test_twins_in_boilerplate(spark):
+    rows = boilerplate()
+    want = brute(rows, 3, 85)
+    assert sum(c != i for i, (_, c) in want.items()) == 300
+    got = near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 3, 85).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == want
+
+
+def test_hot_nodes(spark, monkeypatch):
+    """Nodes that no task may hold branch in Spark, and the last ones are compared in pairs of blocks."""
+    import hashsample.llm.near_duplicates as m
+
+    monkeypatch.setattr(m, "BIG", 100)
+    monkeypatch.setattr(m, "BLOCK", 60)
+    rows = boilerplate() + [(i + 10_000, t) for i, t in corpus()[:200] if i]
+    got = near_duplicates(spark.createDataFrame(rows, "doc_id long, text string"), 3, 85).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in got} == brute(rows, 3, 85)
+
+
+def test_agreeing():
+    r = np.random.default_rng(4)
+    from hashsample.llm.near_duplicates import agreeing, least_labels
+
+    for m in (5, 200):
+        t = r.integers(0, 3, (m, 64)).astype(np.uint32)
+        t[m // 2 :] = t[r.integers(0, m // 2, m - m // 2)]
+        t[m // 2 :, :9] += 5
+        assert agreeing(t, 0.8).tolist() == least_labels((t[:, None, :] == t[None, :, :]).mean(2) >= 0.8).tolist()
