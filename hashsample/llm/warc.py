@@ -50,6 +50,11 @@ def record_name(kind: str, key: str) -> str:
     return f"<urn:uuid:{uuid.uuid5(_NAMES, f'{kind}/{key}')}>"
 
 
+def _fresh_name(file: str, at: int) -> str:
+    """Of the record in a deduplicated archive, from its place in the first one."""
+    return record_name("fresh", f"{os.path.basename(file)}/{at}")
+
+
 def one_line(text: str) -> str:
     return "".join(c if c.isprintable() else f"%{ord(c):02X}" for c in text)
 
@@ -204,7 +209,7 @@ def _rewritten(folder: str):
         raw = out = None
         file, n, done = None, 0, []
         for b in batches:
-            for source, at, length, page, size, sha, url, kind, original, refers in zip(*(b.column(k).to_pylist() for k in range(10))):
+            for source, at, length, page, size, sha, url, kind, original, original_at, refers in zip(*(b.column(k).to_pylist() for k in range(11))):
                 if source != file:
                     if out is not None:
                         raw.close()
@@ -212,13 +217,13 @@ def _rewritten(folder: str):
                     file, n = source, 0
                     raw, out = open(source, "rb"), Archive(folder, os.path.basename(source))
                 key = "" if page is None else str(page)
-                common = [("WARC-Record-ID", record_name("fresh", f"{os.path.basename(source)}/{at}")), ("X-Page-ID", key), ("WARC-Date", DATE), ("WARC-Target-URI", url), ("WARC-Payload-Digest", f"sha1:{sha}")]
+                common = [("WARC-Record-ID", _fresh_name(source, at)), ("X-Page-ID", key), ("WARC-Date", DATE), ("WARC-Target-URI", url), ("WARC-Payload-Digest", f"sha1:{sha}")]
                 if kind == "response":
                     raw.seek(at)
                     _, block = parse(zlib.decompress(raw.read(length), 31))
                     out.add(record([("WARC-Type", "response"), *common, ("Content-Type", "application/http; msgtype=response")], block))
                 else:
-                    more = [("WARC-Profile", PROFILE), ("WARC-Refers-To", original), ("X-Payload-Length", str(size))]
+                    more = [("WARC-Profile", PROFILE), ("WARC-Refers-To", _fresh_name(original, original_at)), ("X-Payload-Length", str(size))]
                     if refers is not None:
                         more.append(("X-Refers-To-Page-ID", str(refers)))
                     out.add(record([("WARC-Type", "revisit"), *common, *more, ("Content-Type", "message/http")], b"HTTP/1.1 200 OK\r\n\r\n"))
@@ -258,8 +263,7 @@ def deduplicated_archives(pages: DataFrame, folder: str | None = None, least_byt
     first = write_archives(pages, f"{folder}/first")
     headers = read_archives(first).checkpoint()
     found = resolve_revisits(headers, least_bytes)
-    fresh = F.udf(lambda f, at: None if f is None else record_name("fresh", f"{os.path.basename(f)}/{at}"))
-    plan = found.withColumn("original", F.when(F.col("kind") == "revisit", fresh("original_file", "original_at"))).select("file", "at", "length", "page_id", "payload_bytes", "payload_digest", "uri", "kind", "original", "original_page")
+    plan = found.select("file", "at", "length", "page_id", "payload_bytes", "payload_digest", "uri", "kind", "original_file", "original_at", "original_page")
     second = plan.repartition(shuffle_width(spark), "file").sortWithinPartitions("file", "at").mapInArrow(_rewritten(f"{local_path(folder)}/deduplicated"), WRITTEN).checkpoint()
     shutil.rmtree(f"{local_path(folder)}/first", ignore_errors=True)
     return read_archives(second)
