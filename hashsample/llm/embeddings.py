@@ -1,38 +1,44 @@
 """Embedding near-duplicates over navigable small-world graphs, one hierarchy a shard.
 
-Equal vectors (all bits) become one with a count. The rest are dealt by hash to
+Equal vectors (all bits) become one with a count. They are dealt by hash to
 shards of bounded size. A shard's task builds a hierarchy of nested random
 layers, each a proximity graph, top down and in batches: a vector finds its
 neighbours with a beam search from where the layer above leads, keeps diverse
-ones, and is linked back. Every vector then queries every shard. The beam
-widens until an audit passes, in which noisy copies of sampled members, at the
-threshold cosine, must find their members; a query whose whole beam lies above
-the threshold searches again with a wider one, and the whole shard beyond a
-limit, so no group is cut. Pairs count only if their cosine in double precision
-reaches the threshold.
-
-Tasks report counts and forests of links, not all pairs of a group. Results are
-defined for every input: a vector that is null, zero, or holds a null or
-non-finite component links with nothing; vectors of different lengths link with
-nothing of another length; a null vec_id links with nothing; repeated ids count
-as one vector if equal; other columns are not read.
+ones, and is linked back. The beam widens until an audit passes, in which noisy
+copies of sampled members, at the threshold cosine, must find their members. The
+hierarchy goes to the shared folder. Every task then maps every shard's in turn
+and asks it for its own vectors, so vectors are not shuffled once a shard. A query whose
+whole beam lies above the threshold is compared with the whole shard by blocked
+products, so no group is cut. Pairs count only if their cosine in double precision reaches the threshold.
+
+Tasks keep counts and forests of links, never pairs of more than one step.
+Results are defined for every input: a vector that is null, zero, or holds a null
+or non-finite component links with nothing; vectors of different lengths link
+with nothing of another length; a null vec_id links with nothing; a repeated id
+counts once among equal vectors, and unequal vectors of one id are vectors of
+their own; other columns are not read; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from hashsample.session import shared_folder
+from hashsample.session import shared_folder, shuffle_width
 
 from .blocks import U64, mix64
 from .components import components
+from .language_model import save
+from .warc import local_path
 
 SHARD_ROWS, LEAST_SHARDS = 200_000, 8
 DEGREE, BEAM, WIDEST, RATIO = 16, 32, 1024, 16
 BATCH = 256
+QUERIES, PAIRS = 50_000, 1 << 21  # queries that a task holds, pairs that a step compares
 
 
 class Layer:
@@ -173,6 +179,11 @@ class SmallWorld:
     def search(self, queries: np.ndarray, beam: int):
         return beam_search(self.vectors, self.layers[-1].near, queries, self._entries(queries, self.layers[:-1]), beam, len(self.vectors))
 
+    def whole(self, beam: int) -> bool:
+        """Whether blocked products of the whole shard cost less than a search with a widened beam."""
+        n = len(self.vectors)
+        return beam >= min(n, WIDEST) or (beam > BEAM and n <= 64 * beam)
+
     def audited_beam(self, threshold: float, wanted: float, sample: int = 256, seed: int = 5) -> tuple[int, float]:
         """(beam, recall): the least beam, doubling, at which noisy copies find their members; the whole shard at worst."""
         r = np.random.default_rng(seed)
@@ -184,7 +195,7 @@ class SmallWorld:
         noise /= np.maximum(np.linalg.norm(noise, axis=1, keepdims=True), 1e-12)
         probe = threshold * v + np.float32(np.sqrt(1 - threshold**2)) * noise
         beam, recall = BEAM, 1.0
-        while beam < min(n, WIDEST):
+        while not self.whole(beam):
             ids, _ = self.search(probe, beam)
             recall = float((ids == at[:, None]).any(1).mean())
             if recall >= wanted:
@@ -192,28 +203,34 @@ class SmallWorld:
             beam *= 2
         return max(beam, 1), 1.0
 
-    def within(self, queries: np.ndarray, threshold: float, beam: int):
-        """(query, member) pairs of at least about the threshold."""
-        todo, out_q, out_m = np.arange(len(queries)), [], []
-        n, low = len(self.vectors), np.float32(threshold - 1e-5)
+    def matches(self, queries: np.ndarray, threshold: float, beam: int):
+        """(query, member) pairs of at least about the threshold, in steps; (queries, None) for those to compare with the whole shard."""
+        todo, n, low = np.arange(len(queries)), len(self.vectors), np.float32(threshold - 1e-5)
         while len(todo):
-            whole = beam >= min(n, WIDEST)
-            step = max(1, min(BATCH, (32 << 20) // (4 * n if whole else max(n, 64 * beam))))
+            if self.whole(beam):
+                step = max(1, PAIRS // n)
+                yield from ((todo[i : i + step], None) for i in range(0, len(todo), step))
+                return
+            step = max(1, min(BATCH, (8 << 20) // max(n, 64 * beam)))
             again = []
             for i in range(0, len(todo), step):
                 rows = todo[i : i + step]
-                if whole:
-                    r, m = np.nonzero(queries[rows] @ self.vectors.T >= low)
-                    out_q.append(rows[r]), out_m.append(m)
-                    continue
                 ids, sims = self.search(queries[rows], beam)
                 full = sims[:, -1] >= low
                 again.append(rows[full])
                 r, c = np.nonzero((sims >= low) & ~full[:, None] & (ids >= 0))
-                out_q.append(rows[r]), out_m.append(ids[r, c])
-            todo = np.concatenate(again) if again else todo[:0]
-            beam *= 4
-        return (np.concatenate(out_q), np.concatenate(out_m)) if out_q else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+                yield rows[r], ids[r, c]
+            todo, beam = np.concatenate(again), WIDEST  # blocked products of a shard cost no more than a wider search
+
+    def within(self, queries: np.ndarray, threshold: float, beam: int):
+        """(query, member) pairs of at least about the threshold."""
+        out = []
+        for q, m in self.matches(queries, threshold, beam):
+            if m is None:
+                r, m = np.nonzero(queries[q] @ self.vectors.T >= np.float32(threshold - 1e-5))
+                q = q[r]
+            out.append((q, m))
+        return tuple(np.concatenate(x) for x in zip(*out)) if out else (np.zeros(0, np.int64), np.zeros(0, np.int64))
 
 
 VECTORS = "vec_id long, d int, code long, code2 long, vec binary"
@@ -234,104 +251,148 @@ def _clean(batches):
         yield pa.record_batch([b.column(0).cast(pa.int64()), pa.array([0 if x is None else len(x) for x in vec], pa.int32()), pa.array(h[0], pa.int64()), pa.array(h[1], pa.int64()), pa.array([None if x is None else x.tobytes() for x in vec], pa.binary())], schema=_VECTORS)
 
 
+class Links:
+    """Least labels of linked nodes: members first, then queries."""
+
+    def __init__(self, n: int):
+        self.root = np.arange(n)
+
+    def join(self, a: np.ndarray, b: np.ndarray) -> None:
+        while True:
+            p, q = self.root[a], self.root[b]
+            apart = p != q
+            if not apart.any():
+                return
+            a, b, p, q = a[apart], b[apart], p[apart], q[apart]
+            np.minimum.at(self.root, np.maximum(p, q), np.minimum(p, q))
+            while not ((up := self.root[self.root]) == self.root).all():
+                self.root = up
+
+
 FOUND = "a long, b long, n long"
 _FOUND = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("n", pa.int64())])
+BUILT = "name string, d int, layers int, beam int, recall double"
+_BUILT = pa.schema([("name", pa.string()), ("d", pa.int32()), ("layers", pa.int32()), ("beam", pa.int32()), ("recall", pa.float64())])
 
 
-def _sharded(threshold: float, wanted: float):
-    """A partition's rows are sorted by (shard, d, own first): members, then all queries."""
-
-    def answers(world, members, queries):
-        ids, counts, unit, raw, norm = members
-        q_ids, q_vec = queries
-        q_norm = np.sqrt((q_vec * q_vec).sum(1))
-        q, m = world.within((q_vec / q_norm[:, None]).astype(np.float32), threshold, world.beam)
-        dot = np.empty(len(q))
-        for i in range(0, len(q), 1 << 15):
-            s = slice(i, i + (1 << 15))
-            dot[s] = (q_vec[q[s]] * raw[m[s]]).sum(1) / (q_norm[q[s]] * norm[m[s]])
-        ok = (dot >= threshold) & (q_ids[q] != ids[m])
-        q, m = q[ok], m[ok]
-        out = []
-        if len(q):
-            total = np.bincount(q, counts[m], len(q_ids))
-            hit = np.flatnonzero(total)
-            out.append((q_ids[hit], np.full(len(hit), -1), total[hit].astype(np.int64)))
-            # a forest of these links, by least label over this block
-            nodes, ends = np.unique(np.concatenate([q_ids[q], ids[m]]), return_inverse=True)
-            x, y = ends[: len(q)], ends[len(q) :]
-            root = np.arange(len(nodes))
-            while True:
-                low = root.copy()
-                np.minimum.at(low, x, root[y])
-                np.minimum.at(low, y, root[x])
-                low = np.minimum(low, low[low])
-                if (low == root).all():
-                    break
-                root = low
-            own = np.flatnonzero(root != np.arange(len(nodes)))
-            out.append((nodes[own], nodes[root[own]], np.zeros(len(own), np.int64)))
-        return [pa.record_batch([pa.array(x, pa.int64()) for x in o], schema=_FOUND) for o in out]
+def _built(folder: str, threshold: float, wanted: float):
+    """Rows come sorted by (shard, d, place): hierarchies of whole shards in the shared folder, and a row about each."""
+
+    def written(place, own):
+        raw = np.frombuffer(b"".join(v for _, _, v in own)).reshape(len(own), -1)
+        norm = np.sqrt((raw * raw).sum(1))
+        world = SmallWorld((raw / norm[:, None]).astype(np.float32))
+        beam, recall = world.audited_beam(threshold, wanted)
+        name = f"{place[0]}-{place[1]}"
+        arrays = {"node": np.array([i for i, _, _ in own]), "count": np.array([c for _, c, _ in own], np.float64), "raw": raw, "norm": norm, "unit": world.vectors} | {f"near-{k}": x.near for k, x in enumerate(world.layers)}
+        for kind, array in arrays.items():
+            save(folder, f"{name}-{kind}", array)
+        return pa.record_batch([pa.array([name]), pa.array([place[1]], pa.int32()), pa.array([len(world.layers)], pa.int32()), pa.array([beam], pa.int32()), pa.array([recall])], schema=_BUILT)
 
     def run(batches):
-        place, own, world, members, block = None, [], None, None, []
-
-        def ready():
-            nonlocal world, members
-            raw = np.frombuffer(b"".join(v for _, _, v in own)).reshape(len(own), -1)
-            norm = np.sqrt((raw * raw).sum(1))
-            unit = (raw / norm[:, None]).astype(np.float32)
-            members = np.array([i for i, _, _ in own]), np.array([c for _, c, _ in own], np.float64), unit, raw, norm
-            world = SmallWorld(unit)
-            world.beam, world.recall = world.audited_beam(threshold, wanted)
-            own.clear()
-
-        def asked():
-            if not block or (world is None and not own):
-                block.clear()
-                return []
-            if world is None:
-                ready()
-            q = np.array([i for i, _ in block]), np.frombuffer(b"".join(v for _, v in block)).reshape(len(block), -1)
-            block.clear()
-            return answers(world, members, q)
+        place, own = None, []
+        for b in batches:
+            for shard, d, node, n, vec in zip(*(b.column(k).to_pylist() for k in range(5))):
+                if (shard, d) != place and own:
+                    yield written(place, own)
+                    own = []
+                place = shard, d
+                own.append((node, n, vec))
+        if own:
+            yield written(place, own)
 
+    return run
+
+
+class Opened(SmallWorld):
+    """A hierarchy of the shared folder, mapped."""
+
+    def __init__(self, folder: str, name: str, layers: int, beam: int):
+        of = lambda kind: np.load(f"{folder}/{name}-{kind}.npy", mmap_mode="r")
+        self.node, self.count, self.raw, self.norm, self.vectors, self.beam, self.layers = of("node"), np.asarray(of("count")), of("raw"), np.asarray(of("norm")), of("unit"), beam, []
+        for k in range(layers):
+            layer = Layer(0, 0)
+            layer.near = of(f"near-{k}")
+            self.layers.append(layer)
+
+
+def _asked(folder: str, shards: list, threshold: float):
+    """A task's vectors ask every shard: (node, -1, linked vectors) and forests of links."""
+
+    def linked(world: Opened, node, vec, norm, total):
+        n = len(world.node)
+        by_node = np.argsort(world.node)
+        own = np.minimum(np.searchsorted(world.node, node, sorter=by_node), n - 1)
+        own = np.where(world.node[by_node[own]] == node, by_node[own], -1)
+        links = Links(n + len(node))
+        has = np.flatnonzero(own >= 0)
+        links.join(own[has], n + has)
+        unit = (vec / norm[:, None]).astype(np.float32)
+        for q, m in world.matches(unit, threshold, world.beam):
+            if m is None:
+                hit = (vec[q] @ world.raw.T) / (norm[q, None] * world.norm) >= threshold
+                mine = own[q] >= 0
+                hit[np.flatnonzero(mine), own[q][mine]] = False
+                total[q] += hit @ world.count
+                # the first one of each, then those that are not yet of one tree
+                some = np.flatnonzero(hit.any(1))
+                links.join(n + q[some], hit[some].argmax(1))
+                r, m = np.nonzero(hit & (links.root[:n] != links.root[n + q, None]))
+                links.join(n + q[r], m)
+                continue
+            dot = np.empty(len(q))
+            for i in range(0, len(q), 1 << 15):
+                x, y = q[i : i + (1 << 15)], m[i : i + (1 << 15)]
+                dot[i : i + (1 << 15)] = (vec[x] * world.raw[y]).sum(1) / (norm[x] * world.norm[y])
+            ok = (dot >= threshold) & (own[q] != m)
+            q, m = q[ok], m[ok]
+            total += np.bincount(q, world.count[m], len(total))
+            links.join(n + q, m)
+        names = np.concatenate([world.node, node])
+        far = names[links.root]
+        some = np.flatnonzero(far != names)
+        return names[some], far[some]
+
+    def run(batches):
+        held: dict[int, list] = {}
         for b in batches:
-            for shard, d, is_query, vec_id, n, vec in zip(*(b.column(k).to_pylist() for k in range(6))):
-                if (shard, d) != place:
-                    yield from asked()
-                    place, world, members = (shard, d), None, None
-                    own.clear()
-                if is_query:
-                    block.append((vec_id, vec))
-                    if len(block) >= 4096:
-                        yield from asked()
-                else:
-                    own.append((vec_id, n, vec))
-        yield from asked()
+            for d, node, vec in zip(*(b.column(k).to_pylist() for k in range(3))):
+                held.setdefault(d, []).append((node, vec))
+        for d, rows in held.items():
+            node = np.array([i for i, _ in rows])
+            vec = np.frombuffer(b"".join(v for _, v in rows)).reshape(len(rows), -1)
+            norm, total = np.sqrt((vec * vec).sum(1)), np.zeros(len(rows))
+            for name, of, layers, beam in shards:
+                if of == d:
+                    x, y = linked(Opened(folder, name, layers, beam), node, vec, norm, total)
+                    for i in range(0, len(x), 100_000):
+                        k = len(x[i : i + 100_000])
+                        yield pa.record_batch([pa.array(x[i : i + k]), pa.array(y[i : i + k]), pa.array([None] * k, pa.int64())], schema=_FOUND)
+            yield pa.record_batch([pa.array(node), pa.array([None] * len(node), pa.int64()), pa.array(total.astype(np.int64))], schema=_FOUND)
 
     return run
 
 
 def embedding_duplicates(vectors: DataFrame, threshold: float = 0.9, wanted_recall: float = 0.98, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """Per vector: vec_id, n_links, component_id (least vec_id reachable over links), kept."""
-    shared_folder(vectors.sparkSession)
+    spark = vectors.sparkSession
+    folder = f"{local_path(shared_folder(spark))}/graphs-{uuid.uuid4().hex}"
     clean = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("embedding")).mapInArrow(_clean, VECTORS).checkpoint()
     usable = clean.where("vec is not null and vec_id is not null")
     classes = usable.groupBy("d", "code", "code2").agg(F.min("vec_id").alias("rep"), F.countDistinct("vec_id").alias("n"), F.min("vec").alias("vec"))
-    reps = classes.select("rep", "n", "d", "vec").checkpoint()
-    shards = max(LEAST_SHARDS, -(-reps.count() // shard_rows))
-    random = F.xxhash64("rep", F.lit(42))
-    columns = lambda shard, q: [shard.alias("shard"), "d", F.lit(q).alias("q"), "rep", "n", "vec", random.alias("place")]
-    own = reps.select(*columns(F.pmod(F.xxhash64("rep"), F.lit(shards)), False))
-    asks = reps.select(*columns(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(shards - 1).cast("long"))), True))
-    found = own.unionByName(asks).repartition(2 * shards, "shard", "d").sortWithinPartitions("shard", "d", "q", "place").select("shard", "d", "q", "rep", "n", "vec").mapInArrow(_sharded(threshold, wanted_recall), FOUND).checkpoint()
-    links = found.where("b = -1").groupBy("a").agg(F.sum("n").alias("n"))
-    named = components(found.where("b <> -1").select("a", "b"))
-    per_class = (
-        classes.select("d", "code", "code2", "rep", F.col("n").alias("copies"))
-        .join(links, F.col("rep") == F.col("a"), "left").join(named, F.col("rep") == F.col("id"), "left")
-        .select("d", "code", "code2", (F.col("copies") - 1 + F.coalesce("n", F.lit(0))).cast("long").alias("n_links"), F.coalesce("component", "rep").alias("component"))
-    )
+    classes = classes.withColumn("node", F.xxhash64("code", "code2", "d")).checkpoint()
+    rows = classes.count()
+    shards = max(LEAST_SHARDS, -(-rows // shard_rows))
+    own = classes.select(F.pmod("node", F.lit(shards)).cast("int").alias("shard"), "d", "node", "n", "vec")
+    built = own.repartitionByRange(min(shards, 4096), "shard", "d").sortWithinPartitions("shard", "d", "node").mapInArrow(_built(folder, threshold, wanted_recall), BUILT)
+    # one row a shard
+    built = [(r.name, r.d, r.layers, r.beam) for r in built.checkpoint().collect()]
+    tasks = max(shuffle_width(spark), -(-rows // QUERIES))
+    found = classes.select("d", "node", "vec").repartition(tasks, "node").mapInArrow(_asked(folder, built, threshold), FOUND).checkpoint()
+    links = found.where("b is null").select(F.col("a").alias("asked"), F.col("n").alias("links"))
+    member = components(found.where("b is not null").select("a", "b"))
+    named = classes.select("d", "code", "code2", "rep", "node", F.col("n").alias("copies")).join(member, F.col("node") == F.col("id"), "left").withColumn("component", F.coalesce("component", "node"))
+    least = named.groupBy(F.col("component").alias("of")).agg(F.min("rep").alias("least"))
+    per_class = named.join(least, F.col("component") == F.col("of")).join(links, F.col("node") == F.col("asked"), "left").select("d", "code", "code2", (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).cast("long").alias("n_links"), "least")
     out = clean.select("vec_id", "d", F.when(F.col("vec_id").isNotNull(), F.col("code")).alias("code"), "code2").join(per_class, ["d", "code", "code2"], "left")
-    return out.select("vec_id", F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"), F.coalesce("component", "vec_id").alias("component_id")).withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))
+    return out.select("vec_id", F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"), F.coalesce("least", "vec_id").alias("component_id")).withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)))

@@ -53,3 +53,34 @@ def test_against_all_pairs(spark):
 
 def test_empty(spark):
     assert embedding_duplicates(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
+
+
+def test_one_tight_cone(spark):
+    """Thousands of vectors that all link: counted exactly, without a list of pairs."""
+    r = np.random.default_rng(5)
+    v = near(r, np.repeat(unit(r.standard_normal((1, 64))), 6000, 0), 0.99)
+    d = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id long, embedding array<double>")
+    got = embedding_duplicates(d).collect()
+    c = unit(v) @ unit(v).T
+    np.fill_diagonal(c, 0)
+    want = (c >= 0.9).sum(1)
+    assert {x.vec_id: x.n_links for x in got} == dict(enumerate(want.tolist()))
+    assert {x.component_id for x in got} == {0}
+
+
+def test_one_id_with_two_vectors(spark):
+    a, b, c = [1.0] + [0.0] * 7, [0.0, 1.0] + [0.0] * 6, [0.99, 0.05] + [0.0] * 6
+    d = spark.createDataFrame([(1, a), (1, b), (2, c), (3, b)], "vec_id long, embedding array<double>")
+    got = sorted((x.vec_id, x.n_links, x.component_id) for x in embedding_duplicates(d).collect())
+    assert got == [(1, 1, 1), (1, 1, 1), (2, 1, 1), (3, 1, 1)]
+
+
+def test_recall_on_given_vectors(spark, sf):
+    d = spark.read.parquet(f"{sf}/embeddings.parquet")
+    got = {x.vec_id: x.n_links for x in embedding_duplicates(d).collect()}
+    rows = d.collect()
+    v = unit(np.array([x.embedding for x in rows], float))
+    c = v @ v.T
+    np.fill_diagonal(c, 0)
+    want = {x.vec_id: int(n) for x, n in zip(rows, (c >= 0.9).sum(1))}
+    assert all(got[i] <= want[i] for i in want) and sum(got.values()) >= 0.98 * sum(want.values())
