@@ -17,6 +17,7 @@ not read.
 
 from __future__ import annotations
 
+import functools
 import html
 import re
 import zlib
@@ -36,7 +37,6 @@ PART = re.compile(r"[A-Za-z]+")
 
 PATHS, WORDS = 1024, 512
 PATH_DIM, WORD_DIM, FIGURES, HIDDEN_DIM = 16, 6, 6, 16
-NEAR, TOP = 24, 8  # ancestors whose names are read: the nearest and the topmost
 END = {k: re.compile(rf"</{k}\s*(?:>|\Z)|</{k}[\s/][^>]*(?:>|\Z)|\Z", re.I) for k in RAW}
 
 
@@ -44,6 +44,11 @@ def _bucket(text: str, size: int) -> int:
     return zlib.crc32(text.encode("utf-8", "surrogatepass")) % size
 
 
+@functools.lru_cache(1 << 16)
+def _word(text: str) -> int:
+    return _bucket(text, WORDS)
+
+
 class Block:
     __slots__ = ("path", "text", "linked", "tag")
 
@@ -57,7 +62,7 @@ def _names(tag: str, attributes: str, cache: dict) -> tuple[int, ...]:
         names = [f"t:{tag}"]
         for m in NAMED.finditer(attributes):
             value = m[2] or m[3] or m[4] or ""
-            names += [f"n:{p.lower()}" for p in PART.findall(value)[:12]]
+            names += [f"n:{p.lower()}" for p in PART.findall(value)]
         if len(cache) > 20_000:
             cache.clear()
         cache[key] = tuple(_bucket(n, PATHS) for n in names)
@@ -68,6 +73,7 @@ def leaf_blocks(page: str, cache: dict | None = None) -> list[Block]:
     """Leaf blocks in page order; text inside has its references decoded and its white space made single."""
     cache = {} if cache is None else cache
     stack: list[tuple[str, tuple[int, ...]]] = []
+    path: dict[int, int] = {}  # names of all open tags, each once however deep they nest
     out: list[Block] = []
     parts: list[str] = []
     linked = hidden = 0
@@ -79,14 +85,21 @@ def leaf_blocks(page: str, cache: dict | None = None) -> list[Block]:
             text = " ".join(html.unescape("".join(parts)).split())
             parts.clear()
             if text:
-                some = stack if len(stack) <= NEAR + TOP else stack[:TOP] + stack[-NEAR:]
-                path = [n for _, names in some for n in names]
-                out.append(Block(path, text, min(1.0, linked / max(1, len(text))), stack[-1][0] if stack else ""))
+                out.append(Block(list(path), text, min(1.0, linked / max(1, len(text))), stack[-1][0] if stack else ""))
         linked = 0
 
+    def push(tag, names):
+        stack.append((tag, names))
+        for n in names:
+            path[n] = path.get(n, 0) + 1
+
     def pop():
         nonlocal hidden, in_link
-        tag, _ = stack.pop()
+        tag, names = stack.pop()
+        for n in names:
+            path[n] -= 1
+            if not path[n]:
+                del path[n]
         hidden -= tag in HIDDEN
         in_link -= tag == "a"
 
@@ -129,7 +142,7 @@ def leaf_blocks(page: str, cache: dict | None = None) -> list[Block]:
             continue
         if tag in INLINE:
             if not m[3].endswith("/"):
-                stack.append((tag, _names(tag, m[3], cache)))
+                push(tag, _names(tag, m[3], cache))
                 in_link += tag == "a"
             continue
         close_block()
@@ -138,7 +151,7 @@ def leaf_blocks(page: str, cache: dict | None = None) -> list[Block]:
         if tag == "body":
             while any(t == "head" for t, _ in stack):
                 pop()
-        stack.append((tag, _names(tag, m[3], cache)))
+        push(tag, _names(tag, m[3], cache))
         hidden += tag in HIDDEN
         if tag in RAW:
             end = END[tag].search(page, at)
@@ -152,10 +165,10 @@ def encode(blocks: list[Block]):
     """Per block: bag of path buckets, bag of word buckets, figures."""
     paths, words, figures = [], [], np.zeros((len(blocks), FIGURES), np.float32)
     for k, b in enumerate(blocks):
-        w = b.text.split(" ", 40)[:40]
+        w = b.text.split(" ")
         paths.append(b.path or [_bucket("t:", PATHS)])
-        words.append([_bucket(x, WORDS) for x in dict.fromkeys(x.lower().strip(".,:;!?()") for x in w)])
-        count = b.text.count(" ") + 1
+        words.append([_word(x) if len(x) < 64 else _bucket(x, WORDS) for x in {x.strip(".,:;!?()") for x in b.text.lower().split(" ")}])
+        count = len(w)
         figures[k] = np.log1p(count) / 4, b.linked, float(b.text[-1] in ".!?…。"), min(1.0, b.text.count(",") / count * 5), np.log1p(len(b.text) / count) / 3, np.log1p(k) / 5
     return paths, words, figures
 
@@ -312,7 +325,7 @@ def invented_page(r: np.random.Generator) -> tuple[str, list[bool]]:
                 labels.append(False)
                 out.append("<br>")
             else:
-                block(pick("p", "p", "div", "h3", "h4"), r.integers(1, 30), False, cue=cue)
+                block(pick("p", "p", "div", "h3", "h4"), r.integers(1, 30) if r.random() < 0.9 else r.integers(30, 160), False, cue=cue)
         out.append(f"</{tag}>")
 
     def form():
@@ -326,7 +339,7 @@ def invented_page(r: np.random.Generator) -> tuple[str, list[bool]]:
         out.append(f"<{tag}{name('comments', 'comment-list', 'responses', 'discussion', 'reader-comments', 'replies')}>")
         for _ in range(r.integers(1, 6)):
             out.append(f"<div{name('comment', 'reply', 'response')}>")
-            block(pick("p", "p", "div"), r.integers(2, 60), False, cue=("thanks", "agree"))
+            block(pick("p", "p", "div"), r.integers(2, 60) if r.random() < 0.9 else r.integers(60, 160), False, cue=("thanks", "agree"))
             out.append("</div>")
         out.append(f"</{tag}>")
 
@@ -378,10 +391,12 @@ def invented_page(r: np.random.Generator) -> tuple[str, list[bool]]:
 
     if r.random() < 0.02:
         return text(r.integers(1, 200)), [True]
+    deep = r.integers(1, 60) if r.random() < 0.15 else 0
+    out.append("".join(f"<div{name(word(), word(), 'page', 'wrapper')}>" for _ in range(deep)))
     for p, part in ((0.4, lambda: edge("header", ("header", "masthead", "top"))), (0.75, menu), (0.5, aside), (0.15, form), (1, article), (0.35, comments), (0.35, aside), (0.1, form), (0.15, menu), (0.8, lambda: edge("footer", ("footer", "bottom", "copyright", "legal")))):
         if r.random() < p:
             part()
-    return "<!DOCTYPE html><html><head><title>x</title></head><body>" + "".join(out) + "</body></html>", labels
+    return "<!DOCTYPE html><html><head><title>x</title></head><body>" + "".join(out) + "</div>" * deep + "</body></html>", labels
 
 
 def train(pages: int = 1600, epochs: int = 5, batch: int = 40, seed: int = 11, rate: float = 0.01) -> Weights:

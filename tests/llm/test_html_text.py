@@ -79,3 +79,25 @@ def test_given_pages(spark, sf):
     got = extract_main_text(pages).collect()
     want = {i: " ".join(texts(m[0])) if (m := re.search(r"<article>.*?</article>", h, re.S)) else "" for i, h in source.items()}
     assert sum(r.text == want[r.page_id] for r in got) >= 0.98 * len(got)
+
+
+def test_nothing_is_cut():
+    """A cue after many words, a telling ancestor among many, and a name after many others all count."""
+    late = " ".join(f"w{i}" for i in range(300)) + " advertisement"
+    a, b = (encode(leaf_blocks(f"<p>{t}</p>"))[1][0] for t in (late, late.rsplit(" ", 1)[0]))
+    assert len(a) == 301 and len(b) == 300
+    wrap = "".join(f'<div class="{"x" * i}">' for i in range(1, 40))
+    inner = "".join(f'<div class="{"y" * i}">' for i in range(1, 40))
+    told = encode(leaf_blocks(wrap + '<div class="comments">' + inner + "text"))[0][0]
+    plain = encode(leaf_blocks(wrap + "<div>" + inner + "text"))[0][0]
+    assert len(set(told) - set(plain)) == 1
+    many = " ".join("z" * i for i in range(1, 30))
+    assert len(set(encode(leaf_blocks(f'<div class="{many} sidebar">t'))[0][0]) - set(encode(leaf_blocks(f'<div class="{many}">t'))[0][0])) == 1
+
+
+def test_deep_pages():
+    """Menus, adverts and comments under sixty wrappers are still told from the article."""
+    article = "".join(f"<p>The {n} paragraph of the story has some words, and then it ends.</p>" for n in ("first", "second", "third", "fourth"))
+    page = "<body>" + '<div class="wrapper">' * 60 + '<nav><ul><li><a href="/">Home</a></li><li><a href="/n">News</a></li></ul></nav><article><h1>The headline</h1>' + article + '</article><div class="comments">' + "<div>" * 30 + "<p>I agree with you.</p>" + "</div>" * 31 + "<footer>All rights reserved</footer>"
+    want = " ".join(["The headline", *(f"The {n} paragraph of the story has some words, and then it ends." for n in ("first", "second", "third", "fourth"))])
+    assert main_texts([page], trained()) == [want]
