@@ -48,7 +48,8 @@ def test_targets_and_words(spark, rows):
     for x in got:
         assert x.target == pytest.approx(want[x.source]) and x.source_size == sizes[x.source] and 0 <= x.taken <= 3 * x["size"]
         taken[x.source] = taken.get(x.source, 0) + x.taken
-    assert all(abs(taken[s] - want[s]) < 1 for s in want)
+    # the budget is spent to the word: what rounding leaves goes to the next in service
+    assert sum(taken.values()) == sum(sizes.values()) and all(-1 < taken[s] - want[s] < len(want) for s in want)
     assert any(want[s] == 3 * sizes[s] > 0 for s in want)
     order = [x.finish for x in in_service_order(schedule(d)).collect()]
     assert order == sorted(order) and sum(x.words for x in in_service_order(schedule(d)).collect()) == sum(taken.values())
