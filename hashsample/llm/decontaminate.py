@@ -8,7 +8,9 @@ of at least a window (10 words, or the whole of a shorter item) hit the document
 words that they cover.
 
 The benchmark is the small side: it goes to the workers in blocks of a checked
-size, one pass over the training text for each block.
+size, which all search the one suffix array of a block of training text. Blocks
+are broadcast up to ``BROADCAST`` bytes in all; beyond, workers read them from
+the shared folder, one at a time.
 
 Results are defined for every input: null and empty texts have no words; an item
 without words matches nothing; a null item_id reads as the empty string; equal
@@ -18,12 +20,19 @@ not read.
 
 from __future__ import annotations
 
+import os
+import pickle
+import uuid
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from hashsample.session import shared_folder
+
 from .blocks import NOT_WORD, U64, PrefixHash, Words, cut, merged, segments, utf8
+from .warc import local_path
 
 SHIFT = U64(32)
 LOW = U64(0xFFFFFFFF)
@@ -98,14 +107,14 @@ class TestSuffixes:
         keep = np.flatnonzero(left >= need)
         self.item, self.need, self.left, self.start = doc[keep], need[keep], left[keep], keep
         code = np.append(w.code | U64(1), np.zeros(1, U64))
-        self.short = code >> SHIFT
-        self.full = PrefixHash(code).of(keep, keep + self.need)
+        self.short, self.prefix = code >> SHIFT, PrefixHash(code)
+        self.full = self.prefix.of(keep, keep + self.need)
 
 
 def search(array: Suffixes, tests: TestSuffixes):
     """(test, place, longest): a place for every occurrence of a window, and per test the longest match in words."""
     t = np.arange(len(tests.start))
-    longest = np.zeros(len(t), np.int64)
+    longest, at_longest = np.zeros(len(t), np.int64), np.zeros(len(t), np.int64)
     first = tests.short[tests.start]
     two = tests.need >= 2
     second = tests.short[np.minimum(tests.start + 1, len(tests.short) - 1)]
@@ -122,7 +131,7 @@ def search(array: Suffixes, tests: TestSuffixes):
             n = high[done] - low[done]
             places = array.order[np.repeat(low[done] - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())]
             found_test.append(np.repeat(t[done], n)), found_place.append(places)
-        longest[t[depth == d]] = d
+        longest[t[depth == d]], at_longest[t[depth == d]] = d, array.order[low[depth == d]]
         more = (depth > d) | (tests.left[t] > d)
         t, low, high, depth = t[more], low[more], high[more], depth[more]
         at = np.flatnonzero(depth == d)
@@ -134,43 +143,72 @@ def search(array: Suffixes, tests: TestSuffixes):
         d += 1
     test = np.concatenate(found_test) if found_test else np.zeros(0, np.int64)
     place = np.concatenate(found_place) if found_place else np.zeros(0, np.int64)
-    if len(test):  # by all 64 bits of every word
-        ok = PrefixHash(array.code).of(place, place + tests.need[test]) == tests.full[test]
-        test, place = test[ok], place[ok]
-    return test, place, longest
-
-
-def hits(buf: np.ndarray, off: np.ndarray, tests: TestSuffixes):
-    """Per document of a block: number of words, merged hit ranges, item ids, longest match."""
+    # by all 64 bits of every word
+    prefix = PrefixHash(array.code)
+    ok = prefix.of(place, place + tests.need[test]) == tests.full[test]
+    look = np.flatnonzero(longest)
+    while len(look):
+        differs = prefix.of(at_longest[look], at_longest[look] + longest[look]) != tests.prefix.of(tests.start[look], tests.start[look] + longest[look])
+        look = look[differs]
+        longest[look] -= 1
+        look = look[longest[look] > 0]
+    return test[ok], place[ok], longest
+
+
+def hits(buf: np.ndarray, off: np.ndarray, parts):
+    """Per document of a block: number of words, merged hit ranges, item ids, longest match, by all parts of the benchmark."""
     words = Words(buf, off, NOT_WORD, lower=True)
     out = [[int(n), [], [], set(), 0] for n in words.count]
-    if not len(words.code) or not len(tests.start):
-        return out
-    array = Suffixes(words)
-    test, place, longest = search(array, tests)
-    doc = array.doc[place]
-    o = np.argsort(doc, kind="stable")
-    test, place, doc = test[o], place[o], doc[o]
-    cuts = segments(doc)
-    for a, b in zip(cuts[:-1], cuts[1:]):
-        if b > a:
-            k = int(doc[a])
-            p = place[a:b] - array.first[k]
-            s, e = merged(p, p + tests.need[test[a:b]])
-            out[k][1:5] = s.tolist(), e.tolist(), {tests.ids[i] for i in np.unique(tests.item[test[a:b]])}, int(longest[test[a:b]].max())
+    array = None
+    for tests in parts:
+        if not len(words.code) or not len(tests.start):
+            continue
+        array = array or Suffixes(words)
+        test, place, longest = search(array, tests)
+        doc = array.doc[place]
+        o = np.argsort(doc, kind="stable")
+        test, place, doc = test[o], place[o], doc[o]
+        cuts = segments(doc)
+        for a, b in zip(cuts[:-1], cuts[1:]):
+            if b > a:
+                k = int(doc[a])
+                p = place[a:b] - array.first[k]
+                s, e = merged(np.concatenate([out[k][1], p]).astype(np.int64), np.concatenate([out[k][2], p + tests.need[test[a:b]]]).astype(np.int64))
+                out[k][1:5] = s.tolist(), e.tolist(), out[k][3] | {tests.ids[i] for i in np.unique(tests.item[test[a:b]])}, max(out[k][4], int(longest[test[a:b]].max()))
     return out
 
 
+BROADCAST = 64 << 20
+
+
+class OnDisk:
+    """A block of the benchmark in the shared folder, read when it is used."""
+
+    def __init__(self, path: str, tests: TestSuffixes):
+        self.path = path
+        with open(path, "wb") as f:
+            pickle.dump(tests, f)
+
+    @property
+    def value(self) -> TestSuffixes:
+        with open(self.path, "rb") as f:
+            return pickle.load(f)  # noqa: S301 - written by this job
+
+
 def benchmark_blocks(benchmark: DataFrame, window: int, block_bytes: int) -> list:
-    """Broadcast blocks of the benchmark, each of about ``block_bytes`` at most."""
+    """Blocks of the benchmark, each of about ``block_bytes`` at most, broadcast or in files."""
     spark = benchmark.sparkSession
     items = benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("")).alias("item_id"), F.col("text").cast("string").alias("text"))
     size = items.agg(F.sum(F.octet_length("text") + 16)).first()[0] or 0
     n = max(1, -(-size // block_bytes))
+    folder = f"{local_path(shared_folder(spark))}/benchmark-{uuid.uuid4().hex}"
     out = []
     for k in range(n):
         some = (items if n == 1 else items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == k)).collect()
-        out.append(spark.sparkContext.broadcast(TestSuffixes([r.item_id for r in some], [r.text for r in some], window)))
+        tests = TestSuffixes([r.item_id for r in some], [r.text for r in some], window)
+        if size > BROADCAST:
+            os.makedirs(folder, exist_ok=True)
+        out.append(spark.sparkContext.broadcast(tests) if size <= BROADCAST else OnDisk(f"{folder}/{k}", tests))
     return out
 
 
@@ -179,10 +217,10 @@ _OUT = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("starts", pa
 BLOCK = 4 << 20
 
 
-def _batch_hits(column, tests):
+def _batch_hits(column, shared):
     buf, off = utf8(column)
     for i, j in cut(off, BLOCK):
-        yield from hits(buf[off[i] : off[j]], off[i : j + 1] - off[i], tests)
+        yield from hits(buf[off[i] : off[j]], off[i : j + 1] - off[i], (b.value for b in shared))
 
 
 def find_matches(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_bytes: int = 8 << 20) -> DataFrame:
@@ -191,15 +229,7 @@ def find_matches(docs: DataFrame, benchmark: DataFrame, window: int = 10, block_
 
     def run(batches):
         for batch in batches:
-            total = None
-            for b in shared:
-                part = list(_batch_hits(batch.column(1), b.value))
-                if total is None:
-                    total = part
-                    continue
-                for x, y in zip(total, part):
-                    s, e = merged(np.array(x[1] + y[1], np.int64), np.array(x[2] + y[2], np.int64))
-                    x[1:5] = s.tolist(), e.tolist(), x[3] | y[3], max(x[4], y[4])
+            total = list(_batch_hits(batch.column(1), shared))
             cols = list(zip(*total)) if total else [[]] * 5
             yield pa.record_batch([batch.column(0), pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.list_(pa.int32())), pa.array(cols[2], pa.list_(pa.int32())), pa.array([sorted(x) for x in cols[3]], pa.list_(pa.string())), pa.array(cols[4], pa.int32())], schema=_OUT)
 
@@ -213,9 +243,6 @@ def without_contaminated(docs: DataFrame, benchmark: DataFrame, window: int = 10
 
     def run(batches):
         for batch in batches:
-            clean = np.ones(batch.num_rows, bool)
-            for b in shared:
-                clean &= np.array([not x[1] for x in _batch_hits(batch.column(text), b.value)], bool)
-            yield batch.filter(pa.array(clean))
+            yield batch.filter(pa.array([not x[1] for x in _batch_hits(batch.column(text), shared)], pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
