@@ -3,11 +3,17 @@
 from __future__ import annotations
 
 import math
+from dataclasses import dataclass
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.draws import grid, u60
+from ..functions.vectors import to_long
+from .base import meta_hash, packed_codes, rows_of
 
 
 def permutation_bins(spark: SparkSession, d: int, width: int, codes: int, seed: int, mode: str = "shared_perm") -> DataFrame:
@@ -34,21 +40,142 @@ def every_bin(filled: DataFrame, codes: int) -> DataFrame:
     return ids.join(filled, ["id", "h"], "left")
 
 
-def densify_probe(filled: DataFrame, codes: int, seed: int, most: int = 16) -> DataFrame:
-    """Empty bins copy the first full one along a seeded sequence of bins, or else the next one clockwise."""
-    spark = filled.sparkSession
-    path = grid(spark, codes, most, ("h", "a")).select("h", (F.col("a") + 1).alias("a"), (u60(seed, F.col("h"), F.col("a") + 1) % codes).alias("target"))
-    full = every_bin(filled, codes)
-    empty = full.where("val is null").select("id", "h")
-    hit = empty.join(F.broadcast(path), "h").join(filled.select("id", F.col("h").alias("target"), "val"), ["id", "target"]).groupBy("id", "h").agg(F.min_by("val", "a").alias("found"))
-    turned = densify_rotate(filled, codes, None).select("id", "h", F.col("val").alias("next"))
-    return full.join(hit, ["id", "h"], "left").join(turned, ["id", "h"], "left").select("id", "h", F.coalesce("val", "found", "next").alias("val"))
+def bins_of(filled: DataFrame) -> DataFrame:
+    """(id, bins): the full bins of each id in one row; there are at most as many as codes."""
+    return filled.groupBy("id").agg(F.collect_list(F.struct(F.col("h").cast("long").alias("h"), F.col("val").cast("long").alias("val"))).alias("bins"))
+
+
+def _matrix(bins: pa.Array, codes: int) -> tuple[np.ndarray, np.ndarray]:
+    """(rows, codes) values, and which bins are full."""
+    row = np.repeat(np.arange(len(bins)), pc.list_value_length(bins).to_numpy(zero_copy_only=False))
+    h, val = (x.to_numpy(zero_copy_only=False) for x in bins.flatten().flatten())
+    out, full = np.zeros((len(bins), codes), np.int64), np.zeros((len(bins), codes), bool)
+    out[row, h], full[row, h] = val, True
+    return out, full
+
+
+def _rotated(values: np.ndarray, full: np.ndarray, step: int) -> np.ndarray:
+    codes = values.shape[1]
+    at = np.where(full, np.arange(codes), 4 * codes)
+    ahead = np.minimum.accumulate(np.concatenate([at, at + codes], 1)[:, ::-1], 1)[:, ::-1][:, :codes]
+    return np.take_along_axis(values, ahead % codes, 1) + (ahead - np.arange(codes)) * step
+
+
+def _probed(values: np.ndarray, full: np.ndarray, path: np.ndarray) -> np.ndarray:
+    out, open_ = np.where(full, values, _rotated(values, full, 0)), ~full
+    for target in path.T:
+        hit = open_ & full[:, target]
+        out = np.where(hit, values[:, target], out)
+        open_ &= ~hit
+    return out
+
+
+def probe_path(spark: SparkSession, codes: int, seed: int, most: int = 16) -> np.ndarray:
+    """(codes, most): the bins that an empty bin asks in turn; its size depends on the family alone."""
+    rows = grid(spark, codes, most, ("h", "a")).select("h", "a", (u60(seed, F.col("h"), F.col("a") + 1) % codes).alias("target")).collect()
+    path = np.zeros((codes, most), np.int64)
+    for r in rows:
+        path[r.h, r.a] = r.target
+    return path
+
+
+def _filler(spark: SparkSession, codes: int, scheme: str, reach: int | None, seed: int):
+    if scheme == "probe":
+        path = spark.sparkContext.broadcast(probe_path(spark, codes, seed))
+        return lambda values, full: _probed(values, full, path.value)
+    step = 0 if reach is None else reach + 1
+    return lambda values, full: _rotated(values, full, step)
+
+
+def densified(filled: DataFrame, codes: int, scheme: str = "rotate", reach: int | None = None, seed: int = 23) -> DataFrame:
+    """(id, h, val) of every bin of ids that have a full one.
+
+    rotate: an empty bin takes the next full one's value clockwise, plus
+    distance * (reach + 1) so that borrowed codes differ; ``reach`` None borrows
+    the bare value. probe: it copies the first full one along a seeded sequence
+    of bins, or else the next one clockwise.
+    """
+    fill = _filler(filled.sparkSession, codes, scheme, reach, seed)
+
+    def run(batches):
+        for b in batches:
+            if b.num_rows:
+                out = fill(*_matrix(b.column(1), codes))
+                yield pa.record_batch([pa.array(np.repeat(b.column(0).to_numpy(zero_copy_only=False), codes)), pa.array(np.tile(np.arange(codes), len(out))), pa.array(out.ravel())], names=["id", "h", "val"])
+
+    return bins_of(filled).mapInArrow(run, "id long, h long, val long")
+
+
+def densified_codes(filled: DataFrame, K: int, L: int, radix: int, scheme: str = "rotate", reach: int | None = None, seed: int = 23) -> DataFrame:
+    """(id, table_id, code) of densified bins, without another exchange where 62 bits hold a code."""
+    if radix**K >= 1 << 62:
+        return meta_hash(densified(filled, K * L, scheme, reach, seed), K, radix)
+    fill, powers = _filler(filled.sparkSession, K * L, scheme, reach, seed), radix ** np.arange(K, dtype=np.int64)
+
+    def run(batches):
+        for b in batches:
+            if b.num_rows:
+                yield packed_codes(b.column(0), fill(*_matrix(b.column(1), K * L)).reshape(-1, L, K), powers)
+
+    return bins_of(filled).mapInArrow(run, "id long, table_id long, code long")
+
+
+def densify_probe(filled: DataFrame, codes: int, seed: int) -> DataFrame:
+    return densified(filled, codes, "probe", None, seed)
 
 
 def densify_rotate(filled: DataFrame, codes: int, reach: int | None) -> DataFrame:
-    """Empty bins take the next full bin's value clockwise, plus distance * (reach + 1) so that borrowed codes differ; ``reach`` None borrows the bare value."""
-    twice = every_bin(filled, codes).select("id", "val", F.explode(F.array(F.col("h"), F.col("h") + codes)).alias("at"))
-    ahead = Window.partitionBy("id").orderBy("at").rowsBetween(Window.currentRow, Window.unboundedFollowing)
-    near = twice.withColumn("n", F.first(F.when(F.col("val").isNotNull(), F.struct("at", "val")), ignorenulls=True).over(ahead)).where(F.col("at") < codes)
-    far = (F.col("n.at") - F.col("at")) * F.lit(0 if reach is None else reach + 1)
-    return near.select("id", F.col("at").alias("h"), (F.col("n.val") + far).alias("val"))
+    return densified(filled, codes, "rotate", reach)
+
+
+@dataclass
+class BinArgmax:
+    """Argmax of bins of ``width`` permuted components; with ``densify``, empty bins of sparse inputs are filled."""
+
+    d: int
+    K: int
+    L: int
+    seed: int = 11
+    width: int = 8
+    mode: str = "shared_perm"
+    densify: str = ""
+
+    def layout(self, spark: SparkSession) -> DataFrame:
+        return permutation_bins(spark, self.d, self.width, self.K * self.L, self.seed, self.mode)
+
+    def elementary(self, long: DataFrame) -> DataFrame:
+        found = bin_codes(long, self.layout(long.sparkSession))
+        return densified(found, self.K * self.L, self.densify) if self.densify else found
+
+    def codes(self, long: DataFrame) -> DataFrame:
+        if self.densify:
+            return densified_codes(bin_codes(long, self.layout(long.sparkSession)), self.K, self.L, self.width, self.densify)
+        return meta_hash(self.elementary(long), self.K, self.width)
+
+    def dense_codes(self, dense: DataFrame) -> DataFrame:
+        """(id, table_id, code) from (id, vec): dense vectors have no empty bins; K * L * width components are read."""
+        if self.width**self.K >= 1 << 62:
+            return self.codes(to_long(dense, "id", "vec"))
+        spark, d, K, L = dense.sparkSession, self.d, self.K, self.L
+        place = np.zeros((K * L, self.width), np.int64)
+        for r in self.layout(spark).collect():
+            place[r.h, r.off] = r.idx
+        place, powers = spark.sparkContext.broadcast(place), self.width ** np.arange(K, dtype=np.int64)
+
+        def run(batches):
+            for b in batches:
+                q = np.floor(rows_of(b.column(1), d) * (1 << 20))
+                yield packed_codes(b.column(0), q[:, place.value].argmax(2).reshape(-1, L, K), powers)
+
+        return dense.select("id", "vec").mapInArrow(run, "id long, table_id long, code long")
+
+    def collision_prob(self, share: Column) -> Column:
+        """``share``: of bins of this width in which both have their largest component in one place (``bin_argmax_agreement``)."""
+        return share
+
+
+def bin_argmax_agreement(x, y, width: int) -> float:
+    """Chance that two dense vectors have their largest of ``width`` random components in one place: for each component, the ways to choose the others among those below it in both."""
+    x, y = np.asarray(x), np.asarray(y)
+    below = ((x[None, :] < x[:, None]) & (y[None, :] < y[:, None])).sum(1)
+    return sum(math.comb(int(n), width - 1) for n in below) / math.comb(len(x), width)

@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.draws import u60
-from .bin_argmax import densify_rotate
+from ..functions.vectors import to_long
+from .bin_argmax import densified_codes, densify_rotate
 
 
 def universe(spark: SparkSession, dims: int, seed: int) -> DataFrame:
@@ -45,11 +48,49 @@ def topk_threshold(long: DataFrame, k: int, by: str = "value", engine: str = "ra
         listed = long.groupBy("id").agg(F.sort_array(F.collect_list(F.struct((-_key(by)).alias("v"), "idx"))).alias("all"))
         return listed.select("id", F.explode(F.slice("all", 1, k)).alias("x")).select("id", F.col("x.idx").alias("idx"))
 
-    def some(x: pd.DataFrame) -> pd.DataFrame:
-        v = x["val"].abs() if by == "magnitude" else x["val"]
-        if len(x) > k:  # all that reach the k-th value, then order only those
-            least = np.partition(v.to_numpy(), len(x) - k)[len(x) - k]
-            x, v = x[v >= least], v[v >= least]
-        return x.assign(v=-v).sort_values(["v", "idx"]).head(k)[["id", "idx"]]
+    listed = long.groupBy("id").agg(F.collect_list(F.struct("idx", "val")).alias("all"))
+
+    def run(batches):
+        for b in batches:
+            ids, places = [], []
+            ends = b.column(1).offsets.to_numpy()
+            idx, val = (x.to_numpy(zero_copy_only=False) for x in b.column(1).flatten().flatten())
+            for key, i, j in zip(b.column(0).to_pylist(), (ends - ends[0])[:-1].tolist(), (ends - ends[0])[1:].tolist()):
+                v, at = np.abs(val[i:j]) if by == "magnitude" else val[i:j], idx[i:j]
+                if len(v) > k:  # all that reach the k-th value, then order only those
+                    some = v >= np.partition(v, len(v) - k)[len(v) - k]
+                    v, at = v[some], at[some]
+                ids.append(np.full(min(k, len(v)), key)), places.append(at[np.lexsort((at, -v))[:k]])
+            if ids:
+                yield pa.record_batch([pa.array(np.concatenate(ids)), pa.array(np.concatenate(places))], names=["id", "idx"])
+
+    return listed.mapInArrow(run, "id long, idx long")
+
+
+@dataclass
+class OPH:
+    """Minima of one permutation's bins over the ``top`` largest components; empty bins are filled by rotation."""
+
+    d: int
+    K: int
+    L: int
+    seed: int = 11
+    top: int = 16
+
+    def elementary(self, long: DataFrame) -> DataFrame:
+        return oph_codes(topk_threshold(long, self.top), self.d, self.K * self.L, self.seed)
+
+    def codes(self, long: DataFrame) -> DataFrame:
+        return self.set_codes(topk_threshold(long, self.top))
+
+    def set_codes(self, sets: DataFrame) -> DataFrame:
+        """(id, table_id, code) of sets (id, idx)."""
+        n = self.K * self.L
+        return densified_codes(bin_minima(sets, self.d, n, self.seed), self.K, self.L, (self.d // n + 1) * 2 * n, "rotate", self.d // n)
+
+    def dense_codes(self, dense: DataFrame) -> DataFrame:
+        return self.codes(to_long(dense, "id", "vec"))
 
-    return long.select("id", "idx", "val").groupBy("id").applyInPandas(some, "id long, idx long")
+    def collision_prob(self, similarity: Column) -> Column:
+        """Of the Jaccard similarity of the sets."""
+        return similarity

@@ -6,6 +6,8 @@ holds the item. Ties go to the smaller id everywhere.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -101,10 +103,28 @@ def sample_uniform(query_ids: DataFrame, item_ids: DataFrame, sizes: DataFrame,
     ids = item_ids.select("item_id").distinct()
     total = ids.count()
     placed = ids.withColumn("place", (F.row_number().over(Window.orderBy("item_id")) - 1).cast("long"))
-    drawn = sizes.join(query_ids, "query_id").select("query_id", F.explode(F.sequence(F.lit(1).cast("long"), F.col("n"))).alias("k"))
-    # k-th place along a full cycle of the places: a random start and a random step without common divisor
-    start, step = u60(seed, F.col("query_id")) % total, u60(seed + 1, F.col("query_id")) % max(1, total - 1) + 1
-    return drawn.select("query_id", ((start + F.col("k") * step) % total).alias("place")).distinct().join(placed, "place").select("query_id", "item_id")
+    drawn = sizes.where("n > 0").join(query_ids, "query_id").select("query_id", F.explode(F.sequence(F.lit(1).cast("long"), F.least(F.col("n"), F.lit(total)))).alias("k"))
+    # k-th place along a full cycle of the places: a random start, and the first step from a random one on that has no divisor in common
+    divisors = prime_divisors(total)
+    first = u60(seed + 1, F.col("query_id")) % max(1, total - 1) + 1
+    alone = lambda x: reduce(lambda a, b: a & b, [x % p != 0 for p in divisors], F.lit(True))
+    start, step = u60(seed, F.col("query_id")) % max(1, total), F.filter(F.sequence(first, first + F.lit(FAR)), alone)[0]
+    return drawn.select("query_id", ((start + F.col("k") * step) % max(1, total)).alias("place")).join(placed, "place").select("query_id", "item_id")
+
+
+#: Among so many numbers in a row, one at least has no divisor in common with a number below 2**63.
+FAR = 512
+
+
+def prime_divisors(n: int) -> list[int]:
+    out, p = [], 2
+    while p * p <= n:
+        if n % p == 0:
+            out.append(p)
+            while n % p == 0:
+                n //= p
+        p += 1
+    return out + [n] * (n > 1)
 
 
 def frequency_profile(probes: DataFrame) -> DataFrame:

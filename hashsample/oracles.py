@@ -206,12 +206,9 @@ LEFT JOIN tau USING (query_id) LEFT JOIN (SELECT query_id, count(*) AS selected
     "qcodes", "probes", "tau", "vanilla",
 )
 cte("places", "SELECT id AS item_id, row_number() OVER (ORDER BY id) - 1 AS place, count(*) OVER () AS total FROM ivec", "ivec")
-oracle(
-    "pr_uniform_control",
-    f"""SELECT DISTINCT query_id, item_id FROM (SELECT query_id, k, n, total FROM (SELECT query_id, count(*) AS n FROM vanilla GROUP BY ALL), (SELECT count(*) AS total FROM places), range(1, 1000000) r(k) WHERE k <= n)
-JOIN places ON place = ({u(19, 'query_id')} % places.total + k * ({u(20, 'query_id')} % (places.total - 1) + 1)) % places.total""".replace("range(1, 1000000)", "range(1, 20001)"),
-    "vanilla", "places",
-)
+cte("uniform_sizes", "SELECT query_id, count(*) AS n FROM vanilla GROUP BY ALL", "vanilla")
+cte("uniform_steps", f"SELECT query_id, n, total, {u(19, 'query_id')} % total AS start, (SELECT min(x) FROM (SELECT {u(20, 'query_id')} % (total - 1) + 1 + r AS x FROM range(512) t(r)) WHERE gcd(x, total) = 1) AS step FROM uniform_sizes, (SELECT count(*) AS total FROM places)", "uniform_sizes", "places")
+oracle("pr_uniform_control", "SELECT query_id, item_id FROM (SELECT query_id, total, start, step, unnest(range(1, n + 1)) AS k FROM uniform_steps) JOIN places ON place = (start + k * step) % places.total", "uniform_steps", "places")
 cte("mips_items", f"SELECT id, idx, val, floor(val * {SCALE})::BIGINT AS q FROM (SELECT id, i AS idx, CASE WHEN i < 64 THEN vec[i + 1] / top ELSE sqrt(greatest(0, 1 - n2 / top / top)) END AS val FROM scaled_norm, range(65) r(i))", "scaled_norm")
 cte("mips_queries", f"SELECT id, idx, floor(val * {SCALE})::BIGINT AS q FROM (SELECT id, i AS idx, CASE WHEN i < 64 THEN vec[i + 1] / sqrt(list_inner_product(vec, vec)) ELSE 0 END AS val FROM qvec, range(65) r(i) WHERE s = 0)", "qvec")
 cte("coef65", signs(65, 60, 11))
@@ -222,7 +219,7 @@ cte("scores", f"SELECT q.id AS query_id, i.id AS item_id, {COS} AS score FROM qv
 oracle("pr_law_deciles", "SELECT least(9, floor((score + 1) * 5))::BIGINT AS tenth, count(*) AS pairs, count(freq) AS selected FROM scores LEFT JOIN freq USING (query_id, item_id) WHERE query_id % 4 = 0 GROUP BY ALL", "scores", "freq")
 cte("best", "SELECT * FROM (SELECT query_id, item_id, score, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, item_id) AS rank FROM scores) WHERE rank <= 10", "scores")
 oracle("nn_exact_topk", "SELECT * FROM best", "best")
-oracle("nn_lsh_topk", "SELECT * FROM (SELECT query_id, item_id, score, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, item_id) AS rank FROM scores JOIN freq USING (query_id, item_id)) WHERE rank <= 10".replace("SELECT query_id, item_id, score, row", "SELECT query_id, item_id, score, row"), "scores", "freq")
+oracle("nn_lsh_topk", "SELECT * FROM (SELECT query_id, item_id, score, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, item_id) AS rank FROM scores JOIN freq USING (query_id, item_id)) WHERE rank <= 10", "scores", "freq")
 oracle("nn_lsh_l2", f"SELECT * FROM (SELECT query_id, item_id, score, row_number() OVER (PARTITION BY query_id ORDER BY score, item_id) AS rank FROM (SELECT query_id, item_id, {r4('list_distance(q.vec, i.vec)')} AS score FROM freq JOIN qvec q ON q.id = query_id JOIN ivec i ON i.id = item_id WHERE freq >= 2)) WHERE rank <= 3", "freq", "qvec", "ivec")
 oracle("nn_recall", "SELECT -1 AS s, count(*) AS relevant, count(freq) AS found FROM best LEFT JOIN freq USING (query_id, item_id) UNION ALL SELECT s, count(*), count(freq) FROM qvec LEFT JOIN freq ON freq.query_id = qvec.id AND freq.item_id = target_id GROUP BY s", "best", "freq", "qvec")
 oracle("nn_recall_by_tables", "SELECT n AS tables, count(*) AS candidates, sum((item_id = query_id // 4)::BIGINT)::BIGINT AS found FROM (SELECT query_id, item_id, min(table_id) AS t FROM probes GROUP BY ALL), (VALUES (1), (2), (5), (10)) v(n) WHERE t < n GROUP BY n", "probes")
@@ -258,7 +255,7 @@ for _l in (1, 2):
     cte(f"wcoef{_l}", signs(SIZES[_l - 1], 24, 40 + _l))
     cte(f"wcodes{_l}", codes(f"wl{_l}", f"wcoef{_l}", 4, 24), f"wl{_l}", f"wcoef{_l}")
 oracle("net_layer_index", "SELECT table_id, code, id AS item_id, 1 AS layer FROM wcodes1 UNION ALL SELECT table_id, code, id, 2 FROM wcodes2", "wcodes1", "wcodes2")
-cte("x0", f"SELECT id AS sample, idx, val / 16 AS val, floor(val / 16 * {SCALE})::BIGINT AS q FROM docs64 JOIN batch_no ON sample = id WHERE batch_no = 0", "docs64", "batch_no")
+cte("x0", f"SELECT id AS sample, idx, val / 16 AS val, floor(val / 16 * {SCALE})::BIGINT AS q FROM docs64", "docs64")
 
 
 def active(layer: int, inputs: str) -> None:
@@ -282,7 +279,7 @@ def forward(inputs: str, act: str, layer: int) -> str:
 cte("z1", forward("x0", "active1", 1), "x0", "active1", "weights")
 cte("h1", f"SELECT sample, neuron AS idx, z AS val, floor(z * {SCALE})::BIGINT AS q FROM z1 WHERE z > 0", "z1")
 active(2, "h1")
-cte("label", r"SELECT doc_id AS sample, CAST(regexp_extract(source, '(\d+)', 1) AS BIGINT) AS label FROM documents JOIN batch_no ON sample = doc_id WHERE batch_no = 0 AND doc_id IN (SELECT sample FROM x0)", "batch_no", "x0")
+cte("label", r"SELECT doc_id AS sample, CAST(regexp_extract(source, '(\d+)', 1) AS BIGINT) AS label FROM documents WHERE doc_id IN (SELECT sample FROM x0)", "x0")
 cte("active2l", "SELECT sample, neuron FROM active2 UNION SELECT sample, label FROM label", "active2", "label")
 cte("hb", "SELECT sample, idx, val FROM h1 UNION ALL SELECT DISTINCT sample, 0, 0.0 FROM x0 WHERE sample NOT IN (SELECT sample FROM h1)", "h1", "x0")
 cte("z2", forward("hb", "active2l", 2), "hb", "active2l", "weights")
@@ -297,7 +294,7 @@ cte("delta1", "SELECT d.sample, w.idx AS neuron, sum(delta * w) AS delta FROM de
 
 
 def grads(delta: str, inputs: str, layer: int) -> str:
-    return f"SELECT {layer} AS layer, neuron, idx, sum(delta * val) / 64 AS g FROM {delta} JOIN (SELECT sample, idx, val FROM {inputs} UNION ALL SELECT DISTINCT sample, -1, 1.0 FROM {inputs}) USING (sample) GROUP BY ALL"
+    return f"SELECT {layer} AS layer, neuron, idx, sum(delta * val) / (SELECT count(DISTINCT sample) FROM x0) AS g FROM {delta} JOIN (SELECT sample, idx, val FROM {inputs} UNION ALL SELECT DISTINCT sample, -1, 1.0 FROM {inputs}) USING (sample) GROUP BY ALL"
 
 
 cte("grads", grads("delta2", "hb", 2) + " UNION ALL " + grads("delta1", "x0", 1), "delta2", "hb", "delta1", "x0")
@@ -349,6 +346,85 @@ oracle("w9_set_families", "SELECT * FROM band_pairs", "band_pairs")
 cte("doc_n", "SELECT id, count(*) AS n FROM docs GROUP BY id", "docs")
 oracle("w9_exact_jaccard", f"SELECT a, b, {r4('n / (na + nb - n)')} AS jaccard FROM (SELECT p.a, p.b, count(*)::DOUBLE AS n FROM band_pairs p JOIN docs x ON x.id = a JOIN docs y ON y.id = b AND y.idx = x.idx GROUP BY ALL) JOIN (SELECT id AS a, n AS na FROM doc_n) USING (a) JOIN (SELECT id AS b, n AS nb FROM doc_n) USING (b)", "band_pairs", "docs", "doc_n")
 oracle("w10_mips_bias", "SELECT count(*) AS pairs, round(avg(list_inner_product(q.vec, i.vec)), 3) + 0.0 AS mean_selected FROM mips_probes JOIN qvec q ON q.id = query_id JOIN scaled i ON i.id = item_id", "mips_probes", "qvec", "scaled")
+
+# families side by side
+cte("layout_two", f"SELECT idx, pos % 8 AS off, p * 8 + pos // 8 AS h FROM ({perm(64, 3, 11)}) WHERE p * 8 + pos // 8 < 20")
+cte("places64", f"SELECT idx, row_number() OVER (ORDER BY {u(11, 'idx')}, idx) - 1 AS pos FROM range(64) b(idx)")
+
+
+def rotated(minima: str, bins: int, far: int) -> str:
+    """Empty bins take the next full one's value, and ``far`` for each step to it."""
+    return f"SELECT g.id, g.h, (arg_min(f.val, (f.h - g.h + {bins}) % {bins}) + {far} * min((f.h - g.h + {bins}) % {bins}))::BIGINT AS val FROM (SELECT id, h FROM (SELECT DISTINCT id FROM {minima}), range({bins}) r(h)) g JOIN {minima} f USING (id) GROUP BY ALL"
+
+
+def shifted(source: str) -> str:
+    width = int(0.5 * SCALE)
+    val = f"SELECT id, h, floor((sum(q * c) + {u(12, 'h')} % {width}) / {float(width)})::BIGINT AS val FROM {source} JOIN coef_steps USING (idx) GROUP BY id, h"
+    return f"SELECT id, h // 4 AS table_id, CAST('0x' || substr(md5(string_agg(val::VARCHAR, ',' ORDER BY h)), 1, 15) AS BIGINT) AS code FROM ({val}) GROUP BY ALL"
+
+
+cte("coef_steps", signs(64, 40, 11, True))
+for _s in ("items", "planted"):
+    cte(f"argmax_{_s}", packed(winners(_s, "layout_two"), 2, 8), _s, "layout_two")
+    cte(f"minima_{_s}", f"SELECT id, pos // 4 AS h, min(pos % 4) AS val FROM (SELECT id, idx, row_number() OVER (PARTITION BY id ORDER BY val DESC, idx) AS n FROM {_s}) JOIN places64 USING (idx) WHERE n <= 16 GROUP BY ALL", _s, "places64")
+    cte(f"sets_{_s}", packed(rotated(f"minima_{_s}", 16, 5), 2, 160), f"minima_{_s}")
+    cte(f"steps_{_s}", shifted(_s), _s, "coef_steps")
+_families = []
+for _name, _codes in (("bin_argmax", "argmax"), ("densified", "argmax"), ("set_minima", "sets"), ("shifted_steps", "steps")):
+    cte(f"met_{_codes}", f"SELECT DISTINCT q.id AS query_id, i.id AS item_id FROM {_codes}_planted q JOIN {_codes}_items i USING (table_id, code)", f"{_codes}_planted", f"{_codes}_items")
+    cte(f"ranked_{_codes}", f"SELECT query_id, item_id, item_id = query_id // 4 AS hit, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, item_id) AS rank FROM met_{_codes} JOIN scores USING (query_id, item_id)", f"met_{_codes}", "scores")
+    _families.append(f"SELECT '{_name}' AS family, query_id % 4 AS plant, count(*) AS candidates, count_if(hit)::BIGINT AS found, count_if(hit AND rank = 1)::BIGINT AS found_at_1, count_if(hit AND rank <= 10)::BIGINT AS found_at_10 FROM ranked_{_codes} GROUP BY query_id % 4")
+oracle("w1_families", " UNION ALL ".join(_families), "ranked_argmax", "ranked_sets", "ranked_steps")
+cte("coef_one", signs(64, 10, 11))
+cte("freq_one", f"SELECT q.id AS query_id, i.id AS item_id, count(*) AS freq FROM ({codes('planted', 'coef_one', 1, 10)}) q JOIN ({codes('items', 'coef_one', 1, 10)}) i USING (table_id, code) GROUP BY ALL", "planted", "items", "coef_one")
+oracle(
+    "w2_threshold_points",
+    "SELECT least(19, floor((1 - acos(score) / pi()) * 20))::BIGINT AS twentieth, count(*) AS pairs, " + ", ".join(f"count_if(freq >= {m})::BIGINT AS selected_{m}" for m in (1, 3, 5, 7, 9)) + " FROM scores LEFT JOIN freq_one USING (query_id, item_id) GROUP BY 1",
+    "scores", "freq_one",
+)
+cte("nread", "SELECT query_id, rank, count(*) AS bucket FROM nprobes JOIN norder USING (query_id, table_id) GROUP BY ALL", "nprobes", "norder")
+cte("nsizes", "SELECT query_id, count(*) AS n, sum(freq) AS rows FROM nfreq GROUP BY query_id", "nfreq")
+_read = "(SELECT coalesce(sum(bucket), 0) FROM nread LEFT JOIN (SELECT query_id, min(first_rank) AS tau FROM nupto WHERE before + n >= beta GROUP BY query_id) USING (query_id) WHERE tau IS NULL OR rank <= tau)::BIGINT"
+oracle(
+    "w3_work",
+    "SELECT 'hard_threshold' AS strategy, 0 AS beta, sum(rows)::BIGINT AS rows_read, 0 AS compared FROM nsizes"
+    + "".join(f" UNION ALL SELECT 'vanilla', {b}, {_read.replace('beta', str(b))}, 0 UNION ALL SELECT 'top_frequency', {b}, sum(rows)::BIGINT, sum(floor(n * ln(n)))::BIGINT FROM nsizes" for b in (10, 100, 1000, 10000)),
+    "nread", "nsizes", "nupto",
+)
+cte("like_documents", "SELECT a, b FROM (SELECT x.id AS a, y.id AS b, count(*) AS n FROM docs x JOIN docs y USING (idx) WHERE x.id < y.id GROUP BY ALL) JOIN (SELECT id AS a, n AS na FROM doc_n) USING (a) JOIN (SELECT id AS b, n AS nb FROM doc_n) USING (b) WHERE 2 * n >= na + nb - n", "docs", "doc_n")
+cte("bands_dense", packed("SELECT id, h, near AS val FROM clockwise", 6, 64), "clockwise")
+cte("bands_plain", packed("SELECT id, h, coalesce(val, 0) AS val FROM grid_docs", 6, 64), "grid_docs")
+_recall = []
+for _name, _bands in (("set_minima", "bands"), ("densified_argmax", "bands_dense"), ("plain_argmax", "bands_plain")):
+    cte(f"pairs_{_name}", f"SELECT DISTINCT x.id AS a, y.id AS b FROM {_bands} x JOIN {_bands} y USING (table_id, code) WHERE x.id < y.id", _bands)
+    _recall.append(f"SELECT '{_name}' AS family, count(*) AS pairs, count(l.a) AS found, (SELECT count(*) FROM like_documents) AS \"like\" FROM pairs_{_name} p LEFT JOIN like_documents l ON l.a = p.a AND l.b = p.b")
+oracle("w9_recall", " UNION ALL ".join(_recall), "like_documents", "pairs_set_minima", "pairs_densified_argmax", "pairs_plain_argmax")
+cte("bench_sets", hashed(4096).replace("doc_id", "item_id").replace("FROM documents", "FROM benchmark"))
+cte("places4096", f"SELECT idx, row_number() OVER (ORDER BY {u(11, 'idx')}, idx) - 1 AS pos FROM range(4096) b(idx)")
+for _s in ("docs", "bench_sets"):
+    cte(f"minima_{_s}", f"SELECT id, pos // 64 AS h, min(pos % 64) AS val FROM {_s} JOIN places4096 USING (idx) GROUP BY ALL", _s, "places4096")
+    cte(f"sets_{_s}", packed(rotated(f"minima_{_s}", 64, 65), 2, 8320), f"minima_{_s}")
+oracle("w9_benchmark_overlap", "SELECT d.id AS doc_id, b.id AS bench_id, count(*) AS bands FROM sets_docs d JOIN sets_bench_sets b USING (table_id, code) GROUP BY ALL", "sets_docs", "sets_bench_sets")
+
+# inner products: two maps and three strategies
+cte("unit_queries", "SELECT id, list_transform(vec, lambda x: x / sqrt(list_inner_product(vec, vec))) AS vec FROM qvec", "qvec")
+_maps = {
+    "norm_completion": (65, "CASE WHEN i < 64 THEN vec[i + 1] / top ELSE sqrt(greatest(0, 1 - n2 / top / top)) END", "0"),
+    "norm_powers": (67, "CASE WHEN i < 64 THEN vec[i + 1] / (top / 0.83::DOUBLE) ELSE pow(n2 / (top / 0.83::DOUBLE) / (top / 0.83::DOUBLE), pow(2, i - 64)) END", "0.5"),
+}
+_biased = [f"SELECT 'all' AS scheme, 'all' AS strategy, (SELECT count(*) FROM scaled) * (SELECT count(*) FROM qvec) AS pairs, {r4('sum(x * y) / (SELECT count(*) FROM scaled) / (SELECT count(*) FROM qvec)')} AS mean FROM (SELECT i, sum(vec[i + 1]) AS x FROM scaled, range(64) r(i) GROUP BY i) JOIN (SELECT i, sum(vec[i + 1]) AS y FROM qvec, range(64) r(i) GROUP BY i) USING (i)"]
+for _m, (_d, _item, _tail) in _maps.items():
+    cte(f"{_m}_items", f"SELECT id, i AS idx, floor(({_item}) * {SCALE})::BIGINT AS q FROM scaled_norm, range({_d}) r(i)", "scaled_norm")
+    cte(f"{_m}_queries", f"SELECT id, i AS idx, floor(CASE WHEN i < 64 THEN vec[i + 1] ELSE {_tail} END * {SCALE})::BIGINT AS q FROM unit_queries, range({_d}) r(i)", "unit_queries")
+    cte(f"{_m}_coef", signs(_d, 60, 11))
+    cte(f"{_m}_qcodes", f"SELECT id AS query_id, table_id, code FROM ({codes(f'{_m}_queries', f'{_m}_coef', 6, 60)})", f"{_m}_queries", f"{_m}_coef")
+    cte(f"{_m}_probes", f"SELECT query_id, table_id, i.id AS item_id FROM {_m}_qcodes JOIN ({codes(f'{_m}_items', f'{_m}_coef', 6, 60)}) i USING (table_id, code)", f"{_m}_qcodes", f"{_m}_items", f"{_m}_coef")
+    cte(f"{_m}_first", f"SELECT query_id, item_id, min(rank) AS first_rank, count(*) AS freq FROM {_m}_probes JOIN (SELECT query_id, table_id, row_number() OVER (PARTITION BY query_id ORDER BY {u(3, 'query_id', 'table_id')}, table_id) AS rank FROM {_m}_qcodes) USING (query_id, table_id) GROUP BY ALL", f"{_m}_probes", f"{_m}_qcodes")
+    cte(f"{_m}_kept", f"SELECT *, count(*) OVER (PARTITION BY query_id ORDER BY first_rank) - count(*) OVER (PARTITION BY query_id, first_rank) AS before, row_number() OVER (PARTITION BY query_id ORDER BY freq DESC, item_id) AS place FROM {_m}_first", f"{_m}_first")
+    _mean = "round(avg(round(list_inner_product(q.vec, i.vec), 4)), 3) + 0.0"
+    for _name, _if in (("vanilla", "before < 20"), ("top_frequency", "place <= 20"), ("hard_threshold", "freq >= 2")):
+        _biased.append(f"SELECT '{_m}', '{_name}', count(*), {_mean} FROM {_m}_kept JOIN qvec q ON q.id = query_id JOIN scaled i ON i.id = item_id WHERE {_if}")
+oracle("w10_strategies", " UNION ALL ".join(_biased), "scaled", "qvec", *[f"{m}_kept" for m in _maps])
 cte("user_days", f"SELECT user_id * 1000 + date_diff('day', DATE '2024-01-01', ts::DATE) AS id, {u(17, 'event_type', 'hour(ts)')} % 64 AS idx, floor(sum(value) * {SCALE})::BIGINT AS q FROM events GROUP BY ALL")
 cte("ud_arrive", f"SELECT table_id, code, id AS item_id, row_number() OVER (PARTITION BY table_id, code ORDER BY id % 1000, id) AS arrival FROM ({codes('user_days', 'coef3', 3, 30)})", "user_days", "coef3")
 oracle("w11_arrivals", "SELECT table_id, code, (arrival - 1) % 32 AS slot, arg_max(item_id, arrival) AS item_id FROM ud_arrive GROUP BY ALL", "ud_arrive")

@@ -63,10 +63,14 @@ def part_neurons(spark: SparkSession, sf: str) -> DataFrame:
     return p.groupBy("id", "idx").agg(F.sum("v").alias("val")).where("val <> 0")
 
 
-def baskets(spark: SparkSession, sf: str) -> DataFrame:
-    """(id, idx, val): the mean neuron of each customer's parts."""
-    b = purchases(spark, sf).select("custkey", "partkey").join(part_neurons(spark, sf).withColumnRenamed("id", "partkey"), "partkey")
-    n = purchases(spark, sf).groupBy("custkey").agg(F.count("*").alias("n"))
+def baskets(spark: SparkSession, sf: str, hold_out: bool = False) -> DataFrame:
+    """(id, idx, val): the mean neuron of each customer's parts, without the last one bought where it is held out."""
+    bought = purchases(spark, sf)
+    if hold_out:
+        last = bought.groupBy("custkey").agg(F.max(F.struct("orderkey", "line")).alias("last"))
+        bought = bought.join(last, "custkey").where(F.struct("orderkey", "line") < F.col("last"))
+    b = bought.select("custkey", "partkey").join(part_neurons(spark, sf).withColumnRenamed("id", "partkey"), "partkey")
+    n = bought.groupBy("custkey").agg(F.count("*").alias("n"))
     return b.groupBy("custkey", "idx").agg(F.sum("val").alias("t")).join(n, "custkey").select(F.col("custkey").alias("id"), "idx", (F.col("t") / F.col("n")).alias("val"))
 
 
@@ -87,7 +91,7 @@ def training_table(spark: SparkSession, sf: str, label: str = "lang", dims: int
     x = to_dense(sparse_documents(spark, sf, dims), dims)
     root = F.transform("vec", lambda v: F.sqrt(v))
     n = F.sqrt(F.aggregate("vec", F.lit(0.0), lambda a, v: a + v))
-    d = read_table(spark, sf, "documents", ["doc_id", label])
+    d = read_table(spark, sf, "labels" if label in ("quality", "toxic") else "documents", ["doc_id", label])
     classes = d.select(label).distinct()
     from pyspark.sql import Window
 

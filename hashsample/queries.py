@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .families import bin_argmax, mips, oph
 from .families.base import meta_hash
-from .families.srp import SRP, accumulators, coefficients, l2_codes, signs, updated
+from .families.srp import SRP, L2Buckets, accumulators, coefficients, l2_codes, signs
 from .functions import text, theory
 from .functions.draws import grid, u60
 from .functions.udfs import ProbeSequence, srp_code_udf, vector_mean
@@ -92,7 +92,7 @@ def sparse_bins(spark, sf):
 
 @query
 def h_dbinmax(spark, sf):
-    return meta_hash(bin_argmax.densify_rotate(sparse_bins(spark, sf), 60, None), w.K, 64)
+    return bin_argmax.densified_codes(sparse_bins(spark, sf), w.K, w.L, 64)
 
 
 @query
@@ -208,11 +208,11 @@ def flipped(spark, sf, n):
 
 @query
 def up_incremental(spark, sf):
-    """Sums memoised, four changed components added."""
-    c = w.FAMILY.coef(spark)
-    old, new = long_items(spark, sf), to_long(flipped(spark, sf, 4), "id", "vec")
-    deltas = old.where("idx < 4").join(new.where("idx < 4").select("id", "idx", F.col("q").alias("q2")), ["id", "idx"]).select("id", "idx", (F.col("q2") - F.col("q")).alias("dq"))
-    return meta_hash(signs(updated(accumulators(old, c), deltas, c)), w.K, 2)
+    """Sums stored beside the codes, four changed components added."""
+    stored = w.FAMILY.dense_sums(w.items(spark, sf)).checkpoint()
+    delta = lambda x: F.struct(F.lit(x).cast("long").alias("idx"), (fixed(-F.get("vec", F.lit(x))) - fixed(F.get("vec", F.lit(x)))).alias("dq"))
+    changes = w.items(spark, sf).select("id", F.explode(F.array(*map(delta, range(4)))).alias("c")).select("id", "c.*")
+    return w.FAMILY.updated_codes(stored, changes)
 
 
 @query
@@ -421,10 +421,8 @@ def net_samples(spark, sf):
 
 
 def net_inputs(spark, sf):
-    """Hashed counts, scaled, of the first batch's documents."""
-    first = network.batches(net_samples(spark, sf), BATCH, 37).where("batch_no = 0")
-    x = w.sparse_documents(spark, sf, 64).select(F.col("id").alias("sample"), "idx", (F.col("val") / 16).alias("val"))
-    return x.join(first.select("sample"), "sample")
+    """Hashed counts, scaled, of all documents."""
+    return w.sparse_documents(spark, sf, 64).select(F.col("id").alias("sample"), "idx", (F.col("val") / 16).alias("val"))
 
 
 def net_labels(spark, sf):
@@ -438,7 +436,7 @@ def net_active_layer(spark, sf, layer, inputs):
 
 
 def net_state(spark, sf):
-    """Activations of one sampled pass over the first batch."""
+    """Activations of one sampled pass over all documents, the batch of a full step."""
     x, wt = net_inputs(spark, sf), net_weights(spark)
     y = net_labels(spark, sf).join(x.select("sample").distinct(), "sample")
     x, y = x.checkpoint(), y.checkpoint()
@@ -493,7 +491,8 @@ def net_gradients(spark, sf):
     x, y, z1, h, z2, wt = net_state(spark, sf)
     d2 = network.output_delta(network.softmax(z2), y).checkpoint()
     d1 = network.input_delta(d2, wt, 2, z1)
-    return network.gradient(d2, h, 2, BATCH).unionByName(network.gradient(d1, x, 1, BATCH)).checkpoint(), wt
+    size = x.select("sample").distinct().count()
+    return network.gradient(d2, h, 2, size).unionByName(network.gradient(d1, x, 1, size)).checkpoint(), wt
 
 
 @query
@@ -517,7 +516,7 @@ def net_active_fraction(spark, sf):
 
 @query
 def net_predict(spark, sf):
-    """Best class of each document in the first batch after one step, by all neurons."""
+    """Best class of each document after one full step, by all neurons."""
     g, wt = net_gradients(spark, sf)
     after = network.apply_sgd(wt, g, 0.5)
     x = net_inputs(spark, sf).checkpoint()
@@ -529,11 +528,13 @@ def net_predict(spark, sf):
     return z.withColumn("s", r4(F.col("z"))).withColumn("n", F.row_number().over(best)).where("n = 1").select("sample", F.col("neuron").alias("label"), F.col("s").alias("score"))
 
 
-def trace(spark, sf, strategy, steps=10):
-    x = w.training_table(spark, sf)
-    cfg = network.TrainConfig([64, 32, 4], strategy=strategy, steps=steps, batch=256, beta=16, rate=1.0, K=1)  # four classes: one-bit codes, so that rivals are sampled
+def trace(spark, sf, strategy, label="lang", epochs=2):
+    x = w.training_table(spark, sf, label)
+    classes = (x.agg(F.max(F.col("labels")[0])).first()[0] or 0) + 1
+    # few classes: one-bit codes, so that rivals are sampled
+    cfg = network.TrainConfig([64, 32, max(2, int(classes))], strategy=strategy, epochs=epochs, batch=256, beta=16, rate=1.0, K=1)
     m = network.train(x, cfg)
-    return spark.createDataFrame([(strategy, i, float(a), float(b), float(c)) for i, (a, b, c) in enumerate(zip(m.losses, m.accuracy, m.active_share))], "strategy string, step int, loss double, accuracy double, active_share double")
+    return spark.createDataFrame([(label, strategy, i, float(a), float(b), float(c)) for i, (a, b, c) in enumerate(zip(m.losses, m.accuracy, m.active_share))], "label string, strategy string, step int, loss double, accuracy double, active_share double")
 
 
 @query
@@ -543,14 +544,30 @@ def net_train(spark, sf):
 
 @query
 def net_rehash(spark, sf):
-    cfg = network.TrainConfig([64, 32, 4], steps=12, batch=256, beta=16, n0=2, lam=0.5)
+    cfg = network.TrainConfig([64, 32, 4], epochs=3, batch=256, beta=16, n0=2, lam=0.5)
     return spark.createDataFrame([(i,) for i in network.train(w.training_table(spark, sf), cfg).rebuilds], "rebuilt_at int")
 
 
 @query
 def convergence_trace(spark, sf):
-    """By step, for the two strategies that are said to differ little, and for all neurons."""
-    return trace(spark, sf, "vanilla").unionByName(trace(spark, sf, "top_frequency")).unionByName(trace(spark, sf, "all"))
+    """By step, for the two strategies that are said to differ little, and for all neurons; classes of language, source and quality."""
+    out = None
+    for label in ("lang", "source", "quality"):
+        for strategy in ("vanilla", "top_frequency", "all"):
+            r = trace(spark, sf, strategy, label)
+            out = r if out is None else out.unionByName(r)
+    return out
+
+
+@query
+def w7_training(spark, sf):
+    """Rebuilds of tables, and neurons whose code had changed by then, as the first interval and its growth vary in training."""
+    x, rows = w.training_table(spark, sf).checkpoint(), []
+    for n0 in (1, 5):
+        for lam in (0.0, 0.1, 0.5):
+            m = network.train(x, network.TrainConfig([64, 32, 4], epochs=4, batch=256, beta=16, rate=1.0, K=1, n0=n0, lam=lam))
+            rows.append((n0, lam, len(m.losses), len(m.rebuilds), sum(m.moved), m.losses[-1] if m.losses else None))
+    return spark.createDataFrame(rows, "n0 int, lam double, steps int, rebuilds int, moved int, last_loss double")
 
 
 # workloads
@@ -568,6 +585,25 @@ def w1_recall_grid(spark, sf):
     return out
 
 
+FAMILY_GRID = {"bin_argmax": bin_argmax.BinArgmax(w.D, 2, 10, w.SEED), "densified": bin_argmax.BinArgmax(w.D, 2, 10, w.SEED, densify="rotate"), "set_minima": oph.OPH(w.D, 2, 8, w.SEED), "shifted_steps": L2Buckets(w.D, 4, 10, w.SEED, 0.5)}
+
+
+@query
+def w1_families(spark, sf):
+    """Targets found, candidates, and targets that are the best or among the ten best of the candidates, by family and flips."""
+    out = None
+    plants, items = w.planted(spark, sf).select("id", "vec").checkpoint(), w.items(spark, sf).checkpoint()
+    for name, f in FAMILY_GRID.items():
+        p = sampling.candidates(sampling.probe(f.dense_codes(plants).withColumnRenamed("id", "query_id"), build_entries(f.dense_codes(items)))).checkpoint()
+        best = search.rerank(p, plants, items, 10).select("query_id", "item_id", "rank")
+        hit = F.col("item_id") == F.floor(F.col("query_id") / 4)
+        r = p.join(best, ["query_id", "item_id"], "left").groupBy((F.col("query_id") % 4).alias("plant")).agg(
+            F.count("*").alias("candidates"), F.count_if(hit).alias("found"), F.count_if(hit & (F.col("rank") == 1)).alias("found_at_1"), F.count_if(hit & F.col("rank").isNotNull()).alias("found_at_10"),
+        ).select(F.lit(name).alias("family"), "plant", "candidates", "found", "found_at_1", "found_at_10")
+        out = r if out is None else out.unionByName(r)
+    return out
+
+
 def neuron_probes(spark, sf):
     f = SRP(w.D, w.K, w.L, w.SEED)
     e = build_entries(f.codes(w.part_neurons(spark, sf).withColumn("q", fixed(F.col("val")))))
@@ -603,15 +639,44 @@ def w4_insertion(spark, sf):
     return out
 
 
+@query
+def w2_threshold_points(spark, sf):
+    """Pairs by the collision chance of one sign, and how many of them every threshold selects: the points of the threshold law."""
+    one = SRP(w.D, 1, 10, w.SEED)
+    p = sampling.frequencies(sampling.probe(w.query_codes(spark, sf, one), w.entries(spark, sf, one)))
+    s = search.exact_pairs(w.planted(spark, sf), w.items(spark, sf)).join(p, ["query_id", "item_id"], "left")
+    law = F.least(F.lit(19), F.floor((1 - F.acos("score") / F.pi()) * 20)).cast("long")
+    counted = s.groupBy(law.alias("twentieth")).agg(F.count("*").alias("pairs"), *[F.count_if(F.col("freq") >= m).alias(f"selected_{m}") for m in (1, 3, 5, 7, 9)])
+    return counted
+
+
+@query
+def w3_work(spark, sf):
+    """Rows that each strategy reads and sorts to select, by the number wanted: the counted form of its running time."""
+    e, q = neuron_probes(spark, sf)
+    e, q = e.checkpoint(), q.checkpoint()
+    p = sampling.probe(q, e)
+    first = sampling.first_ranks(p, sampling.table_order(q, 3)).checkpoint()
+    sizes = p.join(sampling.table_order(q, 3), ["query_id", "table_id"]).groupBy("query_id", "rank").agg(F.count("*").alias("bucket"))
+    found = sampling.frequencies(p).groupBy("query_id").agg(F.count("*").alias("n"), F.sum("freq").alias("rows")).checkpoint()
+    total = found.agg(F.sum("rows").alias("rows"), F.sum("n").alias("n"), F.sum(F.floor(F.col("n") * F.log(F.col("n")))).alias("compared"))
+    out = total.select(F.lit("hard_threshold").alias("strategy"), F.lit(0).alias("beta"), F.col("rows").alias("rows_read"), F.lit(0).cast("long").alias("compared"))
+    for beta in (10, 100, 1000, 10_000):
+        read = sizes.join(sampling.stopping_rank(first, beta), "query_id", "left").where("tau is null or rank <= tau").agg(F.coalesce(F.sum("bucket"), F.lit(0)).alias("rows_read"))
+        out = out.unionByName(read.select(F.lit("vanilla").alias("strategy"), F.lit(beta).alias("beta"), "rows_read", F.lit(0).cast("long").alias("compared")))
+        out = out.unionByName(total.select(F.lit("top_frequency").alias("strategy"), F.lit(beta).alias("beta"), F.col("rows").alias("rows_read"), F.col("compared").cast("long").alias("compared")))
+    return out
+
+
 @query
 def w5_wide_classes(spark, sf):
-    """Training towards an output neuron a part: basket vectors, the customer's last part as label."""
+    """Training towards an output neuron a part: vectors of baskets without the customer's last part, which is the label."""
     last = w.purchases(spark, sf).groupBy("custkey").agg(F.max_by("partkey", F.struct("orderkey", "line")).alias("label"))
     from .functions.vectors import to_dense
 
-    x = to_dense(w.baskets(spark, sf), w.D).join(last, F.col("id") == F.col("custkey")).select("id", "vec", F.array(F.col("label")).alias("labels"))
+    x = to_dense(w.baskets(spark, sf, hold_out=True), w.D).join(last, F.col("id") == F.col("custkey")).select("id", "vec", F.array(F.col("label")).alias("labels"))
     classes = (last.agg(F.max("label")).first()[0] or 0) + 1
-    cfg = network.TrainConfig([w.D, 64, int(classes)], steps=6, batch=256, beta=128, cap=w.CAP, K=6, L=10, rate=2.0)
+    cfg = network.TrainConfig([w.D, 64, int(classes)], epochs=1, batch=256, beta=128, cap=w.CAP, K=6, L=10, rate=2.0)
     m = network.train(x, cfg)
     return spark.createDataFrame([(i, float(a), float(b)) for i, (a, b) in enumerate(zip(m.losses, m.active_share))], "step int, loss double, active_share double")
 
@@ -657,15 +722,83 @@ def w9_exact_jaccard(spark, sf):
     return j.select("a", "b", r4(F.col("both") / (F.col("na") + F.col("nb") - F.col("both"))).alias("jaccard"))
 
 
+JACCARD = 0.5
+
+
+def _like_documents(spark, sf):
+    """(a, b): all pairs of documents whose hashed token sets are at least half alike, through the tokens that any such pair must share."""
+    s = w.sparse_documents(spark, sf).select("id", "idx").checkpoint()
+    n = s.groupBy("id").agg(F.count("*").alias("n"))
+    often = s.groupBy("idx").agg(F.count("*").alias("df"))
+    # sets in order of rarity: like sets share one of the first n - ceil(n / 2) + 1
+    order = Window.partitionBy("id").orderBy("df", "idx")
+    first = s.join(often, "idx").join(n, "id").withColumn("place", F.row_number().over(order)).where(F.col("place") <= F.col("n") - F.ceil(F.col("n") * JACCARD) + 1).select("id", "idx", "n")
+    a, b = first.select(F.col("id").alias("a"), "idx", F.col("n").alias("na")), first.select(F.col("id").alias("b"), "idx", F.col("n").alias("nb"))
+    pairs = a.join(b, "idx").where((F.col("a") < F.col("b")) & (F.col("na") >= F.col("nb") * JACCARD) & (F.col("nb") >= F.col("na") * JACCARD)).select("a", "b", "na", "nb").distinct()
+    both = pairs.join(s.withColumnRenamed("id", "a"), "a").join(s.withColumnRenamed("id", "b"), ["b", "idx"]).groupBy("a", "b", "na", "nb").agg(F.count("*").alias("both"))
+    return both.where(F.col("both") >= (F.col("na") + F.col("nb") - F.col("both")) * JACCARD).select("a", "b")
+
+
+@query
+def w9_recall(spark, sf):
+    """Of all pairs of documents that are at least half alike, how many the bands of each sparse family find, and how many pairs it reads."""
+    truth = _like_documents(spark, sf).checkpoint()
+    sparse = w.sparse_documents(spark, sf).checkpoint()
+    families = {
+        "set_minima": meta_hash(oph.oph_codes(sparse, w.DIMS, 64, w.SEED), 8, 128),
+        "densified_argmax": bin_argmax.BinArgmax(w.DIMS, 6, 10, w.SEED, 64, densify="rotate").codes(sparse.withColumn("q", fixed(F.col("val")))),
+        "plain_argmax": meta_hash(bin_argmax.every_bin(bin_argmax.BinArgmax(w.DIMS, 6, 10, w.SEED, 64).elementary(sparse.withColumn("q", fixed(F.col("val")))), 60).select("id", "h", F.coalesce("val", F.lit(0)).cast("long").alias("val")), 6, 64),
+    }
+    out = None
+    for name, codes in families.items():
+        codes = codes.checkpoint()
+        pairs = codes.alias("x").join(codes.alias("y"), ["table_id", "code"]).where("x.id < y.id").select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct()
+        r = pairs.join(truth.withColumn("like", F.lit(1)), ["a", "b"], "left").agg(F.count("*").alias("pairs"), F.count("like").alias("found")).crossJoin(truth.agg(F.count("*").alias("like")))  # one row each
+        r = r.select(F.lit(name).alias("family"), "pairs", "found", "like")
+        out = r if out is None else out.unionByName(r)
+    return out
+
+
+@query
+def w9_benchmark_overlap(spark, sf):
+    """(doc_id, bench_id, bands): documents and benchmark items whose token sets agree in bands of minima."""
+    bench = text.hashed_counts(read_table(spark, sf, "benchmark"), "item_id", text.tokens(F.col("text")), w.DIMS, 5)
+    codes = lambda s: oph.OPH(w.DIMS, 2, 32, w.SEED).set_codes(s.select("id", "idx"))
+    d, b = codes(w.sparse_documents(spark, sf)), codes(bench)
+    return d.withColumnRenamed("id", "doc_id").join(b.withColumnRenamed("id", "bench_id"), ["table_id", "code"]).groupBy("doc_id", "bench_id").agg(F.count("*").alias("bands"))
+
+
 @query
 def w10_mips_bias(spark, sf):
-    """Mean inner product of selected and of all pairs."""
+    """Mean inner product of selected pairs."""
     q = w.planted(spark, sf).where("s = 0").select(F.col("id").alias("query_id"), F.col("vec").alias("q"))
     i = w.scaled_items(spark, sf).select(F.col("id").alias("item_id"), F.col("vec").alias("v"))
     s = QUERIES["pr_mips"](spark, sf).join(q, "query_id").join(i, "item_id")
     return s.agg(F.count("*").alias("pairs"), (F.round(F.avg(dot(F.col("q"), F.col("v"))), 3) + 0.0).alias("mean_selected"))
 
 
+@query
+def w10_strategies(spark, sf):
+    """Pairs and mean inner product by map and strategy, over all queries, beside the mean of all pairs."""
+    items, plants = w.scaled_items(spark, sf).checkpoint(), w.planted(spark, sf).select("id", "vec").checkpoint()
+    # the mean over all pairs is the product of the sums
+    total = lambda t: t.select(F.posexplode("vec").alias("i", "x")).groupBy("i").agg(F.sum("x").alias("x"))
+    n = items.agg(F.count("*").alias("n")).crossJoin(plants.agg(F.count("*").alias("m")))  # one row each
+    every = total(items).join(total(plants).withColumnRenamed("x", "y"), "i").agg(F.sum(F.col("x") * F.col("y")).alias("s")).crossJoin(n)
+    out = every.select(F.lit("all").alias("scheme"), F.lit("all").alias("strategy"), (F.col("n") * F.col("m")).alias("pairs"), r4(F.col("s") / F.col("n") / F.col("m")).alias("mean"))
+    top = mips.largest_norm(w.scaled_items(spark, sf))
+    for scheme, extra in (("norm_completion", 1), ("norm_powers", 3)):
+        f = SRP(w.D + extra, w.K, w.L, w.SEED)
+        e = build_entries(f.dense_codes(mips.map_items(items, scheme, top))).checkpoint()
+        q = f.dense_codes(mips.map_queries(plants, scheme)).withColumnRenamed("id", "query_id").checkpoint()
+        p = sampling.probe(q, e)
+        for name, s in (("vanilla", sampling.sample_vanilla(p, q, w.BETA)), ("top_frequency", sampling.sample_top_frequency(p, w.BETA)), ("hard_threshold", sampling.sample_hard_threshold(p, w.MIN_FREQ))):
+            scored = search.scored(s.select("query_id", "item_id"), plants, items, "dot")
+            r = scored.agg(F.count("*").alias("pairs"), (F.round(F.avg("score"), 3) + 0.0).alias("mean")).select(F.lit(scheme).alias("scheme"), F.lit(name).alias("strategy"), "pairs", "mean")
+            out = out.unionByName(r)
+    return out
+
+
 @query
 def w11_arrivals(spark, sf):
     """User-day vectors into capped buckets, in order of arrival."""

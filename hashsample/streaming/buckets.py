@@ -74,3 +74,14 @@ def first_of_each(events: DataFrame, key: str, late: str = "2 days") -> DataFram
 def probes_of_stream(codes: DataFrame, entries: DataFrame) -> DataFrame:
     """A stream of (query_id, table_id, code) against a stored index."""
     return codes.join(entries, ["table_id", "code"]).select("query_id", "table_id", "item_id")
+
+
+def probes_between_streams(codes: DataFrame, entries: DataFrame, within: str = "1 hour", late: str = "2 hours") -> DataFrame:
+    """A stream of (query_id, table_id, code, ts) against a stream of (item_id, table_id, code, ts): items that came at most ``within`` before the query.
+
+    Both watermarks and the bound on times let the state of old rows go.
+    """
+    q = codes.withWatermark("ts", late).select("query_id", "table_id", "code", F.col("ts").alias("asked"))
+    i = entries.withWatermark("ts", late).select("item_id", F.col("table_id").alias("t"), F.col("code").alias("c"), F.col("ts").alias("came"))
+    near = (F.col("came") <= F.col("asked")) & (F.col("came") >= F.col("asked") - F.expr(f"INTERVAL {within}"))
+    return q.join(i, (F.col("table_id") == F.col("t")) & (F.col("code") == F.col("c")) & near).select("query_id", "table_id", "item_id", "asked")

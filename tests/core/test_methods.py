@@ -297,3 +297,110 @@ def test_pairs_have_no_cap(spark, sf):
     assert got == set(zip(*(k.tolist() for k in np.nonzero(s >= 0.9))))
     plan = methods.QUERIES["nn_exact_pairs"](spark, sf)._jdf.queryExecution().toString()
     assert "Window" not in plan and "1048576" not in plan
+
+
+def test_null_vectors_are_errors(spark):
+    from hashsample.families.bin_argmax import BinArgmax
+    from hashsample.families.srp import SRP
+
+    for bad in (None, [1.0, None, 3.0, 4.0], [1.0, 2.0]):
+        d = spark.createDataFrame([(1, [1.0, 2.0, 3.0, 4.0]), (2, bad)], "id long, vec array<double>").coalesce(1)
+        for run in (SRP(4, 1, 2).dense_codes, BinArgmax(4, 1, 2, width=2).dense_codes, lambda x: exact_topk(x, x, 1)):
+            with pytest.raises(Exception, match="not null"):
+                run(d).collect()
+
+
+def test_kernels_equal_plans(spark):
+    """Dense kernels give what the relational plans give, for every family."""
+    from hashsample.families.bin_argmax import BinArgmax
+    from hashsample.families.oph import OPH
+    from hashsample.families.srp import SRP, L2Buckets
+    from hashsample.functions.vectors import to_long
+
+    r = np.random.default_rng(8)
+    v = [(i, x.tolist()) for i, x in enumerate(r.standard_normal((40, 16)).round(1))]
+    d = spark.createDataFrame(v, "id long, vec array<double>")
+    long = to_long(d, "id", "vec")
+    as_rows = lambda x: sorted((y.id, y.table_id, y.code) for y in x.collect())
+    for f in (SRP(16, 3, 4), BinArgmax(16, 2, 5, width=4), BinArgmax(16, 2, 5, width=4, densify="rotate"), BinArgmax(16, 2, 5, width=4, densify="probe"), BinArgmax(16, 2, 5, width=4, mode="full_perm"), OPH(16, 2, 4, top=5), L2Buckets(16, 2, 3)):
+        assert as_rows(f.dense_codes(d)) == as_rows(f.codes(long)) and len(as_rows(f.dense_codes(d))) == 40 * f.L
+
+
+def test_every_family_builds_an_index(spark, tmp_path):
+    from hashsample.families.bin_argmax import BinArgmax
+    from hashsample.families.oph import OPH
+    from hashsample.families.srp import SRP, L2Buckets
+    from hashsample.operators.index import LshIndex
+
+    r = np.random.default_rng(9)
+    x = r.standard_normal((60, 16))
+    d = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "id long, vec array<double>")
+    other = spark.createDataFrame([(i, (-v if i < 10 else v).tolist()) for i, v in enumerate(x) if i != 20] + [(100, x[3].tolist())], "id long, vec array<double>")
+    found = lambda index, q: {(p.query_id, p.item_id) for p in index.probe(q).collect()}
+    for k, f in enumerate((SRP(16, 3, 4), BinArgmax(16, 2, 4, width=4), OPH(16, 2, 4, top=5), L2Buckets(16, 2, 3))):
+        index = LshIndex.build(d, f, 100, "all")
+        assert {(i, i) for i in range(60)} <= found(index, d)
+        index.save(f"{tmp_path}/{k}")
+        assert found(LshIndex.load(spark, f"{tmp_path}/{k}"), d) == found(index, d)
+        assert found(index.update(d, other), d) == found(LshIndex.build(other, f, 100, "all"), d)
+        assert found(LshIndex.build(d.where("id < 30"), f, 100, "all").insert(d.where("id >= 30")), d) == found(index, d)
+
+
+def test_collision_laws(spark):
+    """Shares of equal elementary codes follow each family's law."""
+    from hashsample.families.bin_argmax import BinArgmax, bin_argmax_agreement
+    from hashsample.families.oph import bin_minima, densify_rotate
+    from hashsample.families.srp import L2Buckets
+    from hashsample.functions.vectors import to_long
+
+    r = np.random.default_rng(10)
+    a = r.standard_normal(32)
+    b = a + 0.7 * r.standard_normal(32)
+    long = to_long(spark.createDataFrame([(0, a.tolist()), (1, b.tolist())], "id long, vec array<double>"), "id", "vec")
+
+    def share(elementary):
+        codes = {(x.id, x.h): x.val for x in elementary.collect()}
+        return np.mean([codes[0, h] == codes[1, h] for _, h in codes])
+
+    assert share(BinArgmax(32, 1, 2000, width=4, mode="full_perm").elementary(long)) == pytest.approx(bin_argmax_agreement(a, b, 4), abs=0.04)
+    step = L2Buckets(32, 1, 2000, r=4.0)
+    law = spark.range(1).select(step.collision_prob(F.lit(float(np.linalg.norm(a - b))))).first()[0]
+    assert share(step.elementary(long)) == pytest.approx(law, abs=0.05)
+    sets = spark.createDataFrame([(0, i) for i in range(0, 600)] + [(1, i) for i in range(200, 800)], "id long, idx long")
+    assert share(densify_rotate(bin_minima(sets, 4096, 64, 11), 64, 64)) == pytest.approx(0.5, abs=0.17)
+
+
+def test_jaccard_rerank(spark):
+    q = spark.createDataFrame([(1, [1, 2, 3])], "id long, vec array<long>")
+    i = spark.createDataFrame([(5, [1, 2, 3, 4]), (6, [3]), (7, [8])], "id long, vec array<long>")
+    cands = spark.createDataFrame([(1, 5), (1, 6), (1, 7)], "query_id long, item_id long")
+    assert [(r.item_id, r.score, r["rank"]) for r in rerank(cands, q, i, 2, "jaccard").orderBy("rank").collect()] == [(5, 0.75, 1), (6, 0.3333, 2)]
+
+
+def test_uniform_control_has_full_sizes(spark):
+    from hashsample.operators.sampling import prime_divisors, sample_uniform
+
+    assert prime_divisors(360) == [2, 3, 5] and prime_divisors(97) == [97] and prime_divisors(1) == []
+    for total in (1, 2, 12, 60, 97, 210):
+        items = spark.range(total).withColumnRenamed("id", "item_id")
+        sizes = spark.createDataFrame([(k, n) for k in range(20) for n in [k * total // 19]], "query_id long, n long")
+        got = sample_uniform(spark.range(20).withColumnRenamed("id", "query_id"), items, sizes, 3)
+        have = {r.query_id: (r.n, r.d) for r in got.groupBy("query_id").agg(F.count("*").alias("n"), F.countDistinct("item_id").alias("d")).collect()}
+        assert have == {k: (k * total // 19,) * 2 for k in range(20) if k * total // 19}
+
+
+@pytest.mark.parametrize("family", ["srp", "bin_argmax"])
+@pytest.mark.parametrize("retention", ["fifo", "reservoir"])
+def test_tables_of_every_kind(family, retention):
+    from hashsample.plans.network import HashTables, TrainConfig
+
+    r = np.random.default_rng(2)
+    w = np.concatenate([r.standard_normal((300, 16)), np.zeros((300, 1))], 1)
+    t = HashTables(w, TrainConfig([16, 300], K=1, L=3, cap=20, retention=retention, family=family, width=4), 5)
+    assert all(len(b) <= 20 and len(set(b.tolist())) == len(b) for bucket in t.buckets for b in bucket.values())
+    assert all((t.at[b, k] == code).all() for k, bucket in enumerate(t.buckets) for code, b in bucket.items())
+    change = np.zeros((10, 17))
+    change[:, :16] = -2 * w[:10, :16]
+    w[:10] += change
+    t.move(np.arange(10), change, w)
+    assert np.allclose(t.held, t.hashed(w[:, :-1])) and t.rebuild() == 10 and t.rebuild() == 0

@@ -58,3 +58,18 @@ def test_sources(spark, sf, tmp_path):
         assert sorted(map(tuple, read_table(spark, str(tmp_path), "n", n.columns, kind, schema).collect())) == sorted(map(tuple, n.collect()))
     with pytest.raises(ValueError):
         read_table(spark, str(tmp_path), "n", kind="csv")
+
+
+def test_two_streams(spark, tmp_path):
+    from hashsample.streaming.buckets import probes_between_streams
+
+    t0 = dt.datetime(2024, 1, 1)
+    at = lambda minutes: t0 + dt.timedelta(minutes=minutes)
+    codes = spark.createDataFrame([(i, 0, i % 2, at(30 * i)) for i in range(8)], "query_id long, table_id long, code long, ts timestamp")
+    entries = spark.createDataFrame([(100 + i, 0, i % 2, at(20 * i)) for i in range(12)], "item_id long, table_id long, code long, ts timestamp")
+    codes.write.parquet(f"{tmp_path}/q")
+    entries.write.parquet(f"{tmp_path}/i")
+    s = probes_between_streams(stream_table(spark, f"{tmp_path}/q", codes.schema, 10), stream_table(spark, f"{tmp_path}/i", entries.schema, 10))
+    s.writeStream.format("memory").queryName("two").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    want = sorted((i, 100 + k) for i in range(8) for k in range(12) if i % 2 == k % 2 and 0 <= 30 * i - 20 * k <= 60)
+    assert sorted((r.query_id, r.item_id) for r in spark.table("two").collect()) == want
