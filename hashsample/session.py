@@ -40,9 +40,17 @@ def shared_folder(spark: SparkSession) -> str:
             spark.sparkContext.setCheckpointDir(found)
         return found
     if spark.sparkContext.getCheckpointDir() is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
         spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="hashsample-shared-"))
     return spark.sparkContext.getCheckpointDir()
 
 
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def remove_folder(spark: SparkSession, path: str) -> None:
+    """Remove a written folder, in whatever store it is."""
+    to = spark._jvm.org.apache.hadoop.fs.Path(path)
+    to.getFileSystem(spark._jsc.hadoopConfiguration()).delete(to, True)
