@@ -3,7 +3,7 @@ import random
 import numpy as np
 import pytest
 
-from hashsample.llm.quality import accepted, best_cut, filter_quality, fit, importance, kth_largest, log_ratio, scores
+from hashsample.llm.quality import BUCKETS, accepted, best_cut, filter_quality, fit, importance, kth_largest, log_ratio, scores
 
 
 def corpus(n=900):
@@ -59,7 +59,7 @@ def test_no_labels_keep_all(frames):
 
 def test_importance_is_the_sum_of_ratios(spark):
     docs = [(1, "a b a"), (2, "B"), (3, None)]
-    weights = np.random.default_rng(0).standard_normal(1 << 17)
+    weights = np.stack([np.zeros(BUCKETS), -np.random.default_rng(0).random(BUCKETS)])
 
     class M:
         pass
@@ -83,5 +83,12 @@ def test_kth_largest(spark, k):
 def test_cut_and_ratio():
     assert best_cut(np.array([1.0, 2, 3, 4]), np.array([False, False, True, True])) == 2.5
     assert best_cut(np.array([1.0]), np.array([True])) == -np.inf
-    w = log_ratio(np.array([0, 100, 50]), np.array([1000, 1000, 1000]))
-    assert w[0] < -3 and w[1] > 0 and w[2] == 0
+    many = np.full((2, 1000), 1000)
+    target, other = many // 10, many // 50
+    target[:, :3], other[:, :3] = [[0], [0]] + np.array([0, 300, 60]), [[0], [0]] + np.array([200, 2, 25])
+    w = log_ratio(target, other, many)
+    off = w[1, 5]
+    assert -0.01 < off < 0 and (w[1, 3:] == off).all() and (w[0, 1:] == 0).all()
+    assert w[0, 0] < -3 and w[1, 0] == off and w[1, 1] > 0.9 and -0.6 < w[1, 2] < -0.4
+    none = np.zeros((2, 6), int)
+    assert (log_ratio(none, none, none) == 0).all()
