@@ -61,8 +61,7 @@ def op7_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = schedule(table(spark, sf_dir, "documents"))
-    finish = F.coalesce(F.get("turns", F.lit(0))["finish"], F.lit(2.0))
-    return mixed.withColumn("first_finish", finish).orderBy("first_finish", "doc_id").select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), taken_words().alias("taken"))
+    return mixed.select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), taken_words().alias("taken"))
 
 
 def op9_suffixes(spark: SparkSession, sf_dir: str) -> DataFrame:
