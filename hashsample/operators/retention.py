@@ -18,7 +18,7 @@ def numbered(entries: DataFrame) -> DataFrame:
     return entries.withColumn("arrival", F.row_number().over(Window.partitionBy(*BUCKET).orderBy("item_id")).cast("long"))
 
 
-def slots(entries: DataFrame, cap: int, policy: str, seed: int) -> DataFrame:
+def slots(entries: DataFrame, cap: int | Column, policy: str, seed: int) -> DataFrame:
     """Adds the slot that each arrival writes, null where it is turned away."""
     i = F.col("arrival")
     if policy == "fifo":

@@ -626,17 +626,12 @@ def w3_strategies(spark, sf):
 
 @query
 def w4_insertion(spark, sf):
-    """Slot writes and kept ids of all part neurons, by policy and cap."""
+    """Slot writes and kept ids of all part neurons, by policy and cap: all caps in one aggregation over buckets."""
     e, _ = neuron_probes(spark, sf)
-    a = retention.numbered(e).checkpoint()
-    out = None
-    for cap in (8, 32, 128):
-        for policy in ("reservoir", "fifo"):
-            kept = retention.retain(a, cap, policy, 7).agg(F.count("*").alias("kept"))
-            writes = retention.slots(a, cap, policy, 7).agg(F.count("slot").alias("writes"))
-            r = kept.crossJoin(writes).select(F.lit(policy).alias("policy"), F.lit(cap).alias("cap"), "kept", "writes")  # one row each
-            out = r if out is None else out.unionByName(r)
-    return out
+    capped = retention.numbered(e).withColumn("cap", F.explode(F.array(*map(F.lit, (8, 32, 128)))))
+    per = retention.slots(capped, F.col("cap"), "reservoir", 7).groupBy("cap", "table_id", "code").agg(F.count("*").alias("n"), F.count("slot").alias("written"))
+    total = per.groupBy("cap").agg(F.sum(F.least("n", "cap")).alias("kept"), F.sum("written").alias("reservoir"), F.sum("n").alias("fifo"))
+    return total.select("cap", "kept", F.explode(F.array(*[F.struct(F.lit(p).alias("policy"), F.col(p).alias("writes")) for p in ("reservoir", "fifo")])).alias("x")).select("x.policy", "cap", "kept", "x.writes")
 
 
 @query

@@ -7,7 +7,7 @@ import __spark_entry__ as entry
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 CORE = sorted(n for n in entry.oracle_sql() if not n.startswith("op"))
-SOME = [n for n in CORE if n.startswith(("h_", "ix_", "up_", "pr_", "th_", "net_grad", "net_step", "w4", "rel_asof", "rel_interval", "st_"))]
+SOME = [n for n in CORE if n.startswith(("h_", "ix_", "up_", "pr_", "th_", "net_grad", "net_step", "nn_", "w1", "w2", "w3", "w4", "w9", "rel_asof", "rel_interval", "st_"))]
 
 
 @pytest.fixture(scope="module")
