@@ -2,16 +2,31 @@
 
 Each stage takes (spark, docs, sf_dir) and works on all documents that the one
 before kept; what it decides is what the next one sees. All but the last return
-the columns of documents. ``run`` writes each stage's result as Parquet into
-the shared folder and reads it again.
+the columns of documents, of the same types. ``run`` writes each stage's result
+as Parquet into the shared folder, reads it again, and removes a stage's files
+once the next one is written.
+
+Every stage is defined for every input, and returns an empty table for one:
+
+* quality: a null or empty text has importance 0; equal texts of one id fare
+  alike, and texts of several ids by their own draws; without labels of both
+  kinds all are kept.
+* near duplicates: a null or empty text, and a null doc_id, is in no group and
+  stays; rows that repeat an id that stays all stay.
+* repeated bytes: a null text stays null; a null doc_id loses nothing; an id is
+  taken to identify a text.
+* decontamination: a null or empty text has no window and stays; with an empty
+  benchmark all are kept.
+* mixing: a null text has size 0; a null source is one of its own.
+
+Very long texts are worked on whole. Other columns, whatever their names, pass
+through the first four stages.
 """
 
 from __future__ import annotations
 
 import uuid
 
-import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,8 +34,8 @@ from hashsample.llm.decontaminate import without_contaminated
 from hashsample.llm.mixing import schedule, taken_words
 from hashsample.llm.near_duplicates import near_duplicates
 from hashsample.llm.quality import filter_quality
-from hashsample.llm.suffixes import remove_repeated_bytes, valid_text
-from hashsample.session import shared_folder
+from hashsample.llm.suffixes import without_repeated_bytes
+from hashsample.session import remove_folder, shared_folder
 
 #: Five-word shingles and a similarity of 0.8, in percent.
 SHINGLE, PERCENT = 5, 80
@@ -39,27 +54,12 @@ def near_duplicate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
     """One document of each group of near duplicates, that of least doc_id."""
     found = near_duplicates(docs.select("doc_id", "text"), SHINGLE, PERCENT)
     gone = found.where(~F.col("kept")).select(F.col("doc_id").alias("gone_id")).distinct()
-    return docs.join(gone, docs.doc_id == gone.gone_id, "left_anti")
+    return docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")
 
 
 def repeated_bytes(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """All documents, without the byte strings that repeat from smaller documents; runs shrink to whole characters."""
-    cut = remove_repeated_bytes(docs.select("doc_id", "text")).where("size(starts) > 0").select(F.col("doc_id").alias("cut_id"), "starts", "ends").dropDuplicates(["cut_id"])
-    columns, text = docs.columns, docs.columns.index("text")
-    size = columns.index("n_chars") if "n_chars" in columns else None
-
-    def run(batches):
-        for b in batches:
-            k = len(columns)
-            old, starts, ends = b.column(text).to_pylist(), b.column(k).to_pylist(), b.column(k + 1).to_pylist()
-            new = [t if s is None or t is None else valid_text(np.frombuffer(t.encode(), np.uint8), s, e).decode() for t, s, e in zip(old, starts, ends)]
-            out = list(b.columns[:k])
-            out[text] = pa.array(new, b.column(text).type)
-            if size is not None:
-                out[size] = pa.array([n if t is u else len(u) for t, u, n in zip(old, new, b.column(size).to_pylist())], b.column(size).type)
-            yield pa.record_batch(out, names=columns)
-
-    return docs.join(cut, docs.doc_id == cut.cut_id, "left").select(*[docs[c] for c in columns], "starts", "ends").mapInArrow(run, docs.schema)
+    return without_repeated_bytes(docs)
 
 
 def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -84,4 +84,6 @@ def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     for k, (_, stage) in enumerate(STAGES):
         stage(spark, docs, sf_dir).write.parquet(f"{folder}/{k}")
         docs = spark.read.parquet(f"{folder}/{k}")
+        if k:
+            remove_folder(spark, f"{folder}/{k - 1}")
     return docs
