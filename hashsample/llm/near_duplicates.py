@@ -422,7 +422,9 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, percent: int = 80, trees:
     # a node too large for a task is taken in chunks here, and in pairs of blocks below
     nodes = fit if large is None else fit.unionByName(_in_chunks(large.withColumn("size", F.lit(0))).withColumn("depth", F.lit(LEVELS)))
     held = nodes.join(reps.select("rep", "tokens"), "rep").select("node", "rep", "depth", "tokens")
-    near = components(by_node(held).mapInArrow(_estimated(least, threshold), EDGES)).select(F.col("component").alias("node"), F.col("id").alias("rep"))
+    # cut here, or the next stage would keep two Python workers a task
+    seem = by_node(held).mapInArrow(_estimated(least, threshold), EDGES).checkpoint()
+    near = components(seem).select(F.col("component").alias("node"), F.col("id").alias("rep"))
     member = near.join(sizes, "rep").checkpoint()
     sized = member.groupBy("node").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("size"))
     hot = sized.where((F.col("n") > CHUNK) | ((F.col("n") > 2) & (F.col("size") > CHUNK_SHINGLES))).checkpoint()
