@@ -64,6 +64,15 @@ _COUNTS = pa.schema([("part", pa.int32()), ("counts", pa.binary())])
 _PARTS = 16
 
 
+def _packed(counts: np.ndarray) -> bytes:
+    """Low bytes of all counts, then the next: high ones are mostly zero and compress away."""
+    return np.ascontiguousarray(counts.astype("<i8").view(np.uint8).reshape(-1, 8).T).tobytes()
+
+
+def _unpacked(raw: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(raw, np.uint8).reshape(8, -1).T).view("<i8").ravel()
+
+
 def _counted(batches):
     """Bucket counts of a task by group, of tokens and of documents, in parts."""
     total: dict[int, np.ndarray] = {}
@@ -75,24 +84,24 @@ def _counted(batches):
             for g in np.unique(group).tolist():
                 total[2 * g + kind] = total.get(2 * g + kind, 0) + np.bincount(b[group[d] == g], minlength=BUCKETS)
     for g, counts in total.items():
-        yield pa.record_batch([pa.array(g * _PARTS + np.arange(_PARTS), pa.int32()), pa.array([x.tobytes() for x in counts.reshape(_PARTS, -1)], pa.binary())], schema=_COUNTS)
+        yield pa.record_batch([pa.array(g * _PARTS + np.arange(_PARTS), pa.int32()), pa.array([_packed(x) for x in counts.reshape(_PARTS, -1)], pa.binary())], schema=_COUNTS)
 
 
 def _summed(batches):
     held: dict[int, np.ndarray] = {}
     for b in batches:
         for part, raw in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-            held[part] = held.get(part, 0) + np.frombuffer(raw, np.int64)
+            held[part] = held.get(part, 0) + _unpacked(raw)
     if held:
-        yield pa.record_batch([pa.array(list(held), pa.int32()), pa.array([x.tobytes() for x in held.values()], pa.binary())], schema=_COUNTS)
+        yield pa.record_batch([pa.array(list(held), pa.int32()), pa.array([_packed(x) for x in held.values()], pa.binary())], schema=_COUNTS)
 
 
 def bucket_counts(texts: DataFrame, groups: int = 1) -> np.ndarray:
     """(groups, 2, buckets): counts of tokens and of documents over all texts by their column ``part``; what reaches the driver has the size of the model."""
-    rows = texts.select(F.col("text").cast("string").alias("text"), F.col("part").cast("int").alias("part")).mapInArrow(_counted, COUNTS).repartition(2 * groups * _PARTS, "part").mapInArrow(_summed, COUNTS).toLocalIterator()
+    rows = texts.select(F.col("text").cast("string").alias("text"), F.col("part").cast("int").alias("part")).mapInArrow(_counted, COUNTS).repartition(_PARTS, "part").mapInArrow(_summed, COUNTS).collect()
     out = np.zeros((2 * groups * _PARTS, BUCKETS // _PARTS), np.int64)
     for r in rows:
-        out[r.part] = np.frombuffer(r.counts, np.int64)
+        out[r.part] = _unpacked(r.counts)
     return out.reshape(groups, 2, BUCKETS)
 
 

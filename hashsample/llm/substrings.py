@@ -7,13 +7,18 @@ Lengths are bounded (2 words a run and 4 a pair in round one, 4 and 8 in round
 two), so the parse of a passage agrees wherever it stands, but for 12 words at
 either end: 2 + 2 + 4 + 4, one run and one symbol a round. A window of 50 words
 hence holds shared symbols that start in [12, 31) of it; the least of them by
-hash stands for the window, and 32 words about it are its key. Keys in one
-document only are dropped; windows about the others are compared by the hash
-of all their words.
+hash stands for the window, and 32 words about it are its key.
+
+Names and keys only say where to look. Keys in one document only are dropped;
+of the others, the context travels: the words of all windows that the symbol
+stands for. Contexts whose bytes equal a smaller document's are removed in the
+task that gathers them or in that which holds the key; windows of the rest that
+agree in a hash are compared byte by byte there.
 
 Results are defined for every input: null or empty text has no words; a null
 doc_id has no smaller one and loses nothing; repeated rows get equal results
-(an id is taken to identify a text); other columns are not read.
+(an id is taken to identify a text); other columns are not read; an empty table
+gives no rows.
 """
 
 from __future__ import annotations
@@ -25,8 +30,9 @@ from pyspark.sql import functions as F
 
 from hashsample.session import shuffle_width
 
-from .blocks import U64, NONE, PrefixHash, Words, blocks, chosen_positions, merged, mix64, utf8
-from .postings import SHARDED, Sharder, one_row_a_document, places_of, resolve, split_shared, split_smaller
+from .blocks import U64, NONE, PrefixHash, Words, blocks, chosen_positions, merged, mix64, segments, utf8
+from .postings import SHARDED, Sharder, one_row_a_document, places_of, resolve, split_shared
+from .suffixes import Contexts, by_groups, same_bytes, sharded, spread
 
 MARGIN, SPREAD = 12, 19  # of a window of 50: words whose parse may differ at an end, and starts among which one is chosen
 RUN_CAPS, PAIR_CAPS = (2, 4), (4, 8)
@@ -88,6 +94,10 @@ def _windows(words: Words, window: int):
     return doc, chosen_positions(order, spread, valid, MARGIN)
 
 
+def _keys(words: Words, at: np.ndarray, window: int) -> np.ndarray:
+    return PrefixHash(words.code).of(at - MARGIN, at + window - MARGIN - SPREAD - (window - 50) + 1)
+
+
 def _anchors(shards: int, window: int):
     def run(batches):
         out = Sharder(shards, split_shared)
@@ -96,17 +106,25 @@ def _anchors(shards: int, window: int):
             doc, (at, _, _) = _windows(w, window)
             if not len(at):
                 continue
-            key = PrefixHash(w.code).of(at - MARGIN, at + window - MARGIN - SPREAD - (window - 50) + 1)
             d = doc[at]
-            yield from out.add(ids.to_numpy(zero_copy_only=False)[d], at - w.first[d], key)
+            yield from out.add(ids.to_numpy(zero_copy_only=False)[d], at - w.first[d], _keys(w, at, window))
         yield from out.flush()
 
     return run
 
 
-def _compared(shards: int, window: int):
+class Passages(Contexts):
+    """As contexts of bytes, in words, each followed by one space: ``start``, ``count`` and ``shift`` count words."""
+
+    FIELDS = (*Contexts.FIELDS, ("bytes", np.uint32))
+
+    def sizes(self) -> np.ndarray:
+        return self.fields[5].astype(np.int64)
+
+
+def _context_blocks(shards: int, window: int, enough: int = 6 << 20):
     def run(batches):
-        out = Sharder(shards, split_smaller)
+        held, total = [], 0
         for buf, off, (ids, places) in blocks(batches, ["doc_id", "places"]):
             w = Words(buf, off)
             doc, (at, lo, hi) = _windows(w, window)
@@ -116,19 +134,58 @@ def _compared(shards: int, window: int):
             for k, value in enumerate(places.to_pylist()):
                 p = places_of(value)
                 wanted[(p + w.first[k])[p < w.count[k]]] = True
-            lo, n = lo[wanted[at]], (hi - lo + 1)[wanted[at]]
-            if not len(lo):
+            of = wanted[at]
+            at, lo, hi = at[of], lo[of], hi[of]
+            if not len(at):
                 continue
-            # windows that choose one place follow each other, within one document
-            at = np.repeat(lo - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
-            key = PrefixHash(w.code).fixed(window)[at]
-            d = doc[at]
-            yield from out.add(ids.to_numpy(zero_copy_only=False)[d], at - w.first[d], key)
-        yield from out.flush()
+            size = w.end - w.start
+            place = np.concatenate([[0], np.cumsum(size + 1)])
+            spaced = np.full(place[-1], 0x20, np.uint8)
+            spaced[spread(place[:-1], size)] = buf[spread(w.start, size)]
+            d, first, after = doc[at], place[lo], place[hi + window]
+            fields = [_keys(w, at, window), ids.to_numpy(zero_copy_only=False)[d], lo - w.first[d], (hi - lo + 1).astype(np.uint8), (at - lo).astype(np.uint8), after - first]
+            held.append(Passages(fields, spaced[spread(first, after - first)], window))
+            total += len(held[-1].data)
+            if total >= enough:
+                yield sharded(held, shards)
+                held, total = [], 0
+        if total:
+            yield sharded(held, shards)
 
     return run
 
 
+def repeated_windows(part: Passages):
+    """(document, first word, 1) of windows that also start in a smaller document, for whole groups of one key."""
+    gone, left = part.copies()
+    yield part.doc[gone], part.start[gone].astype(np.int64), part.count[gone]
+    if not len(left):
+        return
+    part = part.take(left)
+    words = Words(part.data, part.off)
+    n = part.count.astype(np.int64)
+    row = np.repeat(np.arange(len(n)), n)
+    step = spread(np.zeros(len(n), np.int64), n)
+    first = words.first[row] + step
+    a, b = words.start[first], words.end[first + part.length - 1]
+    h, doc = PrefixHash(words.code).fixed(part.length)[first], part.doc[row]
+    while len(h):
+        o = np.lexsort((doc, h))
+        cuts = segments(h[o])
+        lead = np.repeat(o[cuts[:-1]], np.diff(cuts))
+        size = b - a
+        same = size[o] == size[lead]
+        for k in np.unique(size[o[same]]).tolist():
+            at = np.flatnonzero(same & (size[o] == k))
+            at = at[o[at] != lead[at]]
+            same[at] = same_bytes(part.data, a[o[at]], a[lead[at]], k)
+        found = o[same & (doc[o] > doc[lead])]
+        yield doc[found], part.start[row[found]].astype(np.int64) + step[found], np.ones(len(found), np.uint8)
+        # windows of one hash and other bytes are compared among themselves
+        again = o[~same]
+        h, doc, a, b, row, step = h[again], doc[again], a[again], b[again], row[again], step[again]
+
+
 OUT = "doc_id long, n_words long, kept string, starts array<int>, ends array<int>"
 _OUT = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("kept", pa.string()), ("starts", pa.list_(pa.int32())), ("ends", pa.list_(pa.int32()))])
 
@@ -140,9 +197,9 @@ def _removed(window: int):
             w = Words(buf, off, code=False)
             raw = buf.tobytes()
             kept, starts, ends = [], [], []
-            for k, value in enumerate(batch.column(2).to_pylist()):
+            for k, (value, count) in enumerate(zip(batch.column(2).to_pylist(), batch.column(3).to_pylist())):
                 p = places_of(value)
-                s, e = merged(p, p + window)
+                s, e = merged(p, p + np.frombuffer(count or b"", np.uint8) + window - 1)
                 starts.append(s.astype(np.int32)), ends.append(e.astype(np.int32))
                 a, b = w.first[k], w.first[k + 1]
                 left = np.ones(b - a, bool)
@@ -168,9 +225,8 @@ def remove_repeated_passages(docs: DataFrame, window: int = 50) -> DataFrame:
     known = texts.where(F.col("doc_id").isNotNull())
     dealt = known.repartition(width, "doc_id")
     shared = known.mapInArrow(_anchors(shards, window), SHARDED).repartition(width, "shard").mapInArrow(resolve(split_shared, shards), SHARDED)
-    asked = one_row_a_document(shared, width).select("doc_id", "places")
-    repeats = dealt.join(asked, "doc_id").mapInArrow(_compared(shards, window), SHARDED).repartition(width, "shard").mapInArrow(resolve(split_smaller, shards), SHARDED)
-    found = one_row_a_document(repeats, width).select("doc_id", "places")
-    rest = texts.where(F.col("doc_id").isNull()).withColumn("places", F.lit(None).cast("binary"))
+    repeats = dealt.join(one_row_a_document(shared, width), "doc_id").mapInArrow(_context_blocks(shards, window), SHARDED).repartition(width, "shard").mapInArrow(by_groups(Passages, repeated_windows, window, shards), SHARDED)
+    found = one_row_a_document(repeats, width)
+    rest = texts.where(F.col("doc_id").isNull()).select("*", F.lit(None).cast("binary").alias("places"), F.lit(None).cast("binary").alias("extra"))
     # each side is mapped by itself: a union of the inputs would rename columns, and the text would be dealt out twice
-    return dealt.join(found, "doc_id", "left").select("doc_id", "text", "places").mapInArrow(_removed(window), OUT).unionByName(rest.mapInArrow(_removed(window), OUT))
+    return dealt.join(found, "doc_id", "left").mapInArrow(_removed(window), OUT).unionByName(rest.mapInArrow(_removed(window), OUT))

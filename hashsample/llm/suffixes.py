@@ -95,9 +95,9 @@ def same_bytes(buf: np.ndarray, a: np.ndarray, b: np.ndarray, depth: int, step:
     return out
 
 
-def equal_suffixes(buf: np.ndarray, at: np.ndarray, kind: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray]:
+def equal_suffixes(buf: np.ndarray, at: np.ndarray, kind: np.ndarray, depth: int, prefix: PrefixHash | None = None) -> tuple[np.ndarray, np.ndarray]:
     """Suffix order, and for each place in it the number of its group of equal (kind, first bytes)."""
-    prefix = PrefixHash(BYTE_CODE[buf])
+    prefix = prefix or PrefixHash(BYTE_CODE[buf])
     order = suffix_sort(buf, at, kind, depth, prefix)
     if not len(order):
         return order, order
@@ -160,7 +160,7 @@ def _by_gram(shards: int):
     return reduce
 
 
-def _spread(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+def spread(starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
     """All of [start, start + size) in turn."""
     return np.repeat(starts - np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes) + np.arange(sizes.sum()) if len(sizes) else np.zeros(0, np.int64)
 
@@ -172,30 +172,33 @@ class Contexts:
 
     def __init__(self, fields: list[np.ndarray], data: np.ndarray, length: int):
         self.fields, self.data, self.length = fields, data, length
-        self.key, self.doc, self.start, self.count, self.shift = fields
-        self.size = self.count.astype(np.int64) + length - 1
+        self.key, self.doc, self.start, self.count, self.shift = fields[:5]
+        self.size = self.sizes()
         self.off = np.concatenate([[0], np.cumsum(self.size)])
 
+    def sizes(self) -> np.ndarray:
+        return self.count.astype(np.int64) + self.length - 1
+
     def take(self, rows: np.ndarray) -> Contexts:
-        return Contexts([f[rows] for f in self.fields], self.data[_spread(self.off[rows], self.size[rows])], self.length)
+        return type(self)([f[rows] for f in self.fields], self.data[spread(self.off[rows], self.size[rows])], self.length)
 
-    @staticmethod
-    def joined(parts: list[Contexts]) -> Contexts:
-        return Contexts([np.concatenate(x) for x in zip(*(p.fields for p in parts))], np.concatenate([p.data for p in parts]), parts[0].length)
+    @classmethod
+    def joined(cls, parts: list[Contexts]) -> Contexts:
+        return cls([np.concatenate(x) for x in zip(*(p.fields for p in parts))], np.concatenate([p.data for p in parts]), parts[0].length)
 
     def dump(self) -> bytes:
         data = self.data.tobytes()
         head = np.array([len(self.doc), len(data)], np.int64).tobytes()
         return b"".join([head, *(np.ascontiguousarray(f.astype(t)).tobytes() for f, (_, t) in zip(self.fields, self.FIELDS)), pa.compress(data, codec="zstd", asbytes=True)])
 
-    @staticmethod
-    def load(block: bytes, length: int) -> Contexts:
+    @classmethod
+    def load(cls, block: bytes, length: int) -> Contexts:
         (n, size), at, fields = (int(x) for x in np.frombuffer(block, np.int64, 2)), 16, []
-        for _, t in Contexts.FIELDS:
+        for _, t in cls.FIELDS:
             fields.append(np.frombuffer(block, t, n, at))
             at += n * np.dtype(t).itemsize
         data = pa.decompress(memoryview(block)[at:], decompressed_size=size, codec="zstd", asbytes=True) if size else b""
-        return Contexts(fields, np.frombuffer(data, np.uint8), length)
+        return cls(fields, np.frombuffer(data, np.uint8), length)
 
     def copies(self) -> tuple[np.ndarray, np.ndarray]:
         """(rows whose bytes, verified, also stand in a smaller document here; the other rows)."""
@@ -218,22 +221,22 @@ class Contexts:
         return np.flatnonzero(gone), np.flatnonzero(~gone)
 
 
-def _context_blocks(shards: int, length: int, enough: int = 6 << 20):
+def sharded(held: list[Contexts], shards: int) -> pa.RecordBatch:
     """Contexts by gram, and ranges of those that a smaller document has among the contexts gathered here, by document, below zero."""
+    all_ = held[0].joined(held)
+    gone, left = all_.copies()
+    shard = ((all_.key[left] >> U64(48)) % U64(shards)).astype(np.int64)
+    o = np.argsort(shard, kind="stable")
+    cuts = segments(shard[o])
+    rows = [(int(shard[o[a]]), all_.take(left[o[a:b]]).dump()) for a, b in zip(cuts[:-1], cuts[1:]) if b > a]
+    doc, start, count = all_.doc[gone], all_.start[gone].astype(np.int64), all_.count[gone]
+    o = np.lexsort((start, doc))
+    if len(o):
+        rows.append((-1 - int(doc[o[0]] % shards), pack(doc[o], start[o], as_bytes(count[o], 1))))
+    return batch_of(rows)
 
-    def given(held):
-        all_ = Contexts.joined(held)
-        gone, left = all_.copies()
-        shard = ((all_.key[left] >> U64(48)) % U64(shards)).astype(np.int64)
-        o = np.argsort(shard, kind="stable")
-        cuts = segments(shard[o])
-        rows = [(int(shard[o[a]]), all_.take(left[o[a:b]]).dump()) for a, b in zip(cuts[:-1], cuts[1:]) if b > a]
-        doc, start, count = all_.doc[gone], all_.start[gone].astype(np.int64), all_.count[gone]
-        o = np.lexsort((start, doc))
-        if len(o):
-            rows.append((-1 - int(doc[o[0]] % shards), pack(doc[o], start[o], as_bytes(count[o], 1))))
-        return batch_of(rows)
 
+def _context_blocks(shards: int, length: int, enough: int = 6 << 20):
     def run(batches):
         held, n = [], 0
         for buf, off, (ids, places) in blocks(batches, ["doc_id", "places"]):
@@ -248,13 +251,13 @@ def _context_blocks(shards: int, length: int, enough: int = 6 << 20):
             if not len(a):
                 continue
             d = _document(off, a)
-            held.append(Contexts([gram[a], ids[d], x - off[d], (y - x + 1).astype(np.uint8), (a - x).astype(np.uint8)], buf[_spread(x, y - x + length)], length))
+            held.append(Contexts([gram[a], ids[d], x - off[d], (y - x + 1).astype(np.uint8), (a - x).astype(np.uint8)], buf[spread(x, y - x + length)], length))
             n += len(held[-1].data)
             if n >= enough:
-                yield given(held)
+                yield sharded(held, shards)
                 held, n = [], 0
         if n:
-            yield given(held)
+            yield sharded(held, shards)
 
     return run
 
@@ -273,18 +276,30 @@ def _compared(part: Contexts):
     if not len(n):
         return
     row = np.repeat(np.arange(len(n)), n)
-    step = _spread(np.zeros(len(n), np.int64), n)
+    step = spread(np.zeros(len(n), np.int64), n)
     group = np.cumsum(np.concatenate([[0], part.key[1:] != part.key[:-1]]))
     # a class: one gram at one distance
     kind = group[row] * 256 + (part.shift[row].astype(np.int64) - step)
-    order, same = equal_suffixes(part.data, part.off[row] + step, kind, part.length)
+    # a suffix whose hash no other document's has in its class can equal none: only the rest is sorted
+    at, prefix = part.off[row] + step, PrefixHash(BYTE_CODE[part.data])
+    h = mix64(prefix.raw(at, at + part.length)) ^ mix64(kind.astype(U64))
+    o = np.argsort(h, kind="stable")
+    cut = segments(h[o])
+    d = part.doc[row[o]]
+    meets = np.sort(o[np.repeat(np.maximum.reduceat(d, cut[:-1]) > np.minimum.reduceat(d, cut[:-1]), np.diff(cut))])
+    if not len(meets):
+        return
+    row, step, kind = row[meets], step[meets], kind[meets]
+    order, same = equal_suffixes(part.data, at[meets], kind, part.length, prefix)
     d = part.doc[row[order]]
     cut = segments(same)
     of = order[d > np.repeat(np.minimum.reduceat(d, cut[:-1]), np.diff(cut))]
     yield part.doc[row[of]], part.start[row[of]].astype(np.int64) + step[of], np.ones(len(of), np.uint8)
 
 
-def _sorted_suffixes(length: int, shards: int, some: int = 2 << 20):
+def by_groups(kind: type, compared, length: int, shards: int, some: int = 2 << 20):
+    """Reducer over contexts of a ``kind``: whole groups of one key go to ``compared``, which tells what to remove."""
+
     def run(batches):
         held, done = [], []
         for batch in batches:
@@ -294,9 +309,9 @@ def _sorted_suffixes(length: int, shards: int, some: int = 2 << 20):
                     d, p, x = unpack(raw)
                     done.append((d, p, x[:, 0]))
                 else:
-                    held.append(Contexts.load(raw, length))
+                    held.append(kind.load(raw, length))
         if held:
-            all_ = Contexts.joined(held)
+            all_ = kind.joined(held)
             held.clear()
             by_gram = np.argsort(all_.key, kind="stable")
             cuts = segments(all_.key[by_gram])
@@ -304,7 +319,7 @@ def _sorted_suffixes(length: int, shards: int, some: int = 2 << 20):
             i = 0
             while i < len(cuts) - 1:  # whole groups of one gram, as many as make some bytes
                 j = max(i + 1, int(np.searchsorted(total, total[i] + some, "right")) - 1)
-                done += _compared(all_.take(by_gram[cuts[i] : cuts[j]]))
+                done += compared(all_.take(by_gram[cuts[i] : cuts[j]]))
                 i = j
         if done:
             doc, start, count = (np.concatenate(x) for x in zip(*done))
@@ -336,27 +351,72 @@ def _removed(length: int):
     return run
 
 
+def _repeats(known: DataFrame, dealt: DataFrame, length: int, width: int) -> DataFrame:
+    if not GRAM < length <= 200:
+        raise ValueError(f"length: over {GRAM}, at most 200")
+    shards = min(4 * width, 60_000)
+    shared = known.mapInArrow(_anchors(shards, length), SHARDED).repartition(width, "shard").mapInArrow(_by_gram(shards), SHARDED)
+    repeats = dealt.join(one_row_a_document(shared, width), "doc_id").mapInArrow(_context_blocks(shards, length), SHARDED).repartition(width, "shard").mapInArrow(by_groups(Contexts, _compared, length, shards), SHARDED)
+    return one_row_a_document(repeats, width)
+
+
+def _texts(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+
+
 def remove_repeated_bytes(docs: DataFrame, length: int = 50) -> DataFrame:
     """Per document: n_bytes, kept bytes, and removed runs as starts and ends.
 
     A byte goes if a string of ``length`` bytes that covers it also starts in a
     document with a smaller doc_id.
     """
-    if not GRAM < length <= 200:
-        raise ValueError(f"length: over {GRAM}, at most 200")
     width = shuffle_width(docs.sparkSession)
-    shards = min(4 * width, 60_000)
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    texts = _texts(docs)
     known = texts.where(F.col("doc_id").isNotNull())
     dealt = known.repartition(width, "doc_id")
-    shared = known.mapInArrow(_anchors(shards, length), SHARDED).repartition(width, "shard").mapInArrow(_by_gram(shards), SHARDED)
-    repeats = dealt.join(one_row_a_document(shared, width), "doc_id").mapInArrow(_context_blocks(shards, length), SHARDED).repartition(width, "shard").mapInArrow(_sorted_suffixes(length, shards), SHARDED)
-    found = one_row_a_document(repeats, width)
+    found = _repeats(known, dealt, length, width)
     rest = texts.where(F.col("doc_id").isNull()).select("*", F.lit(None).cast("binary").alias("places"), F.lit(None).cast("binary").alias("extra"))
     # each side is mapped by itself: a union of the inputs would rename columns, and the text would be dealt out twice
     return dealt.join(found, "doc_id", "left").mapInArrow(_removed(length), OUT).unionByName(rest.mapInArrow(_removed(length), OUT))
 
 
+def without_repeated_bytes(docs: DataFrame, length: int = 50) -> DataFrame:
+    """``docs``, all rows and columns, with shorter texts: removed runs shrink to whole characters, so that what is left is UTF-8.
+
+    Null texts stay null. A column ``n_chars``, where there is one of a whole
+    number, gets the new length of texts that change.
+    """
+    known = _texts(docs).where(F.col("doc_id").isNotNull())
+    width, columns = shuffle_width(docs.sparkSession), docs.columns
+    found = _repeats(known, known.repartition(width, "doc_id"), length, width)
+    taken = {c.lower() for c in columns}
+    free = lambda c: c if c not in taken else free(c + "_")
+    key, places, extra = free("cut_id"), free("cut_places"), free("cut_extra")
+    found = found.toDF(key, places, extra)
+    at = columns.index("text")
+    size = columns.index("n_chars") if "n_chars" in columns and docs.schema["n_chars"].dataType.typeName() in ("long", "integer") else None
+
+    def run(batches):
+        k = len(columns)
+        for b in batches:
+            old = b.column(at).to_pylist()
+            new = []
+            for text, value, count in zip(old, b.column(k).to_pylist(), b.column(k + 1).to_pylist()):
+                if text is not None and value:
+                    p, raw = places_of(value), np.frombuffer(text.encode(), np.uint8)
+                    s, e = merged(p, p + np.frombuffer(count, np.uint8) + length - 1)
+                    text = valid_text(raw, np.minimum(s, len(raw)), np.minimum(e, len(raw))).decode()
+                new.append(text)
+            out = list(b.columns[:k])
+            out[at] = pa.array(new, b.column(at).type)
+            if size is not None:
+                out[size] = pa.array([n if t is u else len(u) for t, u, n in zip(old, new, b.column(size).to_pylist())], b.column(size).type)
+            yield pa.record_batch(out, names=columns)
+
+    joined = docs.join(found, docs["doc_id"].cast("long") == found[key], "left").select(*[docs[c] for c in columns], places, extra)
+    return joined.mapInArrow(run, docs.schema)
+
+
 def valid_text(kept_of: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> bytes:
     """A text without the given runs, each shrunk to whole characters, so that what is left is UTF-8."""
     left = np.ones(len(kept_of), bool)

@@ -140,3 +140,42 @@ def test_bytes_of_colliding_contexts(spark):
     for parts in (1, 5):
         got = {x.doc_id: bytes(x.kept).decode() for x in remove_repeated_bytes(d.repartition(parts)).collect()}
         assert got == {i: t if i < 10_000 else "" for i, t in rows}
+
+
+def test_passages_of_colliding_keys(spark, monkeypatch):
+    """With keys and window hashes narrowed to a few bits, bytes alone decide."""
+    from hashsample.llm import substrings
+
+    def part(texts, window=50):
+        fields, data = [[], [], [], [], [], []], b""
+        for i, t in enumerate(texts):
+            w = t.split()
+            spaced = (" ".join(w) + " ").encode()
+            for f, x in zip(fields, (7, i, 0, len(w) - window + 1, 12, len(spaced))):
+                f.append(x)
+            data += spaced
+        return substrings.Passages([np.array(f, t) for f, (_, t) in zip(fields, substrings.Passages.FIELDS)], np.frombuffer(data, np.uint8), window)
+
+    r = random.Random(3)
+    base = [r.choice("ab") for _ in range(60)]
+    texts = []
+    for i in range(40):
+        w = list(base)
+        if i % 3:
+            w[r.choice([0, 2, 55, 58])] = "c"
+        texts.append(" ".join(w[r.randint(0, 3) :]))
+    want = {(i, k) for i, t in enumerate(texts) for k in range(len(t.split()) - 49) if any(t.split()[k : k + 50] == u.split()[x : x + 50] for u in texts[:i] for x in range(len(u.split()) - 49))}
+    narrow = PrefixHash.fixed
+
+    def got():
+        out = set()
+        for d, s, c in substrings.repeated_windows(part(texts)):
+            out |= {(x, y + k) for x, y, z in zip(d.tolist(), s.tolist(), c.tolist()) for k in range(z)}
+        return out
+
+    assert got() == want and len(want) > 50
+    monkeypatch.setattr(PrefixHash, "fixed", lambda self, n: narrow(self, n) & np.uint64(1))
+    of = PrefixHash.of
+    assert got() == want
+    monkeypatch.setattr(PrefixHash, "of", lambda self, a, b: of(self, a, b) & np.uint64(3))
+    assert got() == want
