@@ -7,6 +7,7 @@ from hashsample.operators import meeting
 
 MET = [
     "nn_lsh_l2",
+    "nn_lsh_topk",
 ]
 
 
