@@ -8,6 +8,7 @@ from hashsample.operators import meeting
 MET = [
     "nn_lsh_l2",
     "nn_lsh_topk",
+    "nn_recall",
 ]
 
 
