@@ -9,6 +9,7 @@ MET = [
     "nn_lsh_l2",
     "nn_lsh_topk",
     "nn_recall",
+    "rel_intersect",
 ]
 
 
