@@ -10,6 +10,7 @@ MET = [
     "nn_lsh_topk",
     "nn_recall",
     "rel_intersect",
+    "nn_recall_by_tables",
 ]
 
 
