@@ -11,6 +11,7 @@ MET = [
     "nn_recall",
     "rel_intersect",
     "nn_recall_by_tables",
+    "pr_freq_hist",
 ]
 
 
