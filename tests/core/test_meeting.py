@@ -12,6 +12,7 @@ MET = [
     "rel_intersect",
     "nn_recall_by_tables",
     "pr_freq_hist",
+    "pr_cost",
 ]
 
 
