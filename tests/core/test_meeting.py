@@ -13,6 +13,7 @@ MET = [
     "nn_recall_by_tables",
     "pr_freq_hist",
     "pr_cost",
+    "pr_intersection",
 ]
 
 
