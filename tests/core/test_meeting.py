@@ -14,6 +14,7 @@ MET = [
     "pr_freq_hist",
     "pr_cost",
     "pr_intersection",
+    "pr_threshold",
 ]
 
 
