@@ -15,6 +15,7 @@ MET = [
     "pr_cost",
     "pr_intersection",
     "pr_threshold",
+    "pr_law_deciles",
 ]
 
 
