@@ -16,6 +16,7 @@ MET = [
     "pr_intersection",
     "pr_threshold",
     "pr_law_deciles",
+    "pr_single_bucket",
 ]
 
 
