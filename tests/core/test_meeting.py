@@ -17,6 +17,7 @@ MET = [
     "pr_threshold",
     "pr_law_deciles",
     "pr_single_bucket",
+    "pr_topfreq",
 ]
 
 
