@@ -8,6 +8,8 @@ from __future__ import annotations
 
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -98,20 +100,33 @@ def sample_hard_threshold(probes: DataFrame, min_freq: int) -> DataFrame:
 def sample_uniform(query_ids: DataFrame, item_ids: DataFrame, sizes: DataFrame, seed: int) -> DataFrame:
     """A control that is not adaptive: as many items as ``sizes`` (query_id, n) says, by draw.
 
-    Draws are made per query over the broadcast range of items' places.
+    Draws are made per query, over the items' places in order of ids.
     """
     ids = item_ids.select("item_id").distinct()
     total = ids.count()
-    placed = ids.withColumn("place", (F.row_number().over(Window.orderBy("item_id")) - 1).cast("long"))
-    drawn = sizes.where("n > 0").join(query_ids, "query_id").select("query_id", F.explode(F.sequence(F.lit(1).cast("long"), F.least(F.col("n"), F.lit(total)))).alias("k"))
     # k-th place along a full cycle of the places: a random start, and the first step from a random one on that has no divisor in common
     divisors = prime_divisors(total)
     first = u60(seed + 1, F.col("query_id")) % max(1, total - 1) + 1
     alone = lambda x: reduce(lambda a, b: a & b, [x % p != 0 for p in divisors], F.lit(True))
     start, step = u60(seed, F.col("query_id")) % max(1, total), F.filter(F.sequence(first, first + F.lit(FAR)), alone)[0]
-    return drawn.select("query_id", ((start + F.col("k") * step) % max(1, total)).alias("place")).join(placed, "place").select("query_id", "item_id")
+    drawn = sizes.where("n > 0").join(query_ids, "query_id").select("query_id", F.least(F.col("n"), F.lit(total)).alias("n"), start.alias("start"), step.alias("step"))
+    if total * 8 <= PLACES_BYTES:
+        places = ids.sparkSession.sparkContext.broadcast(np.sort(ids.toArrow().column(0).to_numpy()))
+
+        def run(batches):
+            for b in batches:
+                for query, n, at, by in zip(*(c.to_pylist() for c in b.columns)):
+                    got = places.value[(at + np.arange(1, n + 1) * by) % total]
+                    yield pa.record_batch([pa.array(np.full(n, query, np.int64)), pa.array(got)], names=["query_id", "item_id"])
+
+        return drawn.mapInArrow(run, "query_id long, item_id long")
+    placed = ids.withColumn("place", (F.row_number().over(Window.orderBy("item_id")) - 1).cast("long"))
+    each = drawn.select("*", F.explode(F.sequence(F.lit(1).cast("long"), F.col("n"))).alias("k"))
+    return each.select("query_id", ((F.col("start") + F.col("k") * F.col("step")) % max(1, total)).alias("place")).join(placed, "place").select("query_id", "item_id")
 
 
+#: Items' places are sent to the workers up to this size, and joined beyond it.
+PLACES_BYTES = 256 << 20
 #: Among so many numbers in a row, one at least has no divisor in common with a number below 2**63.
 FAR = 512
 
