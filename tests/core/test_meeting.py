@@ -19,6 +19,7 @@ MET = [
     "pr_single_bucket",
     "pr_topfreq",
     "pr_uniform_control",
+    "pr_union",
 ]
 
 
