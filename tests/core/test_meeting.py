@@ -20,6 +20,7 @@ MET = [
     "pr_topfreq",
     "pr_uniform_control",
     "pr_union",
+    "rel_except",
 ]
 
 
