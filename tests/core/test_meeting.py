@@ -21,6 +21,7 @@ MET = [
     "pr_uniform_control",
     "pr_union",
     "rel_except",
+    "rel_union",
 ]
 
 
