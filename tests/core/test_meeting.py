@@ -22,6 +22,7 @@ MET = [
     "pr_union",
     "rel_except",
     "rel_union",
+    "pr_vanilla",
 ]
 
 
