@@ -23,6 +23,7 @@ MET = [
     "rel_except",
     "rel_union",
     "pr_vanilla",
+    "pr_vanilla_trim",
 ]
 
 
