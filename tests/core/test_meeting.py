@@ -24,6 +24,7 @@ MET = [
     "rel_union",
     "pr_vanilla",
     "pr_vanilla_trim",
+    "w10_strategies",
 ]
 
 
