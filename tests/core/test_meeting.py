@@ -50,3 +50,9 @@ def test_repeated_ids_take_the_exchange(spark):
 
     d = spark.createDataFrame([(1, [1.0, 2.0]), (1, [1.0, -2.0])], "id long, vec array<double>")
     assert meeting.meet(SRP(2, 1, 2), d, d) is None and meeting.meet(SRP(2, 1, 2), d, d.limit(0)) is None
+
+
+def test_all_neurons_need_no_join(spark, sf):
+    """Every neuron of every document comes of matrix products, not of a join of inputs and weights."""
+    plan = methods.QUERIES["net_forward_full"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "MapInArrow" in plan and "Join" not in plan
