@@ -56,3 +56,9 @@ def test_all_neurons_need_no_join(spark, sf):
     """Every neuron of every document comes of matrix products, not of a join of inputs and weights."""
     plan = methods.QUERIES["net_forward_full"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "MapInArrow" in plan and "Join" not in plan
+
+
+def test_prediction_needs_no_join_of_inputs(spark, sf):
+    """After the step, the only tables read are the documents, once, and no weights are joined."""
+    plan = methods.QUERIES["net_predict"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "MapInArrow" in plan and "Join" not in plan
