@@ -404,3 +404,23 @@ def test_tables_of_every_kind(family, retention):
     w[:10] += change
     t.move(np.arange(10), change, w)
     assert np.allclose(t.held, t.hashed(w[:, :-1])) and t.rebuild() == 10 and t.rebuild() == 0
+
+
+@pytest.mark.parametrize("strategy", ["vanilla", "top_frequency", "hard_threshold", "union", "all"])
+def test_small_models_step_as_sparse_ones(spark, strategy, monkeypatch):
+    """A step on masks is the step on active neurons, and a training takes one job a chunk of batches, not a step."""
+    r = np.random.default_rng(12)
+    cfg = network.TrainConfig([16, 24, 5], strategy=strategy, epochs=2, batch=40, beta=6, n0=2, K=2)
+    data = [(i, x.tolist(), [i % 5] if i % 7 else [0, 3]) for i, x in enumerate(r.standard_normal((200, 16)))]
+    x = spark.createDataFrame(data, "id long, vec array<double>, labels array<long>")
+    jobs = []
+    fetch = network.fetched
+    monkeypatch.setattr(network, "fetched", lambda *a: jobs.append(1) or fetch(*a))
+    one = network.train(x, cfg)
+    assert len(jobs) == 2
+    monkeypatch.setattr(network, "SMALL", 0)
+    two = network.train(x, cfg)
+    assert one.rebuilds == two.rebuilds and one.moved == two.moved and len(one.losses) == len(two.losses) >= 10
+    for a, b in ((one.losses, two.losses), (one.accuracy, two.accuracy), (one.active_share, two.active_share)):
+        assert a == pytest.approx(b, abs=1e-9)
+    assert all(np.allclose(a, b, atol=1e-9) for a, b in zip(one.weights, two.weights))
