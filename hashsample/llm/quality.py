@@ -152,15 +152,20 @@ class Model:
         self.weights, self.cut, self.labelled = weights, cut, labelled
 
 
-def fit(docs: DataFrame, labels: DataFrame, most: int = LABELLED) -> Model:
-    """Target model and cut from at most ``most`` labelled documents; raw model from all documents."""
-    shared_folder(docs.sparkSession)
+def labelled_texts(docs: DataFrame, labels: DataFrame, most: int = LABELLED) -> DataFrame:
+    """(text, good, part) of at most ``most`` labelled documents; their ids, a bounded number, are broadcast, so that no text is exchanged."""
     chosen = labels.where("doc_id is not null and quality is not null").groupBy(F.col("doc_id").alias("labelled_id")).agg(F.min(((F.col("quality") == 1) & (F.coalesce("toxic", F.lit(0)) == 0))).alias("good"))
     chosen = chosen.orderBy(F.xxhash64("labelled_id"), "labelled_id").limit(most)
-    texts = docs.select("doc_id", F.col("text").cast("string").alias("text"))
     fold = F.pmod(F.xxhash64("labelled_id", F.lit(3)), F.lit(FOLDS))
-    known = texts.join(chosen, F.col("doc_id") == F.col("labelled_id")).select("text", "good", (2 * fold + F.col("good").cast("int")).cast("int").alias("part")).checkpoint()
-    raw = bucket_counts(texts.withColumn("part", F.lit(0)))[0]
+    texts = docs.select("doc_id", F.col("text").cast("string").alias("text"))
+    return texts.join(F.broadcast(chosen), F.col("doc_id") == F.col("labelled_id")).select("text", "good", (2 * fold + F.col("good").cast("int")).cast("int").alias("part"))
+
+
+def fit(docs: DataFrame, labels: DataFrame, most: int = LABELLED) -> Model:
+    """Target model and cut from at most ``most`` labelled documents; raw model from all documents."""
+    shared_folder(docs.sparkSession)
+    known = labelled_texts(docs, labels, most).checkpoint()
+    raw = bucket_counts(docs.select("text", F.lit(0).alias("part")))[0]
     by_fold = bucket_counts(known, 2 * FOLDS).reshape(FOLDS, 2, 2, BUCKETS)
     total = by_fold.sum(0)
     if not total[0].any() or not total[1].any():

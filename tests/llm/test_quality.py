@@ -3,7 +3,7 @@ import random
 import numpy as np
 import pytest
 
-from hashsample.llm.quality import BUCKETS, accepted, best_cut, filter_quality, fit, importance, kth_largest, log_ratio, scores
+from hashsample.llm.quality import BUCKETS, accepted, best_cut, filter_quality, fit, importance, kth_largest, labelled_texts, log_ratio, scores
 
 
 def corpus(n=900):
@@ -57,6 +57,21 @@ def test_no_labels_keep_all(frames):
     assert filter_quality(docs.limit(0), labels).count() == 0
 
 
+def test_no_text_is_exchanged_for_labels(spark, frames):
+    docs, labels = frames
+    was = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # as for tables too large to be sent by their size
+    try:
+        known = labelled_texts(docs, labels)
+        plan = known._jdf.queryExecution().executedPlan().toString()
+        have = {r.labelled for r in labels.where("doc_id is not null and quality is not null").selectExpr("doc_id AS labelled").collect()}
+        assert "SortMergeJoin" not in plan and "BroadcastHashJoin" in plan
+        assert known.count() == docs.where(docs.doc_id.isin(list(have))).count()
+        assert labelled_texts(docs, labels, 7).count() == 7
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", was)
+
+
 def test_importance_is_the_sum_of_ratios(spark):
     docs = [(1, "a b a"), (2, "B"), (3, None)]
     weights = np.stack([np.zeros(BUCKETS), -np.random.default_rng(0).random(BUCKETS)])
