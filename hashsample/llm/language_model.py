@@ -1,28 +1,39 @@
 """Interpolated modified Kneser-Ney n-gram model, counted in Spark and scored from mapped files.
 
-Tasks count n-grams (context, word) of their recent texts and deal them by the
-context's hash. The task that holds a range of contexts adds them up, writes
-them to the shared folder as arrays sorted by hash, and passes on, for the
-n-grams of one word less, how many different words came before each. Those
-continuation counts are added up and written likewise, down to single words.
-Workers then map the files and look up the sorted distinct n-grams of a block of
-texts at once. A list of all files and their lengths is part of the model, so a
-file that is missing or cut short fails the task that needs it.
+Words are counted first and numbered by the order of their 64-bit hashes, so that
+n-grams travel and are kept as short whole numbers. Tasks count n-grams (context,
+word) of their recent texts and deal them by the context. The task that holds a
+range of contexts adds them up, writes one file of them to the shared folder, and
+passes on, for the n-grams of one word less, how many different words came before
+each. Those continuation counts are added up and written likewise, down to single
+words. Workers then map the files and look up all tokens of a block of texts at
+once. A list of all files and their lengths is part of the model, so a file that is
+missing or cut short fails the task that needs it.
+
+Contexts of one and two words are told by the numbers of their words, longer ones
+by 64 bits. In a file contexts stand in order, cut to the bytes that their bucket
+does not tell; a context's words stand behind each other, and where they begin
+follows from how many there are in all contexts before.
 
 Probability of w after a context v, with modified discounts D from counts of
 counts: (c(v w) - D) / c(v) + gamma(v) * p(w after v without its first word); c is
 a count of tokens at full length and of continuations below, and the recursion
 ends in a uniform share among all words and one unknown. A text begins after as
-many begin marks as the longest context has words.
+many begin marks as the longest context has words. N-grams of less than full
+length keep both counts, so that the models of all smaller orders are scored from
+the same files.
 
 Results are defined for every input: null or empty text is the end token alone;
 a null doc_id counts as the empty string; repeated rows count as often as they
 stand; with nothing to learn from, all tokens share the uniform probability;
-other columns are not read; an empty table gives no rows.
+other columns are not read; an empty table gives no rows. More than 2**32 - 2
+different words are an error.
 """
 
 from __future__ import annotations
 
+import gc
+import json
 import os
 import uuid
 
@@ -37,40 +48,75 @@ from .blocks import U64, Words, blocks, mix64, segments
 from .postings import SHARDED, as_bytes, batch_of, from_bytes
 from .warc import local_path
 
-ORDER = 2
-ID_BYTES = 6
-END, BEGIN = (mix64(np.array([x], U64))[0] >> U64(16) for x in (0x0123456789ABCDEF, 0x0FEDCBA987654321))
+ORDER = 3
+#: Hash of the end token, number of the begin mark; words are numbered from 1.
+END, BEGIN = mix64(np.array([0x0123456789ABCDEF], U64))[0], 0
+_ODD = (0xBF58476D1CE4E5B9, 0x94D049BB133111EB)
 
 
-def tokens(buf: np.ndarray, off: np.ndarray, order: int):
-    """(contexts of 1 to ``order`` - 1 words, word, document) of every token of a block; ids have 48 bits, and every text ends in an end token."""
+def coded(buf: np.ndarray, off: np.ndarray):
+    """(hash, document, place in it) of every token of a block; every text ends in an end token."""
     w = Words(buf, off, lower=True)
     docs = len(w.count)
     doc = np.repeat(np.arange(docs), w.count + 1)
     out = np.full(len(doc), END, U64)
-    out[np.arange(len(w.code)) + w.document()] = w.code >> U64(16)
-    place = np.arange(len(doc)) - np.repeat(w.first[:-1] + np.arange(docs), w.count + 1)
-    before = []
-    for k in range(1, order):
-        b = np.full(len(doc), BEGIN, U64)
-        b[k:] = np.where(place[k:] >= k, out[:-k], BEGIN)
-        before.append(b)
-    contexts = []
+    out[np.arange(len(w.code)) + w.document()] = w.code
+    return out, doc, np.arange(len(doc)) - np.repeat(w.first[:-1] + np.arange(docs), w.count + 1)
+
+
+def scrambled(x: np.ndarray, bits: int) -> np.ndarray:
+    """A bijection of numbers of so many bits, which spreads neighbours."""
+    half, mask = U64((bits + 1) // 2), U64((1 << bits) - 1)
+    for k in _ODD:
+        x = (x ^ (x >> half)) * U64(k) & mask
+    return x ^ (x >> half)
+
+
+def unscrambled(x: np.ndarray, bits: int) -> np.ndarray:
+    half, mask = U64((bits + 1) // 2), U64((1 << bits) - 1)
+    x = x ^ (x >> half)
+    for k in _ODD[::-1]:
+        x = x * U64(pow(k, -1, 1 << 64)) & mask
+        x = x ^ (x >> half)
+    return x
+
+
+def contexts_of(ids: np.ndarray, place: np.ndarray, order: int, bits: int) -> list[np.ndarray]:
+    """Contexts of 1 to ``order`` - 1 words of tokens numbered in ``bits`` bits."""
+    out = []
     for k in range(1, order):
-        h = before[k - 1]
-        for j in range(k - 2, -1, -1):
-            h = mix64(h * U64(0x9E3779B97F4A7C15) + before[j]) >> U64(16)
-        contexts.append(h)
-    return contexts, out, doc
+        b = np.full(len(ids), BEGIN, U64)
+        b[k:] = np.where(place[k:] >= k, ids[:-k], U64(BEGIN))
+        out.append(b if k == 1 else scrambled(b << U64(bits) | out[0], 2 * bits) if k == 2 else mix64(mix64(b + U64(0x9E3779B97F4A7C15)) + out[-1]))
+    return out
+
 
+def context_bits(level: int, bits: int) -> int:
+    """Bits of the contexts of n-grams of ``level`` words."""
+    return min(level - 1, 2) * bits if level < 4 else 64
 
-def range_shard(ids: np.ndarray, shards: int) -> np.ndarray:
-    return (((ids >> U64(24)) * U64(shards)) >> U64(24)).astype(np.int64)
 
+def range_shard(x: np.ndarray, shards: int, bits: int) -> np.ndarray:
+    """Shards of ascending numbers of so many bits ascend."""
+    cut = max(0, bits - 48)
+    return (((x >> U64(cut)) * U64(shards)) >> U64(bits - cut)).astype(np.int64)
 
-def gram_key(v: np.ndarray, w: np.ndarray) -> np.ndarray:
-    """Sorted first by the range of v."""
-    return (v >> U64(24) << U64(40)) | (mix64(mix64(v + U64(0x9E3779B97F4A7C15)) + w) >> U64(24))
+
+def packed(*arrays: np.ndarray) -> bytes:
+    """Whole numbers by planes of bytes, of which high ones are mostly zero, compressed."""
+    wide = [max(1, (int(x.max()).bit_length() + 7) // 8) if len(x) else 1 for x in arrays]
+    raw = b"".join([np.array([len(arrays), *(y for x, k in zip(arrays, wide) for y in (len(x), k))], np.int64).tobytes(), *(np.ascontiguousarray(as_bytes(x, k).T).tobytes() for x, k in zip(arrays, wide))])
+    return np.int64(len(raw)).tobytes() + pa.compress(raw, "zstd", asbytes=True)
+
+
+def unpacked(block) -> list[np.ndarray]:
+    raw = pa.decompress(pa.py_buffer(block)[8:], int(np.frombuffer(block, np.int64, 1)[0]), "zstd")
+    n = int(np.frombuffer(raw, np.int64, 1)[0])
+    about, at, out = np.frombuffer(raw, np.int64, 2 * n, 8).reshape(n, 2).tolist(), 8 + 16 * n, []
+    for count, k in about:
+        out.append(from_bytes(np.frombuffer(raw, np.uint8, count * k, at).reshape(k, count).T))
+        at += count * k
+    return out
 
 
 class Grams:
@@ -94,58 +140,66 @@ class Grams:
         return Grams(v, w, c if all(p[2] is p[3] for p in parts) else n, c, [np.concatenate(x) for x in zip(*(p[4] for p in parts))])
 
     def dump(self, a: int, b: int) -> bytes:
-        """Records [a, b): contexts once each, and high bytes of counts, which are mostly zero and compress away, apart."""
+        """Records [a, b): contexts once each and by their differences."""
         v, n, c = self.context[a:b], self.n[a:b], self.c[a:b]
         cuts = segments(v)
-        at, sizes = cuts[:-1], np.diff(cuts)
+        at = cuts[:-1]
         one = self.n is self.c
-        wide = [4 if not len(x) or x.max() < 1 << 32 else 8 for x in (sizes, n, c)]
-        planes = lambda x, k: np.ascontiguousarray(x.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :k].T).tobytes()
-        head = np.array([len(at), len(v), len(self.shorter), wide[0], wide[1], 0 if one else wide[2]], np.int64)
-        ids = [as_bytes(x, ID_BYTES).tobytes() for x in (v[at], *(s[a:b][at] for s in self.shorter), self.word[a:b])]
-        return b"".join([head.tobytes(), *ids, planes(sizes, wide[0]), planes(n, wide[1]), b"" if one else planes(c, wide[2])])
+        return packed(np.array([one]), np.diff(v[at], prepend=U64(0)), np.diff(cuts), self.word[a:b], c, *(() if one else (n,)), *(s[a:b][at] for s in self.shorter))
 
     @staticmethod
     def load(raw) -> tuple:
-        m, k, depth, *wide = (int(x) for x in np.frombuffer(raw, np.int64, 6))
-        at = 48
-
-        def ids(count):
-            nonlocal at
-            at += ID_BYTES * count
-            return from_bytes(np.frombuffer(raw, np.uint8, ID_BYTES * count, at - ID_BYTES * count).reshape(-1, ID_BYTES))
-
-        def counts(count, width):
-            nonlocal at
-            out = np.zeros((count, 8), np.uint8)
-            out[:, :width] = np.frombuffer(raw, np.uint8, width * count, at).reshape(width, count).T
-            at += width * count
-            return out.view("<i8").ravel()
-
-        lists = [ids(m) for _ in range(depth + 1)]
-        word = ids(k)
-        sizes, n = counts(m, wide[0]), counts(k, wide[1])
-        v, *shorter = (np.repeat(x, sizes) for x in lists)
-        return v, word, n, counts(k, wide[2]) if wide[2] else n, shorter
-
-    def by_shard(self, shards: int):
-        cuts = np.searchsorted(range_shard(self.context, shards), np.arange(shards + 1))
+        one, v, sizes, word, c, *rest = unpacked(raw)
+        sizes, c = sizes.astype(np.int64), c.astype(np.int64)
+        n = c if one[0] else rest.pop(0).astype(np.int64)
+        return np.repeat(np.cumsum(v, dtype=U64), sizes), word, n, c, [np.repeat(x, sizes) for x in rest]
+
+    def by_shard(self, shards: int, bits: int):
+        cuts = np.searchsorted(range_shard(self.context, shards, bits), np.arange(shards + 1))
         return [(s, self.dump(a, b)) for s, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist())) if b > a]
 
 
-def _counted(order: int, shards: int, enough: int = 2_000_000):
+def _words_counted(shards: int, enough: int = 4_000_000):
+    def summed(held):
+        code, n = (np.concatenate(x) for x in zip(*held))
+        code, at = np.unique(code, return_inverse=True)
+        return code, np.bincount(at, n, len(code)).astype(np.int64)
+
+    def given(held):
+        code, n = summed(held)
+        cuts = np.searchsorted(range_shard(code, shards, 64), np.arange(shards + 1))
+        return batch_of([(s, packed(np.diff(code[a:b], prepend=U64(0)), n[a:b])) for s, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist())) if b > a])
+
+    def run(batches):
+        held, tokens = [], 0
+        for buf, off, _ in blocks(batches, []):
+            held.append(np.unique(coded(buf, off)[0], return_counts=True))
+            tokens += int(held[-1][1].sum())
+            if tokens >= enough:
+                yield given(held)
+                held, tokens = [], 0
+        if held:
+            yield given(held)
+
+    return run
+
+
+def _counted(model: Model, enough: int = 2_000_000):
     def run(batches):
-        held, n = [], 0
+        reader, held, n = Reader(model), [], 0
+        bits, given = context_bits(model.order, model.bits), lambda: batch_of(Grams.joined(held).by_shard(model.shards, bits))
         for buf, off, _ in blocks(batches, []):
-            contexts, w, _ = tokens(buf, off, order)
-            one = np.ones(len(w), np.int64)
-            held.append((contexts[-1], w, one, one, contexts[-2::-1]))
-            n += len(w)
+            code, _, place = coded(buf, off)
+            ids, _, at = reader.numbers(code)
+            contexts = contexts_of(ids[at], place, model.order, model.bits)
+            one = np.ones(len(at), np.int64)
+            held.append((contexts[-1], ids[at], one, one, contexts[-2:0:-1] if model.order > 3 else []))
+            n += len(at)
             if n >= enough:
-                yield batch_of(Grams.joined(held).by_shard(shards))
+                yield given()
                 held, n = [], 0
         if n:
-            yield batch_of(Grams.joined(held).by_shard(shards))
+            yield given()
 
     return run
 
@@ -159,6 +213,59 @@ def save(folder: str, name: str, array: np.ndarray) -> None:
     os.replace(own, f"{folder}/{name}.npy")
 
 
+def save_all(folder: str, name: str, arrays: dict[str, np.ndarray]) -> int:
+    """Arrays in one file, written as ``save`` does; its length."""
+    os.makedirs(folder, exist_ok=True)
+    about, at = {}, 0
+    for k, x in arrays.items():
+        about[k] = (x.dtype.str, x.shape, at)
+        at += -(-x.nbytes // 8) * 8
+    head = json.dumps(about).encode()
+    head += b" " * (-len(head) % 8)
+    own = f"{folder}/{name}.{uuid.uuid4().hex}.part"
+    with open(own, "wb") as f:
+        f.write(np.int64(len(head)).tobytes() + head)
+        for x in arrays.values():
+            f.write(np.ascontiguousarray(x).tobytes() + bytes(-x.nbytes % 8))
+    os.replace(own, f"{folder}/{name}.bin")
+    return 8 + len(head) + at
+
+
+def mapped(path: str) -> dict[str, np.ndarray]:
+    raw = np.memmap(path, np.uint8, "r")
+    size = 8 + int(raw[:8].view(np.int64)[0])
+    return {k: raw[size + at : size + at + int(np.prod(shape)) * np.dtype(t).itemsize].view(t).reshape(shape) for k, (t, shape, at) in json.loads(bytes(raw[8:size])).items()}
+
+
+def narrow(x: np.ndarray) -> np.ndarray:
+    return x.astype(np.min_scalar_type(int(x.max()) if len(x) else 0))
+
+
+def in_bytes(x: np.ndarray, wide: int) -> np.ndarray:
+    return as_bytes(x.astype(U64), wide)
+
+
+def from_rows(have: np.ndarray, at: np.ndarray) -> np.ndarray:
+    rows = have[at]
+    out = rows[:, 0].astype(U64)
+    for k in range(1, rows.shape[1]):
+        out |= rows[:, k].astype(U64) << U64(8 * k)
+    return out
+
+
+def lower_bound(have: np.ndarray, low: np.ndarray, high: np.ndarray, want: np.ndarray) -> np.ndarray:
+    """The first place of [low, high) whose number, kept in bytes and ascending there, is not below the wanted one."""
+    low, high = low.copy(), high.copy()
+    live = np.flatnonzero(low < high)
+    while len(live):
+        mid = (low[live] + high[live]) >> 1
+        less = from_rows(have, mid) < want[live]
+        low[live[less]] = mid[less] + 1
+        high[live[~less]] = mid[~less]
+        live = live[low[live] < high[live]]
+    return low
+
+
 def _shards(batches):
     """(shard, its blocks) from rows that come sorted by shard."""
     at, held = None, []
@@ -177,33 +284,92 @@ STATS = "shard int, block binary, stats array<long>"
 _STATS = pa.schema([("shard", pa.int32()), ("block", pa.binary()), ("stats", pa.list_(pa.int64()))])
 
 
-def _about(level: int, shard: int, n: np.ndarray, c: np.ndarray, contexts: int) -> pa.RecordBatch:
-    """A file's row: level, shard, lengths of keys and contexts, counts of counts 1 to 4, totals."""
-    return pa.record_batch([pa.array([-1], pa.int32()), pa.array([b""], pa.binary()), pa.array([[level, shard, len(n), contexts, *(int((n == k).sum()) for k in (1, 2, 3, 4)), int(n.sum()), int(c.sum())]], pa.list_(pa.int64()))], schema=_STATS)
+def _about(level: int, shard: int, length: int, *counts: np.ndarray) -> pa.RecordBatch:
+    """A file's row: level, shard, length, entries; of each kind of counts the total and how many are 1 to 4."""
+    about = [level, shard, length, len(counts[0]), *(int(y) for n in counts for y in (n.sum(), *((n == k).sum() for k in (1, 2, 3, 4))))]
+    return pa.record_batch([pa.array([-1], pa.int32()), pa.array([b""], pa.binary()), pa.array([about], pa.list_(pa.int64()))], schema=_STATS)
+
+
+def _vocabulary_written(folder: str):
+    """Files of a shard's words and how often they stand."""
+
+    def run(batches):
+        for shard, raw in _shards(batches):
+            code, n = (np.concatenate(x) for x in zip(*((np.cumsum(c, dtype=U64), n) for c, n in map(unpacked, raw))))
+            code, at = np.unique(code, return_inverse=True)
+            n = np.bincount(at, n.astype(np.int64), len(code)).astype(np.int64)
+            yield _about(0, shard, save_all(folder, f"0-key-{shard}", {"key": code, "count": narrow(n)}), n)
+
+    return run
+
+
+#: Contexts of a file whose words are counted from one mark to the next.
+STEP = 16
+_MUCH = 255
 
 
-def _grams_written(folder: str, level: int, shards: int, enough: int = 4_000_000):
+def _kinds(n: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(each context's kind, kinds): total, and how many counts are 1, 2, and more."""
+    stats = np.stack([np.add.reduceat(n, cuts), *(np.add.reduceat(x.astype(np.int64), cuts) for x in (n == 1, n == 2, n > 2))], 1)
+    key = np.zeros(len(stats), U64)
+    for k in range(4):
+        key = mix64(key * U64(0x9E3779B97F4A7C15) + stats[:, k].astype(U64))
+    _, first, at = np.unique(key, return_index=True, return_inverse=True)
+    kinds = stats[first]
+    if not (kinds[at] == stats).all():
+        kinds, at = np.unique(stats, axis=0, return_inverse=True)
+    return narrow(at.ravel()), kinds
+
+
+def _counts(name: str, n: np.ndarray) -> dict[str, np.ndarray]:
+    """A byte a count, and large counts apart."""
+    large = np.flatnonzero(n >= _MUCH)
+    return {name: np.minimum(n, _MUCH).astype(np.uint8), f"{name}_at": large, f"{name}_large": n[large]}
+
+
+def _count_at(f: dict[str, np.ndarray], name: str, at: np.ndarray) -> np.ndarray:
+    out = f[name][at].astype(np.int64)
+    large = np.flatnonzero(out == _MUCH)
+    out[large] = f[f"{name}_large"][np.searchsorted(f[f"{name}_at"], at[large])]
+    return out
+
+
+def gram_arrays(g: Grams, bits: int, word_bits: int) -> dict[str, np.ndarray]:
+    """The arrays of a file of n-grams."""
+    cuts = segments(g.context)[:-1]
+    v, sizes = g.context[cuts], np.diff(cuts, append=len(g.context))
+    for shift in range(8, max(9, bits), 8):
+        bucket = (v >> U64(shift)).astype(np.int64)
+        if bucket[-1] - bucket[0] < max(16, len(v) // 8):
+            break
+    out = {"shift": np.array([shift, bucket[0]]), "bucket": narrow(np.searchsorted(bucket, np.arange(bucket[0], bucket[-1] + 2))), "key": in_bytes(v & U64((1 << shift) - 1), shift // 8)}
+    out |= {"sum": narrow(cuts[::STEP]), "word": in_bytes(g.word, -(-word_bits // 8))}
+    for name, n in (("n", g.n),) if g.n is g.c else (("n", g.n), ("c", g.c)):
+        out[f"{name}_kind"], out[f"{name}_kinds"] = _kinds(n, cuts)
+        out |= _counts(name, n)
+    return out
+
+
+def _grams_written(model: Model, level: int, enough: int = 4_000_000):
     """Files of a shard's n-grams and contexts; on go continuations of what is one word shorter, and a row about the files."""
+    folder, shards, bits = model.folder, model.shards, model.bits
 
     def given(held):
-        rows = Grams.joined(held).by_shard(shards)
+        rows = Grams.joined(held).by_shard(shards, context_bits(level - 1, bits) if level > 2 else bits)
         return pa.record_batch([pa.array([s for s, _ in rows], pa.int32()), pa.array([b for _, b in rows], pa.binary()), pa.array([None] * len(rows), pa.list_(pa.int64()))], schema=_STATS)
 
     def run(batches):
         after, held = [], 0
         for shard, raw in _shards(batches):
             g = Grams.joined([Grams.load(r) for r in raw])
-            key = gram_key(g.context, g.word)
-            o = np.argsort(key, kind="stable")
-            save(folder, f"{level}-key-{shard}", key[o])
-            save(folder, f"{level}-count-{shard}", g.n[o].astype(np.uint32 if g.n.max() < 1 << 32 else np.int64))
-            cuts = segments(g.context)[:-1]
-            kinds = [np.add.reduceat((g.n == k).astype(np.int64), cuts) for k in (1, 2)] + [np.add.reduceat((g.n > 2).astype(np.int64), cuts)]
-            save(folder, f"{level}-context-{shard}", g.context[cuts])
-            save(folder, f"{level}-stats-{shard}", np.stack([np.add.reduceat(g.n, cuts), *kinds], 1))
-            yield _about(level, shard, g.n, g.c, len(cuts))
+            yield _about(level, shard, save_all(folder, f"{level}-key-{shard}", gram_arrays(g, context_bits(level, bits), bits)), g.n, g.c)
             one = np.ones(len(g.word), np.int64)
-            after.append((g.shorter[0], g.word, one, g.c, g.shorter[1:]) if level > 2 else (g.word, np.zeros_like(g.word), one, g.c, []))
+            if level == 2:
+                after.append((g.word, np.zeros_like(g.word), one, one, []))
+            elif level == 3:
+                after.append((unscrambled(g.context, 2 * bits) & U64((1 << bits) - 1), g.word, one, g.c, []))
+            else:
+                after.append((g.shorter[0], g.word, one, g.c, g.shorter[1:]))
             held += len(one)
             if held >= enough:
                 yield given(after)
@@ -214,15 +380,13 @@ def _grams_written(folder: str, level: int, shards: int, enough: int = 4_000_000
     return run
 
 
-def _words_written(folder: str):
-    """Files of a shard's words, with continuations and tokens."""
+def _words_written(model: Model):
+    """Files of a shard's words, with continuations."""
 
     def run(batches):
         for shard, raw in _shards(batches):
             g = Grams.joined([Grams.load(r) for r in raw])
-            save(folder, f"1-key-{shard}", g.context)
-            save(folder, f"1-stats-{shard}", np.stack([g.n, g.c], 1))
-            yield _about(1, shard, g.n, g.c, 0)
+            yield _about(1, shard, save_all(model.folder, f"1-key-{shard}", {"key": narrow(g.context), "n": narrow(g.n)}), g.n)
 
     return run
 
@@ -241,14 +405,29 @@ def discounts(n1: int, n2: int, n3: int, n4: int) -> np.ndarray:
 class Model:
     """Where the files are and how long, and the numbers that all lookups share."""
 
-    def __init__(self, folder: str, order: int, shards: int, about: list[list[int]]):
+    def __init__(self, folder: str, order: int, shards: int, words: list[list[int]]):
         self.folder, self.order, self.shards = folder, order, shards
-        self.lengths = {(level, shard): (keys, contexts) for level, shard, keys, contexts, *_ in about}
+        self.lengths = {}
+        entries = np.zeros(shards + 1, np.int64)
+        for level, shard, length, n, total, *_ in words:
+            self.lengths[level, shard] = length
+            entries[shard + 1] = n
+        self.before = np.cumsum(entries)
+        self.words, self.tokens = int(entries.sum()), sum(row[4] for row in words)
+        self.bits = (self.words + 1).bit_length()
+        if self.bits > 32:
+            raise ValueError(f"{self.words} different words are too many")
+
+    def filled(self, about: list[list[int]]) -> Model:
+        """With the n-grams' files."""
+        self.lengths |= {(level, shard): length for level, shard, length, *_ in about}
         of = lambda level, k: sum(row[k] for row in about if row[0] == level)
-        self.discount = {m: discounts(*(of(m, k) for k in (4, 5, 6, 7))) for m in range(1, order + 1)}
-        self.words, self.kinds, self.tokens = of(1, 2), of(1, 8), of(1, 9)
-        d, n1, n2 = self.discount[1], of(1, 4), of(1, 5)
+        self.discount = {m: discounts(*(of(m, k) for k in (5, 6, 7, 8))) for m in range(1, self.order + 1)}
+        self.full_discount = {m: discounts(*(of(m, k) for k in (10, 11, 12, 13))) for m in range(2, self.order + 1)}
+        d, n1, n2 = self.discount[1], of(1, 5), of(1, 6)
+        self.kinds = of(1, 4)
         self.word_rest = (d[1] * n1 + d[2] * n2 + d[3] * (self.words - n1 - n2)) / self.kinds if self.kinds else 1.0
+        return self
 
 
 class Reader:
@@ -257,48 +436,101 @@ class Reader:
     def __init__(self, model: Model):
         self.model, self.maps = model, {}
 
-    def _map(self, level: int, kind: str, shard: int):
-        if (name := f"{level}-{kind}-{shard}") not in self.maps:
-            have, length = np.load(f"{self.model.folder}/{name}.npy", mmap_mode="r"), self.model.lengths[level, shard]
-            if len(have) != length[kind == "context" or (kind == "stats" and level > 1)]:
-                raise ValueError(f"{name}: {len(have)} entries are not {length}")
-            self.maps[name] = have
-        return self.maps[name]
-
-    def find(self, level: int, kind: str, value: str, keys: np.ndarray, ids: np.ndarray, width: int) -> np.ndarray:
-        """Rows of ascending keys, 0 where absent; ids (of 48 bits) ascend with them and tell the shard."""
-        out = np.zeros((len(keys), width), np.int64)
-        cuts = np.searchsorted(range_shard(ids, self.model.shards), np.arange(self.model.shards + 1))
+    def _map(self, level: int, shard: int) -> dict[str, np.ndarray]:
+        if (level, shard) not in self.maps:
+            path, length = f"{self.model.folder}/{level}-key-{shard}.bin", self.model.lengths[level, shard]
+            if (have := os.stat(path).st_size) != length:
+                raise ValueError(f"{path}: {have} bytes are not {length}")
+            self.maps[level, shard] = mapped(path)
+        return self.maps[level, shard]
+
+    def _parts(self, level: int, ids: np.ndarray, bits: int):
+        """(first, last, arrays, shard) for ascending ids, where there is a file."""
+        cuts = np.searchsorted(range_shard(ids, self.model.shards, bits), np.arange(self.model.shards + 1))
         for s in np.flatnonzero(np.diff(cuts)).tolist():
-            if (level, s) not in self.model.lengths:
-                continue
-            a, b, have = cuts[s], cuts[s + 1], self._map(level, kind, s)
-            at = np.searchsorted(have, keys[a:b])
-            at[at == len(have)] = 0
-            hit = np.flatnonzero(have[at] == keys[a:b])
-            out[a + hit] = np.asarray(self._map(level, value, s)[at[hit]], np.int64).reshape(-1, width)
+            if (level, s) in self.model.lengths:
+                yield cuts[s], cuts[s + 1], self._map(level, s), s
+
+    def numbers(self, codes: np.ndarray):
+        """(numbers of distinct words, their counts, each code's place among them); unknown words have the number after the last."""
+        distinct, at = np.unique(codes, return_inverse=True)
+        ids, counts = np.full(len(distinct), self.model.words + 1, U64), np.zeros(len(distinct), np.int64)
+        for a, b, f, s in self._parts(0, distinct, 64):
+            p = np.searchsorted(f["key"], distinct[a:b])
+            p[p == len(f["key"])] = 0
+            hit = np.flatnonzero(f["key"][p] == distinct[a:b])
+            ids[a + hit] = (self.model.before[s] + p[hit] + 1).astype(U64)
+            counts[a + hit] = f["count"][p[hit]]
+        return ids, counts, at
+
+    def continuations(self, ids: np.ndarray) -> np.ndarray:
+        """Of ids in any order."""
+        o = np.argsort(ids)
+        w, out = ids[o], np.zeros(len(ids), np.int64)
+        for a, b, f, _ in self._parts(1, w, self.model.bits):
+            p = np.searchsorted(f["key"], w[a:b].astype(f["key"].dtype))
+            p[p == len(f["key"])] = 0
+            hit = np.flatnonzero(f["key"][p] == w[a:b])
+            out[o[a + hit]] = f["n"][p[hit]]
         return out
 
-    def word_stats(self, w: np.ndarray):
-        """(continuations, count) of distinct ascending words."""
-        return self.find(1, "key", "stats", w, w, 2)
+    def grams(self, level: int, v: np.ndarray, w: np.ndarray, names: list[str]) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+        """For each kind of counts (a count, and total, ones, twos and more of its context) of every n-gram."""
+        bits = context_bits(level, self.model.bits)
+        o = np.argsort(v)
+        vs, ws = v[o], w[o]
+        out = {k: (np.zeros(len(v), np.int64), np.zeros((len(v), 4), np.int64)) for k in names}
+        for a, b, f, _ in self._parts(level, vs, bits):
+            first = segments(vs[a:b])
+            d = vs[a:b][first[:-1]]
+            shift, least = f["shift"].tolist()
+            at = (d >> U64(shift)).astype(np.int64) - least
+            inside = (at >= 0) & (at < len(f["bucket"]) - 1)
+            at[~inside] = 0
+            low, high = f["bucket"][at].astype(np.int64), f["bucket"][at + 1].astype(np.int64)
+            high[~inside] = low[~inside]
+            rest = d & U64((1 << shift) - 1)
+            p = lower_bound(f["key"], low, high, rest)
+            hit = np.flatnonzero(p < high)
+            hit = hit[from_rows(f["key"], p[hit]) == rest[hit]]
+            p = p[hit]
+            sizes = f["n_kinds"][:, 1:].sum(1)
+            near = (p // STEP * STEP)[:, None] + np.arange(STEP - 1)
+            near_sizes = sizes[f["n_kind"][np.minimum(near, len(f["key"]) - 1)]] * (near < p[:, None])
+            begin = np.zeros(len(d), np.int64)
+            end = np.zeros(len(d), np.int64)
+            begin[hit] = f["sum"][p // STEP].astype(np.int64) + near_sizes.sum(1)
+            end[hit] = begin[hit] + sizes[f["n_kind"][p]]
+            each = np.diff(first)
+            for k in names:
+                stats = np.zeros((len(d), 4), np.int64)
+                stats[hit] = f[f"{k}_kinds"][f[f"{k}_kind"][p]]
+                out[k][1][o[a:b]] = np.repeat(stats, each, 0)
+            end, want = np.repeat(end, each), ws[a:b]
+            q = lower_bound(f["word"], np.repeat(begin, each), end, want)
+            some = np.flatnonzero(q < end)
+            some = some[from_rows(f["word"], q[some]) == want[some]]
+            for k in names:
+                out[k][0][o[a + some]] = _count_at(f, k, q[some])
+        return out
 
-    def log10(self, contexts: list[np.ndarray], w: np.ndarray, w_index: np.ndarray, word_stats: np.ndarray) -> np.ndarray:
+    def log10(self, contexts: list[np.ndarray], ids: np.ndarray, n: np.ndarray) -> list[np.ndarray]:
+        """Of tokens with continuations n: the probability under the models of two words and more, up to the order."""
         m = self.model
-        n = word_stats[:, 0]
-        p = (np.maximum(n - m.discount[1][np.minimum(n, 3)], 0) / max(1, m.kinds) + m.word_rest / (m.words + 1))[w_index]
+        p, out = np.maximum(n - m.discount[1][np.minimum(n, 3)], 0) / max(1, m.kinds) + m.word_rest / (m.words + 1), []
         for level, v in enumerate(contexts, 2):
-            distinct, at = np.unique(v, return_inverse=True)
-            c, d = self.find(level, "context", "stats", distinct, distinct, 4), m.discount[level]
-            gamma = np.where(c[:, 0] > 0, (c[:, 1:] * d[1:]).sum(1) / np.maximum(c[:, 0], 1), 1.0)
-            key = gram_key(v, w)
-            o = np.argsort(key)
-            first = segments(key[o])
-            counts = self.find(level, "key", "count", key[o[first[:-1]]], v[o[first[:-1]]], 1)[:, 0]
-            gram = np.empty(len(key), np.int64)
-            gram[o] = np.repeat(counts, np.diff(first))
-            p = np.maximum(gram - d[np.minimum(gram, 3)], 0) / np.maximum(c[at, 0], 1) + gamma[at] * p
-        return np.log10(p)
+            last = level == m.order
+            found = self.grams(level, v, ids, ["n"] if last else ["n", "c"])
+
+            def after(name, d):
+                count, c = found[name]
+                gamma = np.where(c[:, 0] > 0, (c[:, 1:] * d[1:]).sum(1) / np.maximum(c[:, 0], 1), 1.0)
+                return np.maximum(count - d[np.minimum(count, 3)], 0) / np.maximum(c[:, 0], 1) + gamma * p
+
+            # at full length both counts are of tokens
+            out.append(np.log10(after("n" if last else "c", m.full_discount[level])))
+            p = p if last else after("n", m.discount[level])
+        return out
 
 
 def train(texts: DataFrame, folder: str | None = None, order: int = ORDER) -> Model:
@@ -311,35 +543,47 @@ def train(texts: DataFrame, folder: str | None = None, order: int = ORDER) -> Mo
     folder = local_path(folder or f"{shared_folder(spark)}/model-{uuid.uuid4().hex}")
     shared_folder(spark)
     dealt = lambda rows: rows.repartition(width, "shard").sortWithinPartitions("shard")
-    rows, about = texts.select(F.col("text").cast("string").alias("text")).mapInArrow(_counted(order, shards), SHARDED), []
+    texts = texts.select(F.col("text").cast("string").alias("text"))
+    # one row a file, and at most 65536 files of a level
+    words = dealt(texts.mapInArrow(_words_counted(shards), SHARDED)).mapInArrow(_vocabulary_written(folder), STATS).select("stats").collect()
+    model = Model(folder, order, shards, [r.stats for r in words])
+    _forgotten(spark)
+    rows, about = texts.mapInArrow(_counted(model), SHARDED), []
     for level in range(order, 0, -1):
-        rows = dealt(rows).mapInArrow(_grams_written(folder, level, shards) if level > 1 else _words_written(folder), STATS).checkpoint()
-        # one row a file, and at most 65536 files of a level
+        rows = dealt(rows).mapInArrow(_grams_written(model, level) if level > 1 else _words_written(model), STATS).checkpoint()
         about += [r.stats for r in rows.where("shard < 0").select("stats").collect()]
         rows = rows.where("shard >= 0").select("shard", "block")
-    return Model(folder, order, shards, about)
+        _forgotten(spark)
+    return model.filled(about)
+
+
+def _forgotten(spark) -> None:
+    """Spark deletes the files of an exchange once the driver has collected what refers to it."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
 
 
-SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
-_SCORED = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
+SCORED = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double, scores array<double>"
+_SCORED = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64()), ("scores", pa.list_(pa.float64()))])
 
 
 def score(docs: DataFrame, model: Model, held_out: Column) -> DataFrame:
-    """Per row: tokens, known ones, the log10 probability under smoothed word counts and under the model."""
+    """Per row: tokens, known ones, the log10 probability under smoothed word counts and under the model; ``scores`` has it for models of two words, three and so on."""
     shared = docs.sparkSession.sparkContext.broadcast(model)  # a few numbers a file
 
     def run(batches):
         model = shared.value
         reader = Reader(model)
         for buf, off, (ids, held) in blocks(batches, ["doc_id", "held_out"]):
-            contexts, w, doc = tokens(buf, off, model.order)
-            distinct, at = np.unique(w, return_inverse=True)
-            stats = reader.word_stats(distinct)
+            code, doc, place = coded(buf, off)
+            word, counts, at = reader.numbers(code)
             docs_ = len(off) - 1
-            base = np.log10((stats[:, 1] + 0.1) / (model.tokens + 0.1 * (model.words + 1)))
+            base = np.log10((counts + 0.1) / (model.tokens + 0.1 * (model.words + 1)))
             per = lambda x: np.bincount(doc, x, docs_)
+            contexts = contexts_of(word[at], place, model.order, model.bits)
+            scores = np.stack([per(x) for x in reader.log10(contexts, word[at], reader.continuations(word)[at])], 1)
             yield pa.record_batch(
-                [ids, held, pa.array(np.bincount(doc, minlength=docs_), pa.int64()), pa.array(per((stats[:, 1] > 0)[at]).astype(np.int64)), pa.array(np.full(docs_, model.tokens), pa.int64()), pa.array(per(base[at])), pa.array(per(reader.log10(contexts, w, at, stats)))],
+                [ids, held, pa.array(np.bincount(doc, minlength=docs_), pa.int64()), pa.array(per((counts > 0)[at]).astype(np.int64)), pa.array(np.full(docs_, model.tokens), pa.int64()), pa.array(per(base[at])), pa.array(scores[:, -1]), pa.array(list(scores), pa.list_(pa.float64()))],
                 schema=_SCORED,
             )
 

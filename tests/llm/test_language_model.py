@@ -98,3 +98,17 @@ def test_wide_counts():
     for n in (c, one):
         g = Grams.joined([Grams.load(Grams(v, w, n, c, [v + np.uint64(7)]).dump(0, 3))] * 2)
         assert g.c.tolist() == (2 * c).tolist() and g.n.tolist() == (2 * n).tolist() and g.shorter[0].tolist() == [12, 12, 16]
+
+
+def test_query_counts_three_words(spark, tmp_path):
+    from hashsample.llm.queries import QUERIES
+
+    rows = [(i, t) for i, t in corpus() if i is not None]
+    spark.createDataFrame([(i, t) for i, t in rows], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = sorted((r.doc_id, r.score, r.score_three, r.perplexity, r.n_tokens) for r in QUERIES["op1_language_model"](spark, str(tmp_path)).collect())
+    two, three = brute(rows, 2), brute(rows, 3)
+    assert len(got) == len(rows)
+    for g, a, b in zip(got, two, three):
+        assert g[0] == a[0] == b[0]
+        assert g[1:3] == pytest.approx((a[6], b[6]), rel=1e-9)
+        assert g[3] == pytest.approx(10 ** (-b[6] / g[4]), rel=1e-6)
