@@ -49,6 +49,7 @@ from .postings import SHARDED, as_bytes, batch_of, from_bytes
 from .warc import local_path
 
 ORDER = 3
+SCORED_BYTES = 4 << 20
 #: Hash of the end token, number of the begin mark; words are numbered from 1.
 END, BEGIN = mix64(np.array([0x0123456789ABCDEF], U64))[0], 0
 _ODD = (0xBF58476D1CE4E5B9, 0x94D049BB133111EB)
@@ -232,7 +233,7 @@ def save_all(folder: str, name: str, arrays: dict[str, np.ndarray]) -> int:
 
 
 def mapped(path: str) -> dict[str, np.ndarray]:
-    raw = np.memmap(path, np.uint8, "r")
+    raw = np.asarray(np.memmap(path, np.uint8, "r"))  # plain views: every step on a memmap costs more
     size = 8 + int(raw[:8].view(np.int64)[0])
     return {k: raw[size + at : size + at + int(np.prod(shape)) * np.dtype(t).itemsize].view(t).reshape(shape) for k, (t, shape, at) in json.loads(bytes(raw[8:size])).items()}
 
@@ -246,11 +247,7 @@ def in_bytes(x: np.ndarray, wide: int) -> np.ndarray:
 
 
 def from_rows(have: np.ndarray, at: np.ndarray) -> np.ndarray:
-    rows = have[at]
-    out = rows[:, 0].astype(U64)
-    for k in range(1, rows.shape[1]):
-        out |= rows[:, k].astype(U64) << U64(8 * k)
-    return out
+    return from_bytes(np.take(have, at, axis=0))
 
 
 def lower_bound(have: np.ndarray, low: np.ndarray, high: np.ndarray, want: np.ndarray) -> np.ndarray:
@@ -574,7 +571,8 @@ def score(docs: DataFrame, model: Model, held_out: Column) -> DataFrame:
     def run(batches):
         model = shared.value
         reader = Reader(model)
-        for buf, off, (ids, held) in blocks(batches, ["doc_id", "held_out"]):
+        # a look-up goes through all files, so blocks are larger here
+        for buf, off, (ids, held) in blocks(batches, ["doc_id", "held_out"], most=SCORED_BYTES):
             code, doc, place = coded(buf, off)
             word, counts, at = reader.numbers(code)
             docs_ = len(off) - 1
