@@ -44,12 +44,12 @@ from pyspark.sql import functions as F
 
 from hashsample.session import shared_folder, shuffle_width
 
-from .blocks import U64, Words, blocks, mix64, segments
+from .blocks import U64, Words, blocks, cut, mix64, segments
 from .postings import SHARDED, as_bytes, batch_of, from_bytes
 from .warc import local_path
 
 ORDER = 3
-SCORED_BYTES = 4 << 20
+SCORED_BYTES = 8 << 20
 #: Hash of the end token, number of the begin mark; words are numbered from 1.
 END, BEGIN = mix64(np.array([0x0123456789ABCDEF], U64))[0], 0
 _ODD = (0xBF58476D1CE4E5B9, 0x94D049BB133111EB)
@@ -65,6 +65,13 @@ def coded(buf: np.ndarray, off: np.ndarray):
     return out, doc, np.arange(len(doc)) - np.repeat(w.first[:-1] + np.arange(docs), w.count + 1)
 
 
+def coded_in_parts(buf: np.ndarray, off: np.ndarray):
+    """The same of a large block, of which the hashes of all bytes are not held at once."""
+    code, doc, place = zip(*(coded(buf[off[i] : off[j]], off[i : j + 1] - off[i]) for i, j in cut(off)))
+    first = np.cumsum([0, *(d[-1] + 1 for d in doc[:-1])])
+    return np.concatenate(code), np.concatenate([d + a for d, a in zip(doc, first)]), np.concatenate(place)
+
+
 def scrambled(x: np.ndarray, bits: int) -> np.ndarray:
     """A bijection of numbers of so many bits, which spreads neighbours."""
     half, mask = U64((bits + 1) // 2), U64((1 << bits) - 1)
@@ -120,19 +127,35 @@ def unpacked(block) -> list[np.ndarray]:
     return out
 
 
+def gram_order(context: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(order by context and word, which in that order are the first of their kind); words are below 2**32."""
+    new = np.ones(len(context), bool)
+    if len(context) and int(context.max()) >> 32:
+        o = np.argsort(context)
+        v = context[o]
+        new[1:] = v[1:] != v[:-1]
+        key = np.cumsum(new).astype(U64) << U64(32) | word[o]
+        by = np.argsort(key)
+        o, key = o[by], key[by]
+    else:
+        key = context << U64(32) | word
+        o = np.argsort(key)
+        key = key[o]
+    new[1:] = key[1:] != key[:-1]
+    return o, new
+
+
 class Grams:
     """Distinct (context, word) in order, with counts ``n`` that the model takes and ``c`` of tokens; ``shorter`` has each record's contexts of fewer words, longest first."""
 
     def __init__(self, context: np.ndarray, word: np.ndarray, n: np.ndarray, c: np.ndarray, shorter: list[np.ndarray]):
-        o = np.lexsort((word, context))
-        v, w = context[o], word[o]
-        new = np.ones(len(o), bool)
-        new[1:] = (v[1:] != v[:-1]) | (w[1:] != w[:-1])
+        o, new = gram_order(context, word)
         first = np.flatnonzero(new)
         total = lambda x: np.add.reduceat(x[o], first) if len(o) else x
-        self.context, self.word, self.c = v[first], w[first], total(c)
+        at = o[first]
+        self.context, self.word, self.c = context[at], word[at], total(c)
         self.n = self.c if n is c else total(n)
-        self.shorter = [x[o][first] for x in shorter]
+        self.shorter = [x[at] for x in shorter]
 
     @staticmethod
     def joined(parts: list[tuple]) -> Grams:
@@ -242,25 +265,55 @@ def narrow(x: np.ndarray) -> np.ndarray:
     return x.astype(np.min_scalar_type(int(x.max()) if len(x) else 0))
 
 
-def in_bytes(x: np.ndarray, wide: int) -> np.ndarray:
-    return as_bytes(x.astype(U64), wide)
+def in_planes(name: str, x: np.ndarray, wide: int) -> dict[str, np.ndarray]:
+    """Numbers of so many bytes, low bytes first, as arrays of four, two and one bytes: each is read in one step."""
+    out, at = {}, 0
+    for size in (4, 2, 1):
+        while wide - at >= size:
+            out[f"{name}{at}"] = (x.astype(U64) >> U64(8 * at)).astype(f"<u{size}")
+            at += size
+    return out
 
 
-def from_rows(have: np.ndarray, at: np.ndarray) -> np.ndarray:
-    return from_bytes(np.take(have, at, axis=0))
+class Planes:
+    """Numbers kept by ``in_planes``."""
+
+    def __init__(self, f: dict[str, np.ndarray], name: str):
+        self.parts = [(k, f[f"{name}{k}"]) for k in range(8) if f"{name}{k}" in f]
+        top, last = self.parts[-1]
+        self.type = np.uint32 if top + last.itemsize <= 4 else U64
+
+    def __len__(self) -> int:
+        return len(self.parts[0][1])
+
+    def __getitem__(self, at: np.ndarray) -> np.ndarray:
+        """At given places; those past the end count as the last."""
+        (k, top), *rest = self.parts[::-1]
+        out = top.take(at, mode="clip").astype(self.type)
+        for low, part in rest:
+            out <<= self.type(8 * (k - low))
+            out |= part.take(at, mode="clip")
+            k = low
+        return out
 
 
-def lower_bound(have: np.ndarray, low: np.ndarray, high: np.ndarray, want: np.ndarray) -> np.ndarray:
-    """The first place of [low, high) whose number, kept in bytes and ascending there, is not below the wanted one."""
-    low, high = low.copy(), high.copy()
-    live = np.flatnonzero(low < high)
+def lower_bound(have: Planes, low: np.ndarray, size: np.ndarray, want: np.ndarray) -> np.ndarray:
+    """The first place of [low, low + size) whose number, ascending there, is not below the wanted one."""
+    out = low.copy()
+    live = np.flatnonzero(size)
+    low, size, want = low[live], size[live], want[live].astype(have.type)
     while len(live):
-        mid = (low[live] + high[live]) >> 1
-        less = from_rows(have, mid) < want[live]
-        low[live[less]] = mid[less] + 1
-        high[live[~less]] = mid[~less]
-        live = live[low[live] < high[live]]
-    return low
+        half = size >> 1
+        middle = low + half
+        less = have[middle] < want
+        less &= size > 0
+        low = np.where(less, middle + 1, low)
+        size = np.where(less, size - half - 1, half)
+        more = size > 0
+        if 4 * np.count_nonzero(more) < 3 * len(live):
+            out[live] = low
+            live, low, size, want = live[more], low[more], size[more], want[more]
+    return out
 
 
 def _shards(batches):
@@ -303,10 +356,11 @@ def _vocabulary_written(folder: str):
 #: Contexts of a file whose words are counted from one mark to the next.
 STEP = 16
 _MUCH = 255
+_STEPS = np.arange(STEP)
 
 
 def _kinds(n: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(each context's kind, kinds): total, and how many counts are 1, 2, and more."""
+    """(each context's kind, filled up to whole steps, kinds): total, and how many counts are 1, 2, and more."""
     stats = np.stack([np.add.reduceat(n, cuts), *(np.add.reduceat(x.astype(np.int64), cuts) for x in (n == 1, n == 2, n > 2))], 1)
     key = np.zeros(len(stats), U64)
     for k in range(4):
@@ -315,7 +369,7 @@ def _kinds(n: np.ndarray, cuts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     kinds = stats[first]
     if not (kinds[at] == stats).all():
         kinds, at = np.unique(stats, axis=0, return_inverse=True)
-    return narrow(at.ravel()), kinds
+    return np.pad(narrow(at.ravel()), (0, -len(at) % STEP)), kinds
 
 
 def _counts(name: str, n: np.ndarray) -> dict[str, np.ndarray]:
@@ -325,7 +379,7 @@ def _counts(name: str, n: np.ndarray) -> dict[str, np.ndarray]:
 
 
 def _count_at(f: dict[str, np.ndarray], name: str, at: np.ndarray) -> np.ndarray:
-    out = f[name][at].astype(np.int64)
+    out = f[name].take(at).astype(np.int64)
     large = np.flatnonzero(out == _MUCH)
     out[large] = f[f"{name}_large"][np.searchsorted(f[f"{name}_at"], at[large])]
     return out
@@ -339,8 +393,8 @@ def gram_arrays(g: Grams, bits: int, word_bits: int) -> dict[str, np.ndarray]:
         bucket = (v >> U64(shift)).astype(np.int64)
         if bucket[-1] - bucket[0] < max(16, len(v) // 8):
             break
-    out = {"shift": np.array([shift, bucket[0]]), "bucket": narrow(np.searchsorted(bucket, np.arange(bucket[0], bucket[-1] + 2))), "key": in_bytes(v & U64((1 << shift) - 1), shift // 8)}
-    out |= {"sum": narrow(cuts[::STEP]), "word": in_bytes(g.word, -(-word_bits // 8))}
+    out = {"shift": np.array([shift, bucket[0]]), "bucket": narrow(np.searchsorted(bucket, np.arange(bucket[0], bucket[-1] + 2)))}
+    out |= in_planes("key", v & U64((1 << shift) - 1), shift // 8) | {"sum": narrow(cuts[::STEP])} | in_planes("word", g.word, -(-word_bits // 8))
     for name, n in (("n", g.n),) if g.n is g.c else (("n", g.n), ("c", g.c)):
         out[f"{name}_kind"], out[f"{name}_kinds"] = _kinds(n, cuts)
         out |= _counts(name, n)
@@ -431,7 +485,7 @@ class Reader:
     """Sorted arrays of a model, mapped into this worker."""
 
     def __init__(self, model: Model):
-        self.model, self.maps = model, {}
+        self.model, self.maps, self.files = model, {}, {}
 
     def _map(self, level: int, shard: int) -> dict[str, np.ndarray]:
         if (level, shard) not in self.maps:
@@ -471,64 +525,83 @@ class Reader:
             out[o[a + hit]] = f["n"][p[hit]]
         return out
 
-    def grams(self, level: int, v: np.ndarray, w: np.ndarray, names: list[str]) -> dict[str, tuple[np.ndarray, np.ndarray]]:
-        """For each kind of counts (a count, and total, ones, twos and more of its context) of every n-gram."""
-        bits = context_bits(level, self.model.bits)
-        o = np.argsort(v)
-        vs, ws = v[o], w[o]
-        out = {k: (np.zeros(len(v), np.int64), np.zeros((len(v), 4), np.int64)) for k in names}
-        for a, b, f, _ in self._parts(level, vs, bits):
-            first = segments(vs[a:b])
-            d = vs[a:b][first[:-1]]
+    def _file(self, level: int, shard: int, f: dict[str, np.ndarray]) -> dict[str, object]:
+        """What all look-ups in a file of n-grams take from it: numbers by planes, and of each kind of context the n-grams, the total of counts and the share left to fewer words."""
+        if (level, shard) not in self.files:
+            kept = {"key": Planes(f, "key"), "word": Planes(f, "word"), "sizes": f["n_kinds"][:, 1:].sum(1)}
+            for name, d in self.discounts(level).items():
+                kinds = f[f"{name}_kinds"]
+                total = np.maximum(kinds[:, 0], 1).astype(float)
+                kept[name] = total, (kinds[:, 1:] * d[1:]).sum(1) / total
+            self.files[level, shard] = kept
+        return self.files[level, shard]
+
+    def discounts(self, level: int) -> dict[str, np.ndarray]:
+        """Of each kind of counts; at full length there are those of tokens only."""
+        m = self.model
+        return {"n": m.full_discount[level]} if level == m.order else {"n": m.discount[level], "c": m.full_discount[level]}
+
+    def shares(self, level: int, v: np.ndarray, w: np.ndarray) -> dict[str, tuple[np.ndarray, np.ndarray]]:
+        """For each kind of counts (own share, share left to fewer words) of every n-gram; each distinct one is looked up once."""
+        o, new = gram_order(v, w)
+        at = o[new]
+        vs, ws = v[at], w[at]
+        starts = segments(vs)
+        d, each = vs[starts[:-1]], np.diff(starts)
+        out = {k: (np.zeros(len(at)), np.ones(len(at))) for k in self.discounts(level)}
+        for a, b, f, s in self._parts(level, d, context_bits(level, self.model.bits)):
+            kept = self._file(level, s, f)
             shift, least = f["shift"].tolist()
-            at = (d >> U64(shift)).astype(np.int64) - least
-            inside = (at >= 0) & (at < len(f["bucket"]) - 1)
-            at[~inside] = 0
-            low, high = f["bucket"][at].astype(np.int64), f["bucket"][at + 1].astype(np.int64)
-            high[~inside] = low[~inside]
-            rest = d & U64((1 << shift) - 1)
-            p = lower_bound(f["key"], low, high, rest)
-            hit = np.flatnonzero(p < high)
-            hit = hit[from_rows(f["key"], p[hit]) == rest[hit]]
+            bucket = (d[a:b] >> U64(shift)).astype(np.int64) - least
+            x, y = np.searchsorted(bucket, (0, len(f["bucket"]) - 1)).tolist()
+            a, b, bucket = a + x, a + y, bucket[x:y]
+            low = f["bucket"].take(bucket).astype(np.int64)
+            high = f["bucket"].take(bucket + 1).astype(np.int64)
+            rest = d[a:b] & U64((1 << shift) - 1)
+            p = lower_bound(kept["key"], low, high - low, rest)
+            hit = np.flatnonzero((p < high) & (kept["key"][p] == rest))
+            if not len(hit):
+                continue
             p = p[hit]
-            sizes = f["n_kinds"][:, 1:].sum(1)
-            near = (p // STEP * STEP)[:, None] + np.arange(STEP - 1)
-            near_sizes = sizes[f["n_kind"][np.minimum(near, len(f["key"]) - 1)]] * (near < p[:, None])
-            begin = np.zeros(len(d), np.int64)
-            end = np.zeros(len(d), np.int64)
-            begin[hit] = f["sum"][p // STEP].astype(np.int64) + near_sizes.sum(1)
-            end[hit] = begin[hit] + sizes[f["n_kind"][p]]
-            each = np.diff(first)
-            for k in names:
-                stats = np.zeros((len(d), 4), np.int64)
-                stats[hit] = f[f"{k}_kinds"][f[f"{k}_kind"][p]]
-                out[k][1][o[a:b]] = np.repeat(stats, each, 0)
-            end, want = np.repeat(end, each), ws[a:b]
-            q = lower_bound(f["word"], np.repeat(begin, each), end, want)
-            some = np.flatnonzero(q < end)
-            some = some[from_rows(f["word"], q[some]) == want[some]]
-            for k in names:
-                out[k][0][o[a + some]] = _count_at(f, k, q[some])
-        return out
-
-    def log10(self, contexts: list[np.ndarray], ids: np.ndarray, n: np.ndarray) -> list[np.ndarray]:
-        """Of tokens with continuations n: the probability under the models of two words and more, up to the order."""
-        m = self.model
-        p, out = np.maximum(n - m.discount[1][np.minimum(n, 3)], 0) / max(1, m.kinds) + m.word_rest / (m.words + 1), []
+            # where words begin: what lies between the last mark and this context is added up
+            begin = f["sum"].take(p // STEP).astype(np.int64)
+            row = f["n_kind"].reshape(-1, STEP).take(p // STEP, axis=0)
+            begin += (kept["sizes"].take(row) * (_STEPS < (p % STEP)[:, None])).sum(1)
+            kinds = {k: f[f"{k}_kind"].take(p) for k in out}
+            size = kept["sizes"].take(kinds["n"])
+            # the n-grams of the contexts that are there
+            many = each[a:b][hit]
+            from_ = np.repeat(np.arange(len(hit)), many)
+            grams = np.arange(len(from_)) + np.repeat(starts[a:b][hit] - np.cumsum(many) + many, many)
+            begin, size, want = begin[from_], size[from_], ws[grams]
+            q = lower_bound(kept["word"], begin, size, want)
+            some = np.flatnonzero((q < begin + size) & (kept["word"][q] == want))
+            q, gram, from_some = q[some], grams[some], from_[some]
+            for k, (own, left) in out.items():
+                total, share = kept[k]
+                left[grams] = share.take(kinds[k])[from_]
+                count = _count_at(f, k, q)
+                own[gram] = (count - self.discounts(level)[k].take(np.minimum(count, 3))) / total.take(kinds[k])[from_some]
+        place = np.empty(len(o), np.int64)
+        place[o] = np.cumsum(new) - 1
+        return {k: (own.take(place), left.take(place)) for k, (own, left) in out.items()}
+
+    def log10(self, contexts: list[np.ndarray], ids: np.ndarray, p: np.ndarray) -> list[np.ndarray]:
+        """Of tokens with single-word probabilities p: the probability under the models of two words and more, up to the order."""
+        out = []
         for level, v in enumerate(contexts, 2):
-            last = level == m.order
-            found = self.grams(level, v, ids, ["n"] if last else ["n", "c"])
-
-            def after(name, d):
-                count, c = found[name]
-                gamma = np.where(c[:, 0] > 0, (c[:, 1:] * d[1:]).sum(1) / np.maximum(c[:, 0], 1), 1.0)
-                return np.maximum(count - d[np.minimum(count, 3)], 0) / np.maximum(c[:, 0], 1) + gamma * p
-
-            # at full length both counts are of tokens
-            out.append(np.log10(after("n" if last else "c", m.full_discount[level])))
-            p = p if last else after("n", m.discount[level])
+            found = self.shares(level, v, ids)
+            own, left = found.get("c", found["n"])
+            out.append(np.log10(own + left * p))
+            own, left = found["n"]
+            p = own + left * p
         return out
 
+    def single(self, ids: np.ndarray) -> np.ndarray:
+        """Probabilities of words by their continuations."""
+        m, n = self.model, self.continuations(ids)
+        return np.maximum(n - m.discount[1][np.minimum(n, 3)], 0) / max(1, m.kinds) + m.word_rest / (m.words + 1)
+
 
 def train(texts: DataFrame, folder: str | None = None, order: int = ORDER) -> Model:
     """Count and write a model of all ``texts``."""
@@ -573,13 +646,13 @@ def score(docs: DataFrame, model: Model, held_out: Column) -> DataFrame:
         reader = Reader(model)
         # a look-up goes through all files, so blocks are larger here
         for buf, off, (ids, held) in blocks(batches, ["doc_id", "held_out"], most=SCORED_BYTES):
-            code, doc, place = coded(buf, off)
+            code, doc, place = coded_in_parts(buf, off)
             word, counts, at = reader.numbers(code)
             docs_ = len(off) - 1
             base = np.log10((counts + 0.1) / (model.tokens + 0.1 * (model.words + 1)))
             per = lambda x: np.bincount(doc, x, docs_)
             contexts = contexts_of(word[at], place, model.order, model.bits)
-            scores = np.stack([per(x) for x in reader.log10(contexts, word[at], reader.continuations(word)[at])], 1)
+            scores = np.stack([per(x) for x in reader.log10(contexts, word[at], reader.single(word)[at])], 1)
             yield pa.record_batch(
                 [ids, held, pa.array(np.bincount(doc, minlength=docs_), pa.int64()), pa.array(per((counts > 0)[at]).astype(np.int64)), pa.array(np.full(docs_, model.tokens), pa.int64()), pa.array(per(base[at])), pa.array(scores[:, -1]), pa.array(list(scores), pa.list_(pa.float64()))],
                 schema=_SCORED,

@@ -112,3 +112,76 @@ def test_query_counts_three_words(spark, tmp_path):
         assert g[0] == a[0] == b[0]
         assert g[1:3] == pytest.approx((a[6], b[6]), rel=1e-9)
         assert g[3] == pytest.approx(10 ** (-b[6] / g[4]), rel=1e-6)
+
+
+def test_repeats_are_looked_up_once(spark, monkeypatch):
+    import numpy as np
+
+    from hashsample.llm import language_model as m
+
+    d = spark.createDataFrame([(i, t) for i, t in corpus() if i is not None], "doc_id long, text string")
+    reader, text = m.Reader(train(d)), b"w0 w1 w2 w3 w0 w1 never seen "
+    asked, search = [], m.lower_bound
+
+    def counted(*args):
+        asked.append(len(args[-1]))
+        return search(*args)
+
+    monkeypatch.setattr(m, "lower_bound", counted)
+
+    def searched(times):
+        code, _, place = m.coded(np.frombuffer(text * times, np.uint8), np.arange(times + 1) * len(text))
+        ids, _, at = reader.numbers(code)
+        asked.clear()
+        scores = reader.log10(m.contexts_of(ids[at], place, 3, reader.model.bits), ids[at], np.ones(len(at), np.int64))
+        return sum(asked), [x.reshape(times, -1) for x in scores]
+
+    (once, want), (often, got) = searched(1), searched(50)
+    assert once == often > 0
+    assert all((g == w).all() for g, w in zip(got, want))
+
+
+def test_numbers_in_planes():
+    import numpy as np
+
+    from hashsample.llm.language_model import Planes, in_planes, lower_bound
+
+    r = np.random.default_rng(4)
+    for wide in range(1, 9):
+        top = (1 << 8 * wide) - 1
+        x = np.sort(np.append(r.integers(0, top, 500, np.uint64, endpoint=True), np.array([0, top], np.uint64)))
+        have = Planes(in_planes("x", x, wide), "x")
+        assert len(have) == len(x) and (have[np.arange(len(x))] == x).all()
+        want = np.concatenate([x, r.integers(0, top, 500, np.uint64, endpoint=True)])
+        low = r.integers(0, len(x) + 1, len(want))
+        size = r.integers(0, len(x) + 1 - low)
+        assert lower_bound(have, low, size, want).tolist() == [a + int(np.searchsorted(x[a : a + n], w)) for a, n, w in zip(low, size, want)]
+
+
+def test_order_of_grams():
+    import numpy as np
+
+    from hashsample.llm.language_model import gram_order
+
+    r = np.random.default_rng(5)
+    for most in (9, 1 << 32, 1 << 44, (1 << 64) - 1):
+        v = r.integers(0, most, 60, np.uint64)[r.integers(0, 60, 2000)]
+        w = r.choice(np.array([0, 1, 7, (1 << 32) - 1], np.uint64), 2000)
+        o, new = gram_order(v, w)
+        assert sorted(o.tolist()) == list(range(2000))
+        pairs = list(zip(v[o].tolist(), w[o].tolist()))
+        assert pairs == sorted(pairs) and new.tolist() == [k == 0 or pairs[k] != pairs[k - 1] for k in range(2000)]
+    o, new = gram_order(v[:0], w[:0])
+    assert len(o) == len(new) == 0
+
+
+def test_large_blocks_are_split_into_words_in_parts(monkeypatch):
+    import numpy as np
+
+    from hashsample.llm import language_model as m
+
+    texts = [(t or "").encode() for _, t in corpus()]
+    buf, off = np.frombuffer(b"".join(texts), np.uint8), np.cumsum([0, *map(len, texts)])
+    want = m.coded(buf, off)
+    monkeypatch.setattr(m, "cut", lambda o: [(i, min(i + 7, len(o) - 1)) for i in range(0, len(o) - 1, 7)])
+    assert all((a == b).all() for a, b in zip(m.coded_in_parts(buf, off), want))
