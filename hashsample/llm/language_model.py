@@ -34,6 +34,7 @@ from __future__ import annotations
 
 import gc
 import json
+import mmap
 import os
 import uuid
 
@@ -256,7 +257,8 @@ def save_all(folder: str, name: str, arrays: dict[str, np.ndarray]) -> int:
 
 
 def mapped(path: str) -> dict[str, np.ndarray]:
-    raw = np.asarray(np.memmap(path, np.uint8, "r"))  # plain views: every step on a memmap costs more
+    with open(path, "rb") as f:  # not held open: a worker maps more files than it may open
+        raw = np.frombuffer(mmap.mmap(f.fileno(), 0, access=mmap.ACCESS_READ, trackfd=False), np.uint8)
     size = 8 + int(raw[:8].view(np.int64)[0])
     return {k: raw[size + at : size + at + int(np.prod(shape)) * np.dtype(t).itemsize].view(t).reshape(shape) for k, (t, shape, at) in json.loads(bytes(raw[8:size])).items()}
 
@@ -485,7 +487,7 @@ class Reader:
     """Sorted arrays of a model, mapped into this worker."""
 
     def __init__(self, model: Model):
-        self.model, self.maps, self.files = model, {}, {}
+        self.model, self.maps = model, {}
 
     def _map(self, level: int, shard: int) -> dict[str, np.ndarray]:
         if (level, shard) not in self.maps:
@@ -525,16 +527,14 @@ class Reader:
             out[o[a + hit]] = f["n"][p[hit]]
         return out
 
-    def _file(self, level: int, shard: int, f: dict[str, np.ndarray]) -> dict[str, object]:
-        """What all look-ups in a file of n-grams take from it: numbers by planes, and of each kind of context the n-grams, the total of counts and the share left to fewer words."""
-        if (level, shard) not in self.files:
-            kept = {"key": Planes(f, "key"), "word": Planes(f, "word"), "sizes": f["n_kinds"][:, 1:].sum(1)}
-            for name, d in self.discounts(level).items():
-                kinds = f[f"{name}_kinds"]
-                total = np.maximum(kinds[:, 0], 1).astype(float)
-                kept[name] = total, (kinds[:, 1:] * d[1:]).sum(1) / total
-            self.files[level, shard] = kept
-        return self.files[level, shard]
+    def _file(self, level: int, f: dict[str, np.ndarray]) -> dict[str, object]:
+        """What the look-ups of a block in a file of n-grams take from it, not held beyond the block, as files are many: numbers by planes, and of each kind of context the n-grams, the total of counts and the share left to fewer words."""
+        kept = {"key": Planes(f, "key"), "word": Planes(f, "word"), "sizes": f["n_kinds"][:, 1:].sum(1)}
+        for name, d in self.discounts(level).items():
+            kinds = f[f"{name}_kinds"]
+            total = np.maximum(kinds[:, 0], 1).astype(float)
+            kept[name] = total, (kinds[:, 1:] * d[1:]).sum(1) / total
+        return kept
 
     def discounts(self, level: int) -> dict[str, np.ndarray]:
         """Of each kind of counts; at full length there are those of tokens only."""
@@ -549,8 +549,8 @@ class Reader:
         starts = segments(vs)
         d, each = vs[starts[:-1]], np.diff(starts)
         out = {k: (np.zeros(len(at)), np.ones(len(at))) for k in self.discounts(level)}
-        for a, b, f, s in self._parts(level, d, context_bits(level, self.model.bits)):
-            kept = self._file(level, s, f)
+        for a, b, f, _ in self._parts(level, d, context_bits(level, self.model.bits)):
+            kept = self._file(level, f)
             shift, least = f["shift"].tolist()
             bucket = (d[a:b] >> U64(shift)).astype(np.int64) - least
             x, y = np.searchsorted(bucket, (0, len(f["bucket"]) - 1)).tolist()

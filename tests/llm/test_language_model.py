@@ -185,3 +185,17 @@ def test_large_blocks_are_split_into_words_in_parts(monkeypatch):
     want = m.coded(buf, off)
     monkeypatch.setattr(m, "cut", lambda o: [(i, min(i + 7, len(o) - 1)) for i in range(0, len(o) - 1, 7)])
     assert all((a == b).all() for a, b in zip(m.coded_in_parts(buf, off), want))
+
+
+def test_mapped_files_are_not_held_open(tmp_path):
+    import os
+
+    import numpy as np
+
+    from hashsample.llm.language_model import mapped, save_all
+
+    save_all(str(tmp_path), "a", {"x": np.arange(9), "none": np.zeros(0), "y": np.arange(3, dtype=np.uint8)})
+    before = len(os.listdir("/proc/self/fd"))
+    held = [mapped(f"{tmp_path}/a.bin") for _ in range(20)]
+    assert len(os.listdir("/proc/self/fd")) == before
+    assert all(f["x"].tolist() == list(range(9)) and len(f["none"]) == 0 and f["y"].tolist() == [0, 1, 2] for f in held)
