@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 from ..families.base import rows_of
 from ..families.srp import SRP
 from ..streaming.buckets import draw60
+from .sampling import running_totals
 
 MEETING_BYTES = 256 << 20
 ROWS = 1 << 17  # of a record batch
@@ -240,20 +241,19 @@ class Meeting:
         names = ["query_id", "rows", "distinct_items", "tau", "selected"]
         return self.run(each, ", ".join(f"{n} long" for n in names), names)
 
-    def by_tables(self, steps: tuple, target: Callable[[int], int]) -> DataFrame:
-        """(tables, candidates, found): distinct items in the first tables, and whether the target is one of them."""
+    def by_tables(self, target: Callable[[int], int]) -> DataFrame:
+        """(tables, candidates, found): distinct items in the first 1, 2, ... tables, and whether the target is one of them."""
         L = self.family.L
 
         def each(b, row, lo, hi, v):
             parts = b.visits(lo, hi, range(L))
-            upto = np.cumsum([len(p) for p in parts])
             at = np.searchsorted(b.ids, target(row))
-            hit = np.cumsum([bool((p == at).any()) for p in parts]) if at < len(b.ids) and b.ids[at] == target(row) else np.zeros(L, np.int64)
-            some = [(s, upto[min(s, L) - 1], hit[min(s, L) - 1]) for s in steps if upto[min(s, L) - 1]]
+            held = at < len(b.ids) and b.ids[at] == target(row)
+            some = [(t, len(p), held and (p == at).any()) for t, p in enumerate(parts) if len(p)]
             return tuple(np.array(c, np.int64) for c in zip(*some)) if some else (np.zeros(0, np.int64),) * 3
 
-        r = self.run(each, "tables long, candidates long, found long", ["tables", "candidates", "found"])
-        return r.groupBy(F.col("tables").cast("int").alias("tables")).agg(F.sum("candidates").alias("candidates"), F.sum("found").alias("found"))
+        new = self.run(each, "t long, candidates long, found long", ["t", "candidates", "found"])
+        return running_totals(new.groupBy("t").agg(F.sum("candidates").alias("candidates"), F.sum("found").alias("found")), L)
 
     def two_samples(self, beta: int, least: int) -> DataFrame:
         """(query_id, often, enough): items of the most frequent and of the hard-threshold sample, a list of each."""

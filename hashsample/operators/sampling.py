@@ -32,6 +32,12 @@ def candidates(probes: DataFrame, combine: str = "union", tables: int | None = N
     return frequencies(probes).where(F.col("freq") == tables).select("query_id", "item_id")
 
 
+def running_totals(new: DataFrame, tables: int) -> DataFrame:
+    """(tables, candidates, found) of the first 1, 2, ... tables, from what each adds: (t, candidates, found)."""
+    upto = F.explode(F.sequence(F.col("t").cast("int") + 1, F.lit(tables))).alias("tables")
+    return new.select("candidates", "found", upto).groupBy("tables").agg(F.sum("candidates").alias("candidates"), F.sum("found").alias("found"))
+
+
 def table_order(qcodes: DataFrame, seed: int) -> DataFrame:
     """(query_id, table_id, rank) from 1: each query visits tables in its own random order."""
     draw = u60(seed, F.col("query_id"), F.col("table_id"))

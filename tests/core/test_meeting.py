@@ -62,3 +62,15 @@ def test_prediction_needs_no_join_of_inputs(spark, sf):
     """After the step, the only tables read are the documents, once, and no weights are joined."""
     plan = methods.QUERIES["net_predict"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "MapInArrow" in plan and "Join" not in plan
+
+
+def test_every_number_of_tables_is_swept(spark, sf):
+    """One row for each number of tables up to the largest; none between is left out, and each table adds what the smaller index has not found."""
+    from hashsample.plans import workloads as w
+
+    got = {r.tables: (r.candidates, r.found) for r in methods.QUERIES["nn_recall_by_tables"](spark, sf).collect()}
+    assert sorted(got) == list(range(1, 31))
+    read = [got[n] for n in sorted(got)]
+    assert all(a <= c and b <= d for (a, b), (c, d) in zip(read, read[1:]))
+    pairs = methods.QUERIES["pr_union"](spark, sf).selectExpr("count(*)", "count_if(item_id = query_id div 4)").first()
+    assert got[w.L] == tuple(pairs)
