@@ -24,6 +24,7 @@ from .sampling import running_totals
 MEETING_BYTES = 256 << 20
 ROWS = 1 << 17  # of a record batch
 SCORES = 1 << 21  # of one matrix product
+CELLS = 1 << 26  # of queries by items that are held at once
 NONE = np.zeros(0, np.int32)
 
 
@@ -157,12 +158,37 @@ class Meeting:
 
         return self.run(each, "query_id long, item_id long" + (f", {extra}" if extra else ""), ["query_id", "item_id"] + [x.split()[0] for x in extra.split(",") if x])
 
-    def candidates(self, least: int = 1) -> DataFrame:
+    def union(self) -> DataFrame:
+        """Items found in any table. Pairs of a block of queries leave item by item, so that files hold runs of items and numbers of few queries."""
+        shared, spans = self.shared, self._spans
+
+        def work(batches):
+            for b in batches:
+                if not b.num_rows:
+                    continue
+                items, rows = shared.value, list(spans(b))
+                step = max(1, CELLS // len(items.ids))
+                for i in range(0, len(rows), step):
+                    some = rows[i : i + step]
+                    ids = np.array([row for row, _, _ in some], np.int64)
+                    hit = np.zeros((len(items.ids), len(some)), bool)
+                    for k, (_, lo, hi) in enumerate(some):
+                        for x, y in zip(lo, hi):
+                            hit[items.members[x:y], k] = True
+                    piece = max(1, ROWS // len(some))
+                    for j in range(0, len(hit), piece):
+                        place, k = np.divmod(np.flatnonzero(hit[j : j + piece]), len(some))
+                        if len(k):
+                            yield pa.record_batch([pa.array(ids[k]), pa.array(items.ids[j + place])], names=["query_id", "item_id"])
+
+        return self.queries.mapInArrow(work, "query_id long, item_id long")
+
+    def candidates(self, least: int) -> DataFrame:
         """Items found in ``least`` tables or more."""
 
         def pick(b, row, lo, hi, v):
             found, freq = b.freqs(lo, hi)
-            return (found if least <= 1 else found[freq >= least],)
+            return (found[freq >= least],)
 
         return self.pairs(pick)
 

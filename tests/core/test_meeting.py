@@ -74,3 +74,20 @@ def test_every_number_of_tables_is_swept(spark, sf):
     assert all(a <= c and b <= d for (a, b), (c, d) in zip(read, read[1:]))
     pairs = methods.QUERIES["pr_union"](spark, sf).selectExpr("count(*)", "count_if(item_id = query_id div 4)").first()
     assert got[w.L] == tuple(pairs)
+
+
+def test_union_leaves_in_runs_of_items(spark, sf, monkeypatch):
+    """Pairs of a block of queries follow each other item by item, which files hold in few bytes; with blocks of any size the pairs are the same, once each."""
+    import numpy as np
+
+    def pairs():
+        t = methods.QUERIES["pr_union"](spark, sf).toArrow()
+        return t.column("query_id").to_numpy(), t.column("item_id").to_numpy()
+
+    query, item = pairs()
+    assert (item[1:] != item[:-1]).sum() < len(item) / 4
+    monkeypatch.setattr(meeting, "CELLS", 500 * 3)
+    monkeypatch.setattr(meeting, "ROWS", 64)
+    again = pairs()
+    one, two = (set(zip(q.tolist(), i.tolist())) for q, i in ((query, item), again))
+    assert one == two and len(one) == len(item) == len(again[1])
