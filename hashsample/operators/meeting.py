@@ -79,6 +79,20 @@ class Buckets:
         count[found] = 0
         return found, freq
 
+    def new_places(self, lo: list, hi: list, at: int | None) -> tuple[np.ndarray, int]:
+        """How many places each table adds to those before it, and the first table that holds place ``at``, or -1."""
+        first = self.marks[1].view(np.int16)
+        if at is not None:
+            first[at] = -1
+        # later writes stay, so tables come in from the last to the first
+        size = np.subtract(hi, lo)[::-1]
+        every = np.concatenate([self.members[a:b] for a, b in zip(lo[::-1], hi[::-1])]).astype(np.intp)
+        table = np.repeat(np.arange(len(lo), dtype=np.int16)[::-1], size)
+        first[every] = table
+        upto = np.append(0, np.cumsum(first.take(every) == table))
+        end = np.cumsum(size)
+        return (upto[end] - upto[end - size])[::-1], -1 if at is None else int(first[at])
+
     def visits(self, lo: list, hi: list, order, beta: int | None = None) -> list[np.ndarray]:
         """New places of each table in turn, until beta are found; later tables are left out."""
         count, _ = self.marks
@@ -272,11 +286,10 @@ class Meeting:
         L = self.family.L
 
         def each(b, row, lo, hi, v):
-            parts = b.visits(lo, hi, range(L))
             at = np.searchsorted(b.ids, target(row))
-            held = at < len(b.ids) and b.ids[at] == target(row)
-            some = [(t, len(p), held and (p == at).any()) for t, p in enumerate(parts) if len(p)]
-            return tuple(np.array(c, np.int64) for c in zip(*some)) if some else (np.zeros(0, np.int64),) * 3
+            new, first = b.new_places(lo, hi, at if at < len(b.ids) and b.ids[at] == target(row) else None)
+            t = np.flatnonzero(new)
+            return t, new[t], (t == first).astype(np.int64)
 
         new = self.run(each, "t long, candidates long, found long", ["t", "candidates", "found"])
         return running_totals(new.groupBy("t").agg(F.sum("candidates").alias("candidates"), F.sum("found").alias("found")), L)

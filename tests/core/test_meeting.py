@@ -91,3 +91,22 @@ def test_union_leaves_in_runs_of_items(spark, sf, monkeypatch):
     again = pairs()
     one, two = (set(zip(q.tolist(), i.tolist())) for q, i in ((query, item), again))
     assert one == two and len(one) == len(item) == len(again[1])
+
+
+def test_new_places_of_each_table():
+    """Against sets, also where buckets are empty or missing and where the target is not found."""
+    import numpy as np
+
+    r = np.random.default_rng(5)
+    codes, live = r.integers(0, 4, (50, 6)), r.random(50) > 0.2
+    b = meeting.Buckets(np.arange(50) * 3, codes, live, None)
+    lo, hi = b.spans(r.integers(0, 5, (40, 6)), r.random(40) > 0.1)
+    for x, y in zip(lo, hi):
+        sets, seen, new = [set(b.members[i:j].tolist()) for i, j in zip(x, y)], set(), []
+        for s in sets:
+            new.append(len(s - seen))
+            seen |= s
+        for at in (0, 7, 49):
+            got, first = b.new_places(x, y, at)
+            assert got.tolist() == new and first == next((t for t, s in enumerate(sets) if at in s), -1)
+        assert b.new_places(x, y, None)[1] == -1
